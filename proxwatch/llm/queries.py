@@ -4,7 +4,11 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import quality_rules
+import _tokenizer_assets
+
+from . import mixing, packing, quality_rules
+
+TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,8 +20,20 @@ def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(_table(spark, sf_dir, "documents"))
 
 
+def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's pieces with their sequence and offset."""
+    return packing.pack(_table(spark, sf_dir, "documents"), TOKENIZER)
+
+
+def op9_mixing_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's slot in the mixture and its place in the slot's block."""
+    return mixing.mix(_table(spark, sf_dir, "documents").select("doc_id", "source"))
+
+
 QUERIES = {
     "op2_quality_rules": op2_quality_rules,
+    "op3_best_fit_packing": op3_best_fit_packing,
+    "op9_mixing_weights": op9_mixing_weights,
 }
 ORACLES = {
     "op2_quality_rules": quality_rules.ORACLE,
