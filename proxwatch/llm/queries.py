@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 import _tokenizer_assets
 
-from . import mixing, packing, quality_rules
+from . import mixing, ngram_join, packing, quality_rules
 
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
 
@@ -25,6 +25,11 @@ def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op6_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shingle counts and link components at Jaccard 0.9 over three-word shingles."""
+    return ngram_join.join(_table(spark, sf_dir, "documents"), width=3, percent=90)
+
+
 def op9_mixing_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document's slot in the mixture and its place in the slot's block."""
     return mixing.mix(_table(spark, sf_dir, "documents").select("doc_id", "source"))
@@ -33,6 +38,7 @@ def op9_mixing_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op2_quality_rules": op2_quality_rules,
     "op3_best_fit_packing": op3_best_fit_packing,
+    "op6_ngram_jaccard_join": op6_ngram_jaccard_join,
     "op9_mixing_weights": op9_mixing_weights,
 }
 ORACLES = {
