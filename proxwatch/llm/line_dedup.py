@@ -166,7 +166,8 @@ def _meet(percent: int, few: int | None):
             later, earlier, n, m = later[ok], earlier[ok], n[ok], m[ok]
             need = -(-percent * (n + m) // (100 + percent))
             ok = np.minimum(n - g["place"][later], m - g["place"][earlier]) >= need
-            ok &= np.bitwise_count(g["f1"][later] ^ g["f1"][earlier]).astype(np.int64) + np.bitwise_count(g["f2"][later] ^ g["f2"][earlier]) <= n + m - 2 * need
+            apart = sum(np.bitwise_count((g[f][later] ^ g[f][earlier]).view(U)).astype(np.int64) for f in ("f1", "f2"))
+            ok &= apart <= n + m - 2 * need
             if ok.any():
                 out.append((later[ok], earlier[ok]))
         return out

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 import _tokenizer_assets
 
-from . import mixing, ngram_join, packing, quality_rules
+from . import line_dedup, mixing, ngram_join, packing, quality_rules
 
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
 
@@ -25,6 +25,11 @@ def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines of every document that an earlier line equals (as a word set) or resembles."""
+    return line_dedup.digest(_table(spark, sf_dir, "documents"))
+
+
 def op6_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Shingle counts and link components at Jaccard 0.9 over three-word shingles."""
     return ngram_join.join(_table(spark, sf_dir, "documents"), width=3, percent=90)
@@ -38,6 +43,7 @@ def op9_mixing_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op2_quality_rules": op2_quality_rules,
     "op3_best_fit_packing": op3_best_fit_packing,
+    "op4_line_dedup": op4_line_dedup,
     "op6_ngram_jaccard_join": op6_ngram_jaccard_join,
     "op9_mixing_weights": op9_mixing_weights,
 }
