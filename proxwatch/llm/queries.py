@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 import _tokenizer_assets
 
-from . import line_dedup, mixing, ngram_join, packing, quality_rules
+from . import language_id, line_dedup, mixing, ngram_join, packing, quality_rules, url_rules
 
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
 
@@ -15,6 +15,11 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Predicted language of every document."""
+    return language_id.identify(_table(spark, sf_dir, "documents"))
+
+
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Measurements, base verdict and policy verdict of every document."""
     return quality_rules.judge(_table(spark, sf_dir, "documents"))
@@ -30,6 +35,11 @@ def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.digest(_table(spark, sf_dir, "documents"))
 
 
+def op5_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Explicit and mined verdict of every page's url."""
+    return url_rules.judge(_table(spark, sf_dir, "pages"), _table(spark, sf_dir, "labels"))
+
+
 def op6_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Shingle counts and link components at Jaccard 0.9 over three-word shingles."""
     return ngram_join.join(_table(spark, sf_dir, "documents"), width=3, percent=90)
@@ -41,9 +51,11 @@ def op9_mixing_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_language_id": op1_language_id,
     "op2_quality_rules": op2_quality_rules,
     "op3_best_fit_packing": op3_best_fit_packing,
     "op4_line_dedup": op4_line_dedup,
+    "op5_url_filters": op5_url_filters,
     "op6_ngram_jaccard_join": op6_ngram_jaccard_join,
     "op9_mixing_weights": op9_mixing_weights,
 }
