@@ -152,7 +152,11 @@ def scan(text: str, wanted: list[Template], coverage: int = COVERAGE) -> list[tu
                 else:
                     found.append((t.name, len(pairs), n, a, b))
         out += found
-    return sorted(out, key=lambda x: (x[3], -x[1], x[0]))
+    kept: list[tuple[str, int, int, int, int]] = []
+    for hit in sorted(out, key=lambda x: (-x[1], x[2], x[3], x[0])):  # of notices that overlap, the one with most words matched
+        if not any(hit[3] < k[4] and k[3] < hit[4] for k in kept):
+            kept.append(hit)
+    return sorted(kept, key=lambda x: x[3])
 
 
 def find(docs: DataFrame, notices: dict[str, str] | None = None, coverage: int = COVERAGE) -> DataFrame:

@@ -234,7 +234,7 @@ def join(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """One document of each component stays: the one whose doc_id names it, once."""
+    """One document of each component stays: the one whose doc_id names it, once. Documents without a doc_id all stay."""
     found = join(docs, width, percent).filter("doc_id = component_id").select("doc_id").distinct()
-    ranked = docs.join(found, "doc_id", "left_semi")
-    return ranked.dropDuplicates(["doc_id"]).select(*docs.columns)
+    named = docs.filter("doc_id is not null").join(found, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return named.select(*docs.columns).union(docs.filter("doc_id is null"))

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 import _tokenizer_assets
 
-from . import language_id, line_dedup, mixing, ngram_join, packing, quality_rules, url_rules
+from . import chroma, language_id, licenses, line_dedup, mixing, ngram_join, packing, pii, quality_rules, url_rules
 
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
 
@@ -45,11 +45,26 @@ def op6_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.join(_table(spark, sf_dir, "documents"), width=3, percent=90)
 
 
+def op7_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's text with surrogates for personal data and secrets."""
+    return pii.replace(_table(spark, sf_dir, "documents"))
+
+
+def op8_license_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """License notices of every document."""
+    return licenses.find(_table(spark, sf_dir, "documents"))
+
+
 def op9_mixing_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document's slot in the mixture and its place in the slot's block."""
     return mixing.mix(_table(spark, sf_dir, "documents").select("doc_id", "source"))
 
 
+def op10_chroma_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every vector played as a melody: its fingerprint class and its best alignment with a query (ids divisible by 100)."""
+    return chroma.search_vectors(_table(spark, sf_dir, "embeddings"))
+
+
 QUERIES = {
     "op1_language_id": op1_language_id,
     "op2_quality_rules": op2_quality_rules,
@@ -57,7 +72,10 @@ QUERIES = {
     "op4_line_dedup": op4_line_dedup,
     "op5_url_filters": op5_url_filters,
     "op6_ngram_jaccard_join": op6_ngram_jaccard_join,
+    "op7_pii_surrogates": op7_pii_surrogates,
+    "op8_license_scans": op8_license_scans,
     "op9_mixing_weights": op9_mixing_weights,
+    "op10_chroma_fingerprints": op10_chroma_fingerprints,
 }
 ORACLES = {
     "op2_quality_rules": quality_rules.ORACLE,
