@@ -58,7 +58,7 @@ class Motion:
 
     def positions(self, points: DataFrame, steps: int) -> DataFrame:
         """(oid, step, x, y, moved) of steps 0..steps, by running sums."""
-        rows = points.select("*", F.explode(F.sequence(F.lit(0), F.lit(steps))).cast("long").alias("step"))
+        rows = points.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(steps).cast("long"))).alias("step"))
         expr = lambda axis: F.when(F.col("step") > 0, F.expr(self.shift("oid", "step", axis).replace("//", "div"))).otherwise(0)
         w = Window.partitionBy("oid").orderBy("step")
         there = lambda c, axis: ((F.col(c) + F.sum(expr(axis)).over(w) + F.col("step") * SIZE) % SIZE).alias(c)

@@ -34,7 +34,7 @@ STREAMS = {
 
 def spark_sql(text: str) -> str:
     out = text.replace("//", "div")
-    for name, form in (("DAYS(", "datediff({}, date'1995-01-01')"), ("HOURS(", "unix_seconds({}) div 3600"), ("JSON_K(", "CAST(get_json_object({}, '$.k') AS BIGINT)")):
+    for name, form in (("DAYS(", "datediff({}, date'1995-01-01')"), ("HOURS(", "unix_seconds(CAST({} AS TIMESTAMP)) div 3600"), ("JSON_K(", "CAST(get_json_object({}, '$.k') AS BIGINT)")):
         out = _swap(out, name, form)
     return out
 
