@@ -21,7 +21,6 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -161,24 +160,60 @@ def _verified(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> D
 
 
 def _near(percent: int):
-    """Pairs of a block (or of two) in different components whose vectors leave the similarity possible."""
+    """Pairs of a block (or of two) in different components whose vectors leave the similarity possible.
 
-    def work(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        band = bands(percent)[int(rows["sign"].iloc[0]) & 63]
-        n = band.parts
-        raw = np.frombuffer(b"".join(rows["vec"]), np.uint8).reshape(len(rows), 3 * n)
+    Rows come sorted by sign, lower and upper block; a group has two blocks of rows at most, and groups are cut from
+    the stream as they end.
+    """
+    key = ("sign", "lower", "upper")
+
+    def group(sign: int, lower: int, upper: int, node: np.ndarray, comp: np.ndarray, size: np.ndarray, block: np.ndarray, vec: list[bytes]) -> tuple[list, list]:
+        n = bands(percent)[sign & 63].parts
+        raw = np.frombuffer(b"".join(vec), np.uint8).reshape(len(vec), 3 * n)
         sums, count = np.ascontiguousarray(raw[:, : 2 * n]).view(np.uint16), raw[:, 2 * n :].astype(np.int16)
-        node, comp, size, side = (rows[c].to_numpy() for c in ("node", "comp", "n_shingles", "block"))
-        first, second = (np.flatnonzero(side == key[1]), np.flatnonzero(side == key[2]))
-        out = []
-        for i in first:
-            js = second[(node[second] > node[i]) & (comp[second] != comp[i])] if key[1] == key[2] else second[comp[second] != comp[i]]
+        a, b = [], []
+        for i in np.flatnonzero(block == lower):
+            other = (comp != comp[i]) & (node > node[i]) if lower == upper else (comp != comp[i]) & (block == upper)
+            js = np.flatnonzero(other)
             if len(js):
                 step = np.abs(count[js] - count[i])
                 apart = np.where(sums[js] != sums[i], np.where(step, step, 2), 0).sum(1)
                 js = js[apart * (100 + percent) <= (size[js] + size[i]) * (100 - percent)]
-                out += [(min(node[i], node[j]), max(node[i], node[j])) for j in js]
-        return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+                a += np.minimum(node[js], node[i]).tolist()
+                b += np.maximum(node[js], node[i]).tolist()
+        return a, b
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def flush(last: bool) -> pa.RecordBatch | None:
+            table = pa.Table.from_batches(held).combine_chunks()
+            held.clear()
+            keys = np.stack([table.column(c).to_numpy().astype(np.int64) for c in key])
+            cuts = np.flatnonzero(np.append(True, (keys[:, 1:] != keys[:, :-1]).any(0)))
+            if not last:
+                held.extend(table.slice(int(cuts[-1])).to_batches())  # the open group waits
+            ends = np.append(cuts, table.num_rows)
+            node, comp, size, block = (table.column(c).to_numpy() for c in ("node", "comp", "n_shingles", "block"))
+            vec = table.column("vec").to_pylist()
+            a, b = [], []
+            for s, e in zip(ends[: len(cuts) - (not last)], ends[1:]):
+                if e - s > 1 and (comp[s:e] != comp[s]).any():
+                    x, y = group(*(int(v) for v in keys[:, s]), node[s:e], comp[s:e], size[s:e], block[s:e], vec[s:e])
+                    a += x
+                    b += y
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"]) if a else None
+
+        rows = 0
+        for batch in batches:
+            if batch.num_rows:
+                held.append(batch)
+                rows += batch.num_rows
+                if rows >= 20_000 and (out := flush(False)):
+                    yield out
+                rows = sum(x.num_rows for x in held)
+        if held and (out := flush(True)):
+            yield out
 
     return work
 
@@ -216,7 +251,8 @@ def join(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     rows = open_rows.withColumn("band", F.col("sign").bitwiseAND(F.lit(63)).cast("int")).join(vectors, ["node", "band"])
     rows = rows.withColumn("blocks", F.ceil(F.col("n") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"lower": F.least("block", "other"), "upper": F.greatest("block", "other")})
-    close = rows.groupBy("sign", "lower", "upper").applyInPandas(_near(percent), "a long, b long").distinct()
+    dealt = rows.select("sign", "lower", "upper", "node", "comp", "n_shingles", "block", "vec").repartition("sign", "lower", "upper").sortWithinPartitions("sign", "lower", "upper")
+    close = dealt.mapInArrow(_near(percent), "a long, b long").distinct()
     tried = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     late = settle(_verified(close.join(tried, ["a", "b"], "left_anti"), texts, width, percent))
     links = links.union(late)
