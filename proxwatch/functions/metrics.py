@@ -16,8 +16,9 @@ from pyspark.sql import functions as F
 EARTH_M = 6_371_000.0
 
 
-def _outwards(r: Column) -> Column:
-    return F.ceil(r * (1 + 1e-9) + 1).cast("long")
+def _outwards(v: Column) -> Column:
+    """The largest integer that may lie within v, given v's rounding error."""
+    return F.floor(v * (1 + 1e-9)).cast("long")
 
 
 def _gap(v: Column, lo: Column, hi: Column) -> Column:
@@ -43,7 +44,7 @@ class Metric:
         return self.combine(F.greatest(F.abs(x - x0), F.abs(x - x1)), F.greatest(F.abs(y - y0), F.abs(y - y1)))
 
 
-L2 = Metric("l2", lambda dx, dy: dx * dx + dy * dy, lambda k: F.sqrt(k.cast("double")), lambda r: _outwards(r) * _outwards(r))
+L2 = Metric("l2", lambda dx, dy: dx * dx + dy * dy, lambda k: F.sqrt(k.cast("double")), lambda r: _outwards(r * r))
 L1 = Metric("l1", lambda dx, dy: dx + dy, lambda k: k.cast("double"), _outwards)
 LINF = Metric("linf", lambda dx, dy: F.greatest(dx, dy), lambda k: k.cast("double"), _outwards)
 METRICS = {m.name: m for m in (L2, L1, LINF)}

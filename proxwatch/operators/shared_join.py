@@ -47,7 +47,7 @@ def window_query(points: DataFrame, windows: DataFrame, grid: Grid) -> DataFrame
 def region_grid(queries: DataFrame, grid: Grid, metric: Metric = L2) -> DataFrame:
     """(cell, qid) of the cells under each query's answer disc; underfull queries stand in the wildcard cell."""
     radius = F.when(F.col("ar2").isNotNull(), metric.length(F.col("ar2")))
-    return queries.select(F.explode(grid.cover(F.col("qx"), F.col("qy"), radius, metric)).alias("cell"), "qid")
+    return queries.select(F.explode(grid.cover(F.col("qx"), F.col("qy"), radius, metric, F.col("ar2"))).alias("cell"), "qid")
 
 
 def grid_lists(region: DataFrame) -> DataFrame:

@@ -51,6 +51,6 @@ def step(objects_now: DataFrame, pairs: DataFrame | None, query: Query, moved_to
         lo_x, hi_x, lo_y, hi_y = (min(grid.side - 1, max(0, math.floor(v / grid.width))) for v in (x - wants - 1, x + wants + 1, y - wants - 1, y + wants + 1))
         cells = [cx * grid.side + cy for cx in range(lo_x, hi_x + 1) for cy in range(lo_y, hi_y + 1)]
         near = near.filter(F.col("cell").isin(cells))  # literals: partitions and row groups are pruned
-        near = near.filter(d2 <= math.ceil(wants * (1 + 1e-9) + 1) ** 2)
+        near = near.filter(d2 <= math.floor(wants * wants * (1 + 1e-9)))
     answer = topk.one(near.select(F.lit(query.qid).cast("long").alias("qid"), "oid", d2.alias("d2")), query.k)
     return Step(Query(query.qid, x, y, query.k, None), wants if ar is not None else None, answer)

@@ -88,6 +88,7 @@ FROM (SELECT a.*, sqrt((a.qx - b.qx) * (a.qx - b.qx) + (a.qy - b.qy) * (a.qy - b
 JOIN ({asked(q, step=1)}) b USING (qid) LEFT JOIN ({effect_sql(q, o)}) e USING (qid)"""
 
 
+_BOUND = "CAST(floor(reach * reach * (1 + 1e-9)) AS BIGINT)"
 CELL = f"(CAST(LEAST(x // {GRID.width}, {GRID.side - 1}) * {GRID.side} + LEAST(y // {GRID.width}, {GRID.side - 1}) AS BIGINT))"
 
 
@@ -95,14 +96,13 @@ def cell_of(x: str, y: str) -> str:
     return CELL.replace("(x ", f"({x} ").replace("(y ", f"({y} ")
 
 
-def covered(rows: str, r: str) -> str:
-    """(qid, cell) of the cells within r (an expression) of (qx, qy)."""
+def covered(rows: str, limit: str) -> str:
+    """(qid, cell) of the cells whose squared distance from (qx, qy) is within limit (an expression)."""
     w, s = GRID.width, GRID.side
     far = s * w - 1
     gap = lambda v, c: f"greatest({c} * {w} - {v}, {v} - (CASE WHEN {c} = {s - 1} THEN {far} ELSE ({c} + 1) * {w} - 1 END), 0)"
     dx, dy = gap("qx", "cx"), gap("qy", "cy")
-    bound = f"CAST(ceil({r} * (1 + 1e-9) + 1) AS BIGINT)"
-    return f"SELECT qid, CAST(cx * {s} + cy AS BIGINT) AS cell FROM ({rows}), (SELECT unnest(range({s})) AS cx), (SELECT unnest(range({s})) AS cy) WHERE {dx} * {dx} + {dy} * {dy} <= {bound} * {bound}"
+    return f"SELECT qid, CAST(cx * {s} + cy AS BIGINT) AS cell FROM ({rows}), (SELECT unnest(range({s})) AS cx), (SELECT unnest(range({s})) AS cy) WHERE {dx} * {dx} + {dy} * {dy} <= {limit}"
 
 
 # inputs -----------------------------------------------------------------------------------------------------
@@ -201,7 +201,7 @@ def best_side(spark, sf):
     return counters.best_side(grid_pages_sweep(spark, sf))
 
 
-_REGION = covered(radius(held("orders"), asked("supplier")), "sqrt(ar2)")
+_REGION = covered(radius(held("orders"), asked("supplier")), "ar2")
 
 
 @query(f"SELECT cell, qid FROM ({_REGION})")
@@ -316,10 +316,9 @@ def _epoch(spark, sf, q="supplier", **how):
     return m, m.step(moves(spark, sf), turns(spark, sf, q))
 
 
-_BOUND = "CAST(ceil(reach * (1 + 1e-9) + 1) AS BIGINT)"
 
 
-@query(f"SELECT qid, oid, d2 FROM (SELECT qid, oid, reach, {KEYS['l2']} AS d2 FROM ({held('orders', 1)}), ({reach_sql()}) WHERE affected = 1) WHERE d2 <= {_BOUND} * {_BOUND}")
+@query(f"SELECT qid, oid, d2 FROM (SELECT qid, oid, reach, {KEYS['l2']} AS d2 FROM ({held('orders', 1)}), ({reach_sql()}) WHERE affected = 1) WHERE d2 <= {_BOUND}")
 def shared_candidates(spark, sf):
     m, e = _epoch(spark, sf)
     objects = m.objects.withColumn("cell", GRID.cell(F.col("x"), F.col("y")))
@@ -477,7 +476,7 @@ def query_scale(spark, sf):
 @query(nearest(held("orders", 3), asked("supplier", step=3)))
 def multi_epoch_3(spark, sf):
     """Three epochs in a row, state written in between."""
-    m = build(spark, sf, durable=True)
+    m = build(spark, sf)
     for step in (1, 2, 3):
         m.step(moves(spark, sf, step=step), turns(spark, sf, step=step))
     return m.answers
@@ -701,7 +700,7 @@ def measured_flush_io(spark, sf):
     return counters.flush_io(_pairs(spark, sf), counters.cell_counts(points(spark, sf, "orders"), GRID))
 
 
-_UNDER = covered(f"SELECT * FROM ({reach_sql()}) WHERE affected = 1", "reach")
+_UNDER = covered(f"SELECT * FROM ({reach_sql()}) WHERE affected = 1", _BOUND)
 
 
 @query(f"SELECT count(*) AS cells, CAST(coalesce(sum(p), 0) AS BIGINT) AS io FROM (SELECT DISTINCT cell FROM ({_UNDER})) JOIN ({_COUNTS1}) USING (cell)")
@@ -722,7 +721,7 @@ def measured_delta(spark, sf):
     return counters.parameters(e, m.region, GRID).select("n_updates", "crossing", "cells_updated")
 
 
-@query(f"SELECT (SELECT round(avg(n), 6) FROM (SELECT count(*) AS n FROM ({_UNDER}) GROUP BY qid)) AS reach_cells, (SELECT round(avg(n), 6) FROM (SELECT count(*) AS n FROM ({covered(radius(held('orders', 1), asked('supplier', step=1)), 'sqrt(ar2)')}) GROUP BY qid)) AS answer_cells")
+@query(f"SELECT (SELECT round(avg(n), 6) FROM (SELECT count(*) AS n FROM ({_UNDER}) GROUP BY qid)) AS reach_cells, (SELECT round(avg(n), 6) FROM (SELECT count(*) AS n FROM ({covered(radius(held('orders', 1), asked('supplier', step=1)), 'ar2')}) GROUP BY qid)) AS answer_cells")
 def measured_cover(spark, sf):
     m, e = _epoch(spark, sf)
     return counters.parameters(e, m.region, GRID).select("reach_cells", "answer_cells")
@@ -741,7 +740,7 @@ def exactness_zero(spark, sf):
     return counters.exactness(_epoch(spark, sf)[0].answers, truth)
 
 
-_LOAD = f"SELECT {CELL} % 4 AS tile, {CELL} // {GRID.side} % 3 AS band, p AS io FROM ({_COUNTS.replace('SELECT', 'SELECT min(x) AS x, min(y) AS y,', 1)})"
+_LOAD = f"SELECT cell % 4 AS tile, cell // {GRID.side} % 3 AS band, p AS io FROM ({_COUNTS})"
 
 
 def _loads(spark, sf):
@@ -814,11 +813,11 @@ def occupancy_percentiles(spark, sf):
     return counters.occupancy(points(spark, sf, "orders"), GRID)
 
 
-@query(f"SELECT qid, CAST(sum(n) FILTER (n > 1) AS BIGINT) AS n_tied FROM (SELECT qid, d2, count(*) AS n FROM (SELECT qid, {KEYS['l2']} AS d2 FROM ({held('part')}), ({asked('supplier')})) GROUP BY 1, 2) GROUP BY qid")
+@query(f"SELECT qid, CAST(coalesce(sum(n) FILTER (n > 1), 0) AS BIGINT) AS n_tied FROM (SELECT qid, d2, count(*) AS n FROM (SELECT qid, {KEYS['l2']} AS d2 FROM ({held('part')}), ({asked('supplier')})) GROUP BY 1, 2) GROUP BY qid")
 def tie_audit(spark, sf):
     d2 = metrics.L2.key(F.col("x"), F.col("y"), F.col("qx"), F.col("qy"))
     every = tables.queries(spark, sf, "supplier").crossJoin(points(spark, sf, "part")).select("qid", d2.alias("d2"))
-    return topk.ties(every).withColumn("n_tied", F.when(F.col("n_tied") > 0, F.col("n_tied")))
+    return topk.ties(every)
 
 
 @query(f"SELECT oid, {CELL} AS cell, x * x + y * y AS d2 FROM ({held('part')})")

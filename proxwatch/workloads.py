@@ -37,7 +37,7 @@ def point(spark: SparkSession, workload: str, value: float, methods_wanted: Iter
     obj, qry, moved, turned, grid = setting(spark, sf_dir, **over)
     most = over.get("k", 10)
     rows, truth = [], None
-    monitor = SharedMonitor(obj, qry, grid, most=most, durable=True)
+    monitor = SharedMonitor(obj, qry, grid, most=most)
     for method in methods_wanted:
         began = time.perf_counter()
         if method == "shared":

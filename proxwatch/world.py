@@ -44,12 +44,15 @@ class Grid:
             return (F.floor(F.floor(cell / self.side) / per) * across + F.floor(cell % self.side / per)).cast("int")
         raise ValueError(how)
 
-    def cover(self, x: Column, y: Column, radius: Column, metric: Metric = L2) -> Column:
-        """Sorted cells whose rectangle comes within radius of (x, y); the wildcard cell where radius is null."""
+    def cover(self, x: Column, y: Column, radius: Column, metric: Metric = L2, limit: Column | None = None) -> Column:
+        """Sorted cells whose rectangle comes within radius of (x, y); the wildcard cell where radius is null.
+
+        limit: the exact key of the radius, where it is known.
+        """
         w, far = self.width, self.side * self.width - 1
         lo = lambda v: self.index(F.greatest(v - radius - 1, F.lit(0)))
         hi = lambda v: self.index(F.least(v + radius + 1, F.lit(far)))
-        limit = metric.bound(radius)
+        limit = metric.bound(radius) if limit is None else limit
 
         def near(c: Column) -> Column:
             cx, cy = F.floor(c / self.side), c % self.side
