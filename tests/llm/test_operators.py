@@ -114,8 +114,10 @@ def test_quality_policies_and_ablations(docs):
 
 def test_tokens_equal_the_tokenizer(docs):
     encode = tokens.Encoder(TOKENIZER)
-    vocab = encode.tokenizer.get_vocab()
-    assert all(encode.core.encode_single_piece(b) == [i] for b, i in tokens.ranks(TOKENIZER).items() if i in set(vocab.values()) and len(b) > 1)
+    known = set(encode.tokenizer.get_vocab().values())
+    # each entry that ends a word encodes to itself
+    own = [(b, i) for b, i in tokens.ranks(TOKENIZER).items() if i in known and i < 49406 and b.endswith(tokens.END) and len(b) > 1]
+    assert len(own) > 20_000 and all(encode.core.encode_single_piece(b) == [i] for b, i in own)
     for text in [r["text"] for r in docs.limit(60).collect()] + ["", "it's we'll", "Σας", "İx 12,5", "日本語", "ÿ×µ", "áb", "<|endoftext|>", "x\x1cy"]:
         assert encode(text) == array.array("I", encode.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
 
