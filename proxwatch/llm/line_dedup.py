@@ -10,8 +10,6 @@ verified on their words.
 
 from __future__ import annotations
 
-import zlib
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -20,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import discard, settle
-from .shingles import U, Words, mix
+from .shingles import U, mix, word_hashes
 
 PERCENT = 80
 MIN_WORDS = 5  # shorter lines are no passages and stay
@@ -28,6 +26,7 @@ BUCKETS = 1 << 22  # of the rarity sketch: one byte each for the executors, what
 HOT = 64  # lines with a word from which it is keyed in pairs
 LONG = 64  # distinct words from which hot words are keyed alone
 GROUP = 1 << 21  # rows of a key that one task may hold; larger keys are dealt in pairs of blocks
+TOKEN = (1 << 44) - 1  # bits of a word's hash for ordering and keys; verification reads the words
 FEW = 8  # survivors a line reports per key in the first round
 
 
@@ -36,30 +35,31 @@ def _code(count):
     return np.minimum(255, np.floor(8 * np.log2(np.maximum(count, 1)))).astype(np.uint8)
 
 
-def _line_words(text: str | None) -> list[list[bytes]]:
-    return [x.split() for x in (text or "").encode("utf-8", "surrogatepass").lower().split(b"\n")]
+def _buffers(texts: pa.Array, size: int = 2_000_000) -> Iterator[tuple[bytes, int, np.ndarray]]:
+    """(lower-cased bytes, first row, start of each row) of runs of whole texts of about ``size`` bytes, a newline after each."""
+    parts, first, length = [], 0, 0
+    for row, text in enumerate(texts):
+        data = (text.as_py() or "").encode("utf-8", "surrogatepass").lower()
+        parts.append(data)
+        length += len(data) + 1
+        if length >= size:
+            yield b"\n".join([*parts, b""]), first, np.cumsum([0, *(len(p) + 1 for p in parts)])[:-1]
+            parts, first, length = [], row + 1, 0
+    if parts:
+        yield b"\n".join([*parts, b""]), first, np.cumsum([0, *(len(p) + 1 for p in parts)])[:-1]
 
 
-def rarity(docs: DataFrame, min_words: int = MIN_WORDS) -> np.ndarray:
-    """One code a bucket from the number of lines that hold its words, over all lines: an upper bound for each word."""
+def rarity(docs: DataFrame) -> np.ndarray:
+    """One code a bucket from the occurrences of its words in all texts: an upper bound of the lines that hold a word."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, seen = Words(), Counter()
-
-        def flush() -> pa.RecordBatch:
-            bucket = np.array([known[w] for w in seen], np.int64) % BUCKETS
-            out = pa.RecordBatch.from_arrays([pa.array(bucket.astype(np.int32)), pa.array(list(seen.values()), pa.int64())], ["bucket", "n"])
-            seen.clear()
-            return out
-
+        total = np.zeros(BUCKETS, np.int64)
         for batch in batches:
-            for text in batch.column(0):
-                for ws in _line_words(text.as_py()):
-                    if len(ws) >= min_words:
-                        seen.update(set(ws))
-            if len(seen) > 500_000:
-                yield flush()
-        yield flush()
+            for data, _, _ in _buffers(batch.column(0)):
+                token, _, _ = word_hashes(data)
+                total += np.bincount((token & U(BUCKETS - 1)).astype(np.int64), minlength=BUCKETS)
+        used = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(total[used])], ["bucket", "n"])
 
     def block(rows: pa.Table) -> pa.Table:
         own = rows.column("bucket").to_numpy()
@@ -95,50 +95,49 @@ def _keys(tokens: np.ndarray, code: np.ndarray, pos: np.ndarray, size: np.ndarra
 
 
 def lines(docs: DataFrame, codes: np.ndarray, percent: int = PERCENT, min_words: int = MIN_WORDS, hot: int = HOT, group: int = GROUP) -> DataFrame:
-    """doc_id, line_no, line_hash, set key, size, bitmap, prefix keys with positions and block counts of every line of min_words words."""
+    """doc_id, line_no, set key, size, parity bitmap, prefix keys and their positions and block counts of every line of min_words words."""
     limit = int(_code(np.array(hot)))
 
+    def arrays(ids: pa.Array, row: np.ndarray, no: np.ndarray, line: np.ndarray, token: np.ndarray) -> pa.RecordBatch:
+        n = len(row)
+        code = codes[(token & U(BUCKETS - 1)).astype(np.int64)]
+        # one sort orders by line, rarity and token, and brings repeats together
+        key = np.sort(line << 52 | code.astype(np.int64) << 44 | (token >> U(20)).astype(np.int64))
+        key = key[np.append(True, key[1:] != key[:-1])]
+        line, code, token = key >> 52, (key >> 44 & 255).astype(np.uint8), (key & TOKEN).view(U)
+        start = np.searchsorted(line, np.arange(n))
+        size = np.diff(np.append(start, len(line)))
+        k_line, keys, k_pos, k_code = _keys(token, code, np.arange(len(line)) - start[line], size[line], line, percent, limit)
+        order = np.argsort(k_line, kind="stable")
+        offsets = pa.array(np.searchsorted(k_line[order], np.arange(n + 1)).astype(np.int32))
+        mixed = mix(token)
+        bit = U(1) << (mixed & U(63))
+        side = (mixed >> U(6) & U(1)).astype(bool)
+        parity = [np.bitwise_xor.reduceat(np.where(side == x, bit, U(0)), start) for x in (False, True)]
+        sums = [np.add.reduceat(x, start) for x in (mix(token + U(3)), mix(token ^ U(0x9E3779B97F4A7C15)))]
+        # key and, packed, its position and blocks
+        extra = k_pos.astype(np.int64) << 32 | np.ceil(2 ** ((k_code + 1) / 8) / group).astype(np.int64)
+        lists = [pa.ListArray.from_arrays(offsets, pa.array(x[order])) for x in (keys.view(np.int64), extra)]
+        cols = [ids.take(pa.array(row)), pa.array(no.astype(np.int32)), *(pa.array(v.view(np.int64)) for v in sums), pa.array(size.astype(np.int32)), *(pa.array(v.view(np.int64)) for v in parity), *lists]
+        return pa.RecordBatch.from_arrays(cols, ["doc_id", "line_no", "k1", "k2", "size", "f1", "f2", "keys", "extras"])
+
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = Words()
-        for whole in batches:
-            for at in range(0, whole.num_rows, 500):
-                batch = whole.slice(at, 500)
-                row, no, crc, lengths, hashes = [], [], [], [], []
-                for r, text in enumerate(batch.column("text")):
-                    for i, ws in enumerate(_line_words(text.as_py())):
-                        if len(ws) >= min_words:
-                            row.append(r)
-                            no.append(i)
-                            lengths.append(len(ws))
-                            crc.append(zlib.crc32(b" ".join(ws)))
-                            hashes.extend([known[w] for w in ws])
-                n_lines = len(row)
-                tokens, line = np.array(hashes, np.int64), np.repeat(np.arange(n_lines), lengths)
-                order = np.lexsort((tokens, line))
-                tokens, line = tokens[order], line[order]
-                new = np.ones(len(tokens), bool)
-                new[1:] = (tokens[1:] != tokens[:-1]) | (line[1:] != line[:-1])
-                tokens, line = tokens[new], line[new]
-                code = codes[tokens % BUCKETS]
-                order = np.lexsort((tokens, code, line))
-                tokens, line, code = tokens[order].view(U), line[order], code[order]
-                start = np.searchsorted(line, np.arange(n_lines))
-                size = np.diff(np.append(start, len(line)))
-                pos = np.arange(len(line)) - start[line] if n_lines else line
-                k_line, key, k_pos, k_code = _keys(tokens, code, pos, size[line], line, percent, limit)
-                order = np.argsort(k_line, kind="stable")
-                ends = np.searchsorted(k_line[order], np.arange(n_lines + 1))
-                bit = (mix(tokens) & U(127)).astype(np.int64)
-                flags = np.zeros((n_lines, 2), U)
-                np.bitwise_or.at(flags, (line, bit >> 6), U(1) << (bit & 63).astype(U))
-                sums = [np.add.reduceat(x, start) if n_lines else x for x in (mix(tokens + U(3)), mix(tokens ^ U(0x9E3779B97F4A7C15)))]
-                offsets = pa.array(ends.astype(np.int32))
-                lists = [pa.ListArray.from_arrays(offsets, pa.array(x[order])) for x in (key.view(np.int64), k_pos.astype(np.int32), np.ceil(2 ** ((k_code + 1) / 8) / group).astype(np.int32))]
-                ids = batch.column("doc_id").take(pa.array(row, pa.int64()))
-                cols = [ids, pa.array(no, pa.int32()), pa.array(crc, pa.int64()), *(pa.array(s.view(np.int64)) for s in sums), pa.array(size.astype(np.int32)), pa.array(flags[:, 0].view(np.int64)), pa.array(flags[:, 1].view(np.int64)), *lists]
-                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "line_no", "line_hash", "k1", "k2", "size", "f1", "f2", "keys", "places", "blocks"])
-
-    return docs.select("doc_id", "text").mapInArrow(work, "doc_id long, line_no int, line_hash long, k1 long, k2 long, size int, f1 long, f2 long, keys array<long>, places array<int>, blocks array<int>")
+        for batch in batches:
+            for data, first, offset in _buffers(batch.column("text")):
+                token, start, line = word_hashes(data)
+                n_words = np.bincount(line) if len(line) else np.zeros(0, np.int64)
+                use = np.flatnonzero(n_words >= min_words)  # lines of the buffer
+                ends = np.cumsum(n_words)
+                row = np.searchsorted(offset, start[(ends - n_words)[use]], side="right") - 1
+                newlines = np.searchsorted(np.flatnonzero(np.frombuffer(data, np.uint8) == 10), offset)  # before each row
+                no = use - newlines[row]
+                for at in range(0, len(use), 2000):
+                    part = use[at : at + 2000]
+                    words = np.concatenate([np.arange(e - n, e) for e, n in zip(ends[part], n_words[part])])
+                    own = np.repeat(np.arange(len(part)), n_words[part])
+                    yield arrays(batch.column("doc_id"), row[at : at + 2000] + first, no[at : at + 2000], own, token[words])
+
+    return docs.select("doc_id", "text").mapInArrow(work, "doc_id long, line_no int, k1 long, k2 long, size int, f1 long, f2 long, keys array<long>, extras array<long>")
 
 
 def _meet(percent: int, few: int | None):
@@ -217,6 +216,25 @@ def _meet(percent: int, few: int | None):
     return work
 
 
+def _texts(docs: DataFrame, need: DataFrame) -> DataFrame:
+    """(doc_id, line_no, line) of the needed lines only."""
+    wanted = need.groupBy("doc_id").agg(F.collect_list("line_no").alias("wanted"))
+
+    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids, no, out = [], [], []
+            for d, text, lines_wanted in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "text", "wanted"))):
+                parts = (text or "").split("\n")
+                for i in lines_wanted:
+                    if i < len(parts):
+                        ids.append(d)
+                        no.append(i)
+                        out.append(parts[i])
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(no, pa.int32()), pa.array(out, pa.string())], ["doc_id", "line_no", "line"])
+
+    return settle(docs.join(wanted, "doc_id").select("doc_id", "text", "wanted").mapInArrow(pick, "doc_id long, line_no int, line string"))
+
+
 def _verify(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     """The later lines (a) that reach the similarity with the earlier one of their pair."""
 
@@ -247,14 +265,16 @@ def decide(docs: DataFrame, percent: int = PERCENT, min_words: int = MIN_WORDS,
     Null and empty texts have no lines to remove. Rows that repeat a doc_id are one document.
     """
     docs = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_DOC)).alias("doc_id"), "text")
-    codes = rarity(docs, min_words)
-    every = settle(lines(docs, codes, percent, min_words, hot, group))
+    codes = rarity(docs)
+    wide = settle(lines(docs, codes, percent, min_words, hot, group))
+    every = settle(wide.select("doc_id", "line_no", "k1", "k2"))
     place = F.struct("doc_id", "line_no")
     first = settle(every.groupBy("k1", "k2").agg(F.min(place).alias("p")).select("k1", "k2", F.col("p.doc_id").alias("first_doc"), F.col("p.line_no").alias("first_line")))
-    heads = first.select(F.col("first_doc").alias("doc_id"), F.col("first_line").alias("line_no"), "k1", "k2")
-    zipped = F.explode(F.arrays_zip("keys", "places", "blocks")).alias("z")
-    flat = every.join(heads, ["doc_id", "line_no", "k1", "k2"], "left_semi").select("doc_id", "line_no", "size", "f1", "f2", zipped)
-    flat = flat.select("doc_id", "line_no", "size", "f1", "f2", F.col("z.keys").alias("key"), F.col("z.places").alias("place"), F.col("z.blocks").alias("blocks"))
+    heads = first.select(F.col("first_doc").alias("doc_id"), F.col("first_line").alias("line_no"), "k1")
+    flat = settle(wide.drop("k2").join(heads, ["doc_id", "line_no", "k1"], "left_semi").drop("k1"))
+    discard(wide)
+    flat = flat.select("doc_id", "line_no", "size", "f1", "f2", F.explode(F.arrays_zip("keys", "extras")).alias("z"))
+    flat = flat.select("doc_id", "line_no", "size", "f1", "f2", F.col("z.keys").alias("key"), F.shiftright("z.extras", 32).cast("int").alias("place"), F.col("z.extras").bitwiseAND(F.lit(0xFFFFFFFF)).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("doc_id", "line_no"), F.col("blocks")).cast("int")
     split = flat.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     side = F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1)
@@ -268,8 +288,7 @@ def decide(docs: DataFrame, percent: int = PERCENT, min_words: int = MIN_WORDS,
 
     def verified(found: DataFrame) -> DataFrame:
         need = found.select(F.col("a_doc").alias("doc_id"), F.col("a_line").alias("line_no")).union(found.select("b_doc", "b_line")).distinct()
-        split_lines = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
-        return settle(_verify(found, split_lines.join(need, ["doc_id", "line_no"]), percent))
+        return settle(_verify(found, _texts(docs, need), percent))
 
     met = candidates(entries.withColumn("open", F.lit(True)), few)
     near = verified(met)

@@ -43,3 +43,33 @@ def shingle_set(text: str | None, width: int, known: Words) -> np.ndarray:
     for i in range(span):
         h = mix(h * U(0x9E3779B97F4A7C15) + w[i : len(w) - span + 1 + i])
     return np.unique(h)
+
+
+#: An odd multiplier for word hashes, and its inverse modulo 2^64.
+_P = 0x9E3779B97F4A7C15 | 1
+_Q = pow(_P, -1, 1 << 64)
+_powers: list[np.ndarray] = []
+
+
+def _power(n: int) -> tuple[np.ndarray, np.ndarray]:
+    if not _powers or len(_powers[0]) < n:
+        size = max(n, 1 << 21)
+        _powers[:] = [np.concatenate([np.ones(1, U), np.cumprod(np.full(size - 1, x, U), dtype=U)]) for x in (_P, _Q)]
+    return _powers[0], _powers[1]
+
+
+def word_hashes(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(64-bit hash, start, line) of every word of a buffer, without an object a word; lines count the newlines before.
+
+    Hashes are differences of a running polynomial over the bytes, shifted back to the word's start, and mixed.
+    """
+    raw = np.frombuffer(data, np.uint8)
+    space = (raw == 32) | ((raw >= 9) & (raw <= 13))
+    edge = np.flatnonzero(np.diff(np.concatenate([[True], space, [True]]).view(np.int8)))
+    start, end = edge[::2], edge[1::2]
+    up, down = _power(len(raw) + 1)
+    total = np.zeros(len(raw) + 1, U)
+    np.cumsum((raw.astype(U) + U(1)) * up[: len(raw)], out=total[1:])
+    h = mix((total[end] - total[start]) * down[start])
+    line = np.cumsum(raw == 10, dtype=np.int32)[start] if len(start) else start
+    return h, start, line
