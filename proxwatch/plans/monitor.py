@@ -30,10 +30,10 @@ class SharedMonitor:
 
     most bounds k. cap: a reach whose bounding square has more cells than that is replaced by a fresh safe radius
     (a far leaver or a jump would make one query read the world). keep_answers: current answers are
-    kept beside the state, for deltas. durable: state is written each epoch (needed for many epochs).
+    kept beside the state, for deltas. durable=False leaves state as plans: an epoch then recomputes what it reads, and plans grow.
     """
 
-    def __init__(self, objects: DataFrame, queries: DataFrame, grid: Grid = Grid(), metric: Metric = L2, most: int = 10, rule: str = "prose", tighten: bool = False, cap: int | None = None, durable: bool = False):
+    def __init__(self, objects: DataFrame, queries: DataFrame, grid: Grid = Grid(), metric: Metric = L2, most: int = 10, rule: str = "prose", tighten: bool = False, cap: int | None = None, durable: bool = True):
         self.grid, self.metric, self.most, self.rule, self.tighten, self.cap, self.durable = grid, metric, most, rule, tighten, cap, durable
         self.objects = objects.select("oid", "x", "y")
         self.answers = self._keep(snapshot.knn_grid(self.objects, queries, grid, most, metric))
