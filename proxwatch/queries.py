@@ -516,18 +516,18 @@ def capped_reach(spark, sf):
     return _epoch(spark, sf, cap=4)[0].answers
 
 
-@query(nearest(f"SELECT oid, x, y FROM ({held('orders')}) WHERE oid % 10 <> 3 UNION ALL SELECT -oid, x, y FROM ({held('part')})", asked("supplier")))
+@query(nearest(f"SELECT oid, x, y FROM ({held('orders')}) WHERE oid % 10 <> 3 UNION ALL SELECT -1 - oid, x, y FROM ({held('part')})", asked("supplier")))
 def insert_delete(spark, sf):
     m = build(spark, sf)
     m.delete(points(spark, sf, "orders").filter("oid % 10 = 3"))
-    m.insert(points(spark, sf, "part").withColumn("oid", -F.col("oid")))
+    m.insert(points(spark, sf, "part").withColumn("oid", -1 - F.col("oid")))
     return m.answers
 
 
-@query(nearest(held("orders"), f"SELECT -qid AS qid, qx, qy, 5 AS k FROM ({asked('customer')}) UNION ALL SELECT * FROM ({asked('supplier')}) WHERE qid % 2 = 0"))
+@query(nearest(held("orders"), f"SELECT -1 - qid AS qid, qx, qy, 5 AS k FROM ({asked('customer')}) UNION ALL SELECT * FROM ({asked('supplier')}) WHERE qid % 2 = 0"))
 def register_remove(spark, sf):
     m = build(spark, sf)
-    m.register(tables.queries(spark, sf, "customer", 5).withColumn("qid", -F.col("qid")))
+    m.register(tables.queries(spark, sf, "customer", 5).withColumn("qid", -1 - F.col("qid")))
     m.remove(tables.queries(spark, sf, "supplier").filter("qid % 2 = 1"))
     return m.answers
 
