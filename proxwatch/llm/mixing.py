@@ -1,16 +1,20 @@
 """Mixing sources to target weights by a Pfair schedule.
 
-Time runs in slots; a slot emits one block of documents of one source. Block j of a source of
-weight w is released at floor(j / w) and due at ceil((j + 1) / w); the released block that is due first
-goes next. With weights that sum to one this keeps every source within one block of
-weight * time at any moment. The schedule of one period is repeated by arithmetic; when a
-source runs out, the rest go on with their weights scaled up, so no document is dropped.
+Time runs in slots; a slot emits one block of documents of one source. Ideally every source flows at a rate in
+proportion to its weight until its blocks are used up, and the rest then flow faster, so no document is dropped.
+A block is released in the slot in which the ideal flow begins it and due by the slot in which the flow ends it; the
+released block that is due first goes next. The flow fills every slot exactly, so this keeps every source within
+one block of its ideal at any moment of the whole run.
 """
 
 from __future__ import annotations
 
 import heapq
-from collections.abc import Iterator
+import math
+from array import array
+from bisect import bisect_right
+from collections.abc import Callable, Iterator
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -20,85 +24,82 @@ from pyspark.sql import functions as F
 from .common import salted_rank
 
 BLOCK = 32
-PERIOD = 1024
 
 
-def quotas(weights: dict, period: int) -> dict:
-    """Slots of each source in a period: largest remainders, one slot at least."""
-    period = max(period, len(weights))
-    spare, total = period - len(weights), sum(weights.values())
-    exact = {s: spare * w / total for s, w in weights.items()}
-    slots = {s: 1 + int(x) for s, x in exact.items()}
-    for s in sorted(exact, key=lambda s: (int(exact[s]) - exact[s], str(s)))[: period - sum(slots.values())]:
-        slots[s] += 1
-    return slots
+def whole(weights: dict) -> dict:
+    """The weights as integers in exactly the same proportions (a float is a fraction of two integers)."""
+    exact = {s: Fraction(w) for s, w in weights.items()}
+    scale = math.lcm(*(f.denominator for f in exact.values()))
+    return {s: int(f * scale) for s, f in exact.items()}
 
 
-def schedule(slots: dict) -> list:
-    """Earliest deadline first over one period: the source of each slot."""
-    period = sum(slots.values())
-    waiting = [(0, -(-period // q), str(s), 0, s) for s, q in slots.items()]  # release, deadline, tie, block, source
+def flow(blocks: dict, weights: dict) -> Callable:
+    """The windows of the ideal flow: (source, block) -> (release, deadline), in exact integers.
+
+    A source has v * weight blocks behind it at the virtual time v, or all of its blocks; the slots passed at v are the sum
+    over all sources, which between two ends of sources is a straight line.
+    """
+    by_end = sorted(blocks, key=lambda s: Fraction(blocks[s], weights[s]))
+    ends = [Fraction(blocks[s], weights[s]) for s in by_end]
+    gone, rate = [0], [sum(weights.values())]  # blocks of the ended sources, weight of the others
+    for s in by_end:
+        gone.append(gone[-1] + blocks[s])
+        rate.append(rate[-1] - weights[s])
+    phase = dict.fromkeys(blocks, 0)
+
+    def slots(s, j: int, up: int) -> int:
+        """Slots passed when the flow has j blocks of s behind it, rounded down, or up for up = 1; calls come with rising j."""
+        k = phase[s]
+        if k < len(ends) and ends[k].numerator * weights[s] <= j * ends[k].denominator:
+            k = phase[s] = bisect_right(ends, Fraction(j, weights[s]), k)
+        return gone[k] + (-(-j * rate[k] // weights[s]) if up else j * rate[k] // weights[s])
+
+    return lambda s, j: (slots(s, j, 0), slots(s, j + 1, 1))
+
+
+def schedule(blocks: dict, weights: dict | None = None) -> list:
+    """Earliest deadline first over the whole run: the source of each slot. Without weights the blocks' numbers are the weights."""
+    blocks = {s: n for s, n in blocks.items() if n}
+    window = flow(blocks, whole({s: (weights or blocks)[s] for s in blocks})) if blocks else None
+    names = sorted(blocks, key=str)
+    waiting = [(window(s, 0)[0], i, 0, window(s, 0)[1]) for i, s in enumerate(names)]  # release, source, block, deadline
     heapq.heapify(waiting)
     ready: list = []
     out = []
-    for t in range(period):
+    for t in range(sum(blocks.values())):
         while waiting and waiting[0][0] <= t:
-            release, due, tie, j, s = heapq.heappop(waiting)
-            heapq.heappush(ready, (due, tie, j, s))
-        due, tie, j, s = heapq.heappop(ready)
+            _, i, j, due = heapq.heappop(waiting)
+            heapq.heappush(ready, (due, i, j))
+        _, i, j = heapq.heappop(ready)
+        s = names[i]
         out.append(s)
-        q = slots[s]
-        if j + 1 < q:
-            heapq.heappush(waiting, ((j + 1) * period // q, -(-(j + 2) * period // q), tie, j + 1, s))
+        if j + 1 < blocks[s]:
+            release, due = window(s, j + 1)
+            heapq.heappush(waiting, (release, i, j + 1, due))
     return out
 
 
-def plan(blocks: dict, weights: dict, period: int = PERIOD) -> list[tuple]:
-    """Spans (source, first block, blocks a cycle, cycles, first slot, period, slots within it) that cover every block.
+def places(blocks: dict, weights: dict) -> dict:
+    """source -> the slot of each of its blocks."""
+    out = {s: array("q") for s in blocks}
+    for t, s in enumerate(schedule(blocks, weights)):
+        out[s].append(t)
+    return {s: np.frombuffer(a, np.int64) if a else np.zeros(0, np.int64) for s, a in out.items()}
 
-    Work is (phases * period), and there are at most two spans a source and phase, one phase ending
-    with each source that runs out: a bound set by the number of sources, not of documents.
-    """
-    left, done, slot, spans = {s: n for s, n in blocks.items() if n}, dict.fromkeys(blocks, 0), 0, []
-    while left:
-        share = quotas({s: weights[s] for s in left}, period)
-        order = schedule(share)
-        cycles = min(n // share[s] for s, n in left.items())
-        rest = {s: n - cycles * share[s] for s, n in left.items()}
-        tail = []
-        for s in order:  # the cycle in which a source runs out, up to that point
-            if rest[s] == 0 or not all(rest.values()):
-                break
-            tail.append(s)
-            rest[s] -= 1
-        for turn, times in ((order, cycles), (tail, 1)):
-            at: dict = {}
-            for t, s in enumerate(turn):
-                at.setdefault(s, []).append(t)
-            if times:
-                for s, where in at.items():
-                    spans.append((s, done[s], len(where), times, slot, len(turn), where))
-                    done[s] += len(where) * times
-                slot += len(turn) * times
-        left = {s: blocks[s] - done[s] for s in left if blocks[s] > done[s]}
-    return spans
-
-
-def mix(docs: DataFrame, weights: dict | None = None, by: str = "source", order: tuple[str, ...] = ("doc_id",), block: int = BLOCK, period: int = PERIOD, tempering: float = 0.5) -> DataFrame:
+
+def mix(docs: DataFrame, weights: dict | None = None, by: str = "source", order: tuple[str, ...] = ("doc_id",), block: int = BLOCK, period: int | None = None, tempering: float = 0.5) -> DataFrame:
     """docs + mix_slot (long, one block each) and mix_place (long, place in the block): the order of the mixture.
 
     weights: source -> target weight; sources that it lacks, and all where it is None, weigh
     (documents ** tempering). A null source is a source of its own. Repeated rows keep places of their own. The
-    counts per source go to the driver: one row a source.
+    counts per source go to the driver: one row a source. The schedule of all blocks is made there and sent with the
+    tasks: 8 bytes a block. period has no effect, as nothing repeats; calls may still name it.
     """
     counts = {r["s"]: r["n"] for r in docs.groupBy(F.col(f"`{by}`").alias("s")).agg(F.count(F.lit(1)).alias("n")).collect()}
     aims = {s: (weights or {}).get(s, n**tempering) for s, n in counts.items()}
     if any(w <= 0 for w in aims.values()):
         raise ValueError("target weights must be positive")
-    spans = plan({s: -(-n // block) for s, n in counts.items()}, aims, period)
-    own = {s: [x for x in spans if x[0] == s] for s in counts}
-    starts = {s: np.array([x[1] for x in v], np.int64) for s, v in own.items()}
-    turns = {s: [(b, q, first, length, np.array(where, np.int64)) for _, b, q, _, first, length, where in v] for s, v in own.items()}
+    slots = places({s: -(-n // block) for s, n in counts.items()}, aims)
     ranked = salted_rank(docs, [by], [*order], "_rank")
     schema = ranked.drop("_rank").withColumns({"mix_slot": F.lit(0).cast("long"), "mix_place": F.lit(0).cast("long")}).schema
 
@@ -108,13 +109,7 @@ def mix(docs: DataFrame, weights: dict | None = None, by: str = "source", order:
             slot = np.zeros(len(rank), np.int64)
             for s in set(source.tolist()):
                 mine = np.flatnonzero(source == s) if s is not None else np.array([i for i, x in enumerate(source) if x is None])
-                nth = rank[mine] // block
-                span = np.searchsorted(starts[s], nth, side="right") - 1
-                for k in np.unique(span):
-                    b, q, first, length, where = turns[s][k]
-                    sel = span == k
-                    done = nth[sel] - b
-                    slot[mine[sel]] = first + done // q * length + where[done % q]
+                slot[mine] = slots[s][rank[mine] // block]
             keep = [i for i, n in enumerate(batch.schema.names) if n != "_rank"]
             yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in keep), pa.array(slot), pa.array(rank % block)], [*(batch.schema.names[i] for i in keep), "mix_slot", "mix_place"])
 

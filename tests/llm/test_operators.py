@@ -359,6 +359,42 @@ def test_mix(spark, docs, odd):
     assert mixing.in_order(mixing.mix(docs)).columns == docs.columns and mixing.mix(odd.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("n_sources,first", [(20, 0.5), (1500, 0.33)])
+def test_mixture_follows_exact_weights(spark, n_sources, first):
+    """Far over one former period of 1024 slots, and with more sources than it had slots: never a block away from weight * time."""
+    weights = {"s0": first} | {f"s{i}": (1 - first) * (1 + i % 3) for i in range(1, n_sources)}
+    rest = sum(weights.values()) - first
+    weights = {s: w if s == "s0" else w * (1 - first) / rest for s, w in weights.items()}
+    total = 12_000
+    rows = [(i, s) for i, s in enumerate(s for s, w in weights.items() for _ in range(max(1, round(total * w))))]
+    got = sorted((r["mix_slot"], r["source"]) for r in mixing.mix(spark.createDataFrame(rows, "doc_id long, source string"), weights, block=1).collect())
+    assert len(got) == len(rows)
+    n, done, v = collections.Counter(s for _, s in rows), collections.Counter(), sum(weights.values())
+    until = int(min(n[s] / weights[s] for s in weights) * v)  # before any source runs out
+    assert until > (1024 if n_sources == 20 else 500)
+    for t, (slot, s) in enumerate(got[:until], 1):
+        done[s] += 1
+        assert slot == t - 1 and abs(done["s0"] - first * t) < 1 + 1e-6
+        if t % 97 == 0:
+            assert all(abs(done[k] - w / v * t) < 1 + 1e-6 for k, w in weights.items())
+
+
+def test_schedule_after_sources_run_out():
+    blocks, weights = {"a": 40, "b": 7, "c": 300, None: 55, "None": 55}, {"a": 0.3, "b": 0.2, "c": 0.1, None: 0.25, "None": 0.25}
+    order, left, done, aim, t = mixing.schedule(blocks, weights), dict(blocks), collections.Counter(), dict.fromkeys(blocks, 0.0), 0.0
+    assert collections.Counter(order) == blocks
+    for slot, s in enumerate(order, 1):
+        while t < slot - 1e-9:  # the ideal flow up to this slot
+            on = [k for k in blocks if aim[k] < blocks[k] - 1e-9]
+            rate = sum(weights[k] for k in on)
+            step = min([slot - t, *((blocks[k] - aim[k]) * rate / weights[k] for k in on)])
+            for k in on:
+                aim[k] += step * weights[k] / rate
+            t += step
+        done[s] += 1
+        assert all(abs(done[k] - aim[k]) < 1 + 1e-6 for k in blocks)
+
+
 # chroma
 
 
