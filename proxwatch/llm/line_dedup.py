@@ -256,15 +256,32 @@ def _verify(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     return both.mapInArrow(work, "doc_id long, line_no int").distinct()
 
 
-_NULL_DOC = -(1 << 63)  # stands for a null doc_id, before all others
+def identified(docs: DataFrame) -> DataFrame:
+    """docs + _row (long): distinct for every row, in the order of doc_id (null first).
+
+    Where the doc_ids are longs, distinct and not null they serve. Else a copy of docs is written in order, and the
+    rows are numbered as they are written; rows of equal doc_id and text may take each other's places.
+    """
+    odd = docs.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1 or doc_id is null")
+    if docs.schema["doc_id"].dataType.simpleString() in ("bigint", "int", "smallint", "tinyint") and not odd.limit(1).count():
+        return docs.withColumn("_row", F.col("doc_id").cast("long"))
+    order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text")]
+    return settle(docs.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_row", F.monotonically_increasing_id()))
 
 
 def decide(docs: DataFrame, percent: int = PERCENT, min_words: int = MIN_WORDS, hot: int = HOT, group: int = GROUP, few: int = FEW) -> DataFrame:
     """doc_id, line_no and near (False: its word set stood before; True: a similar one did) of every line that goes.
 
-    Null and empty texts have no lines to remove. Rows that repeat a doc_id are one document.
+    Null and empty texts have no lines to remove. Every row is a document of its own, whatever its doc_id.
     """
-    docs = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_DOC)).alias("doc_id"), "text")
+    rows = identified(docs.select("doc_id", "text"))
+    gone = _decide(rows, percent, min_words, hot, group, few)
+    return gone.join(rows.select("_row", "doc_id"), "_row").select("doc_id", "line_no", "near")
+
+
+def _decide(rows: DataFrame, percent: int = PERCENT, min_words: int = MIN_WORDS, hot: int = HOT, group: int = GROUP, few: int = FEW) -> DataFrame:
+    """_row, line_no and near of every line of identified rows that goes; below, doc_id is the row's."""
+    docs = rows.select(F.col("_row").alias("doc_id"), "text")
     codes = rarity(docs)
     wide = settle(lines(docs, codes, percent, min_words, hot, group))
     every = settle(wide.select("doc_id", "line_no", "k1", "k2"))
@@ -302,21 +319,23 @@ def decide(docs: DataFrame, percent: int = PERCENT, min_words: int = MIN_WORDS,
     named = first.join(near.select(F.col("doc_id").alias("first_doc"), F.col("line_no").alias("first_line"), F.lit(True).alias("near")), ["first_doc", "first_line"], "left")
     judged = every.select("doc_id", "line_no", "k1", "k2").join(named, ["k1", "k2"])
     again = (F.col("doc_id") != F.col("first_doc")) | (F.col("line_no") != F.col("first_line"))
-    return judged.filter(again | F.col("near").isNotNull()).select("doc_id", "line_no", (~again).alias("near")).distinct()
+    return judged.filter(again | F.col("near").isNotNull()).select(F.col("doc_id").alias("_row"), "line_no", (~again).alias("near"))
 
 
 def digest(docs: DataFrame, percent: int = PERCENT, **how) -> DataFrame:
     """doc_id, n_lines (with min_words words or not), n_copies and n_near removed, and the removed line numbers, per document."""
-    gone = decide(docs, percent, **how).groupBy("doc_id").agg(F.sum(F.when(F.col("near"), 0).otherwise(1)).alias("n_copies"), F.sum(F.col("near").cast("long")).alias("n_near"), F.sort_array(F.collect_list("line_no")).alias("removed"))
-    base = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_DOC)).alias("doc_id"), F.coalesce(F.size(F.split("text", "\n")), F.lit(0)).cast("long").alias("n_lines"))
+    rows = identified(docs)
+    gone = _decide(rows, percent, **how).groupBy("_row").agg(F.sum(F.when(F.col("near"), 0).otherwise(1)).alias("n_copies"), F.sum(F.col("near").cast("long")).alias("n_near"), F.sort_array(F.collect_list("line_no")).alias("removed"))
+    base = rows.select("_row", F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.size(F.split("text", "\n")), F.lit(0)).cast("long").alias("n_lines"))
     zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
-    return base.join(gone, "doc_id", "left").select(F.when(F.col("doc_id") != _NULL_DOC, F.col("doc_id")).alias("doc_id"), "n_lines", zero("n_copies"), zero("n_near"), F.coalesce("removed", F.array().cast("array<int>")).alias("removed"))
+    return base.join(gone, "_row", "left").select("doc_id", "n_lines", zero("n_copies"), zero("n_near"), F.coalesce("removed", F.array().cast("array<int>")).alias("removed"))
 
 
 def drop_lines(docs: DataFrame, percent: int = PERCENT, **how) -> DataFrame:
     """docs without their later matching lines; every document and all its other columns stay."""
-    gone = decide(docs, percent, **how).groupBy("doc_id").agg(F.collect_list("line_no").alias("_gone")).withColumnRenamed("doc_id", "_doc")
-    both = docs.join(gone, F.coalesce(docs["doc_id"].cast("long"), F.lit(_NULL_DOC)) == gone["_doc"], "left").drop("_doc")
+    rows = identified(docs)
+    gone = _decide(rows, percent, **how).groupBy("_row").agg(F.collect_list("line_no").alias("_gone"))
+    both = rows.join(gone, "_row", "left").drop("_row")
     at = both.columns.index("text")
     kept = both.columns[:-1]
 

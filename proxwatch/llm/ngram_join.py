@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, discard, settle
+from .common import components, discard, settle, words
 from .shingles import U, Words, mix, shingle_set
 
 GROWTH = 1.5  # of band sizes
@@ -226,6 +226,11 @@ def join(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     that were needed to close its component. Null or wordless texts: no shingles, their own
     component. Repeated rows are copies of one another; a null doc_id joins a component but never names it.
     """
+    return _joined(docs, width, percent).select("doc_id", "n_shingles", "component_id", "n_links")
+
+
+def _joined(docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """The join's columns with each row's row_uid and text_hash, and root, the same for all rows of a component."""
     docs = docs.select("doc_id", "text")
     signed = settle(sign(docs, width, percent).withColumn("row_uid", F.monotonically_increasing_id()))
     some = signed.filter("n_shingles > 0")
@@ -263,14 +268,19 @@ def join(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
     of = classes.join(label, "node", "left").withColumn("root", F.coalesce("component", "node"))
     least = of.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = of.join(least, "root").join(degree, "node", "left").select("k1", "k2", "component_id", F.coalesce("n_links", F.lit(0)).alias("n_links"))
-    whole = some.select("doc_id", "n_shingles", "k1", "k2").join(named, ["k1", "k2"]).select("doc_id", "n_shingles", "component_id", "n_links")
-    none = signed.filter("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"), F.lit(0).cast("long").alias("n_links"))
+    named = of.join(least, "root").join(degree, "node", "left").select("k1", "k2", "root", "component_id", F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    columns = ("row_uid", "text_hash", "root", "doc_id", "n_shingles", "component_id", "n_links")
+    whole = some.select("row_uid", "text_hash", "doc_id", "n_shingles", "k1", "k2").join(named, ["k1", "k2"]).select(*columns)
+    none = signed.filter("n_shingles = 0").select("row_uid", "text_hash", F.col("row_uid").alias("root"), "doc_id", "n_shingles", F.col("doc_id").alias("component_id"), F.lit(0).cast("long").alias("n_links")).select(*columns)
     return whole.union(none)
 
 
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """One document of each component stays: the one whose doc_id names it, once. Documents without a doc_id all stay."""
-    found = join(docs, width, percent).filter("doc_id = component_id").select("doc_id").distinct()
-    named = docs.filter("doc_id is not null").join(found, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return named.select(*docs.columns).union(docs.filter("doc_id is null"))
+    """One row of each component stays: that of the least doc_id (null last), by the row and not by its doc_id. Wordless rows all stay."""
+    found = _joined(docs, width, percent).filter("n_shingles > 0")
+    kept = found.groupBy("root").agg(F.min_by(F.struct("row_uid", "doc_id", "text_hash"), F.struct(F.col("doc_id").isNull(), "doc_id", "row_uid")).alias("k")).select("k.*")
+    kept = kept.select(F.col("row_uid").alias("_uid"), F.col("doc_id").alias("_doc"), F.col("text_hash").alias("_hash"))
+    wordless = F.size(words(F.col("text"))) == 0
+    same = F.col("doc_id").eqNullSafe(F.col("_doc")) & (F.xxhash64("text") == F.col("_hash"))
+    named = docs.filter(~wordless).join(kept, same).dropDuplicates(["_uid"])  # rows of equal doc_id and text are one another's
+    return named.select(*docs.columns).union(docs.filter(wordless))

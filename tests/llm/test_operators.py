@@ -196,6 +196,22 @@ def test_line_dedup(spark, odd, how):
     assert out.columns == odd.columns and out.count() == odd.count() and line_dedup.digest(odd.limit(0)).count() == 0
 
 
+def test_rows_without_an_id_of_their_own(spark):
+    """Rows with a null or repeated doc_id are documents of their own, in line dedup and in the choice of the kept row."""
+    say = lambda w: " ".join(f"{w}{i}" for i in range(8))
+    texts = [(None, f"{say('a')}\n{say('b')}"), (None, f"{say('c')}\n{say('b')}"), (None, f"{say('d')}\n{say('e')}"), (7, f"{say('f')}\n{say('a')}"), (7, f"{say('g')}\n{say('h')}"), (7, f"{say('g')}\n{say('h')}"), (8, say("i"))]
+    df = spark.createDataFrame(texts, "doc_id long, text string")
+    left = [r["text"].split("\n") for r in line_dedup.drop_lines(df).collect()]
+    assert len(left) == len(texts)
+    every = collections.Counter(x for lines in left for x in lines if x)
+    assert every == collections.Counter({x for _, t in texts for x in t.split("\n")})
+    assert sum(r["n_copies"] for r in line_dedup.digest(df).collect()) == len(line_dedup.decide(df).collect()) == 4
+    kept = collections.Counter((r["doc_id"], r["text"]) for r in ngram_join.keep_one(df).collect())
+    assert kept == collections.Counter(set(texts))
+    near = spark.createDataFrame([(None, "x " + say("k") * 9), (3, "x " + say("k") * 9), (None, ""), (None, "")], "doc_id long, text string")
+    assert sorted(str(r["doc_id"]) for r in ngram_join.keep_one(near).collect()) == ["3", "None", "None"]
+
+
 # n-gram join
 
 
