@@ -3,7 +3,7 @@
 A recording becomes frames of energy per pitch class; box filters over time and pitch, read off an
 integral image, are compared with thresholds and packed into one integer per frame. Two
 recordings are aligned by a histogram of the offsets at which their integers agree, and judged by
-the share of differing bits over the overlap at the best offsets.
+the share of differing bits over the overlap at every such offset.
 """
 
 from __future__ import annotations
@@ -26,7 +26,8 @@ LOWEST, HIGHEST = 110.0, 1760.0  # Hz
 SPAN = 16  # frames that the widest filter sees
 MAX_ERROR = 0.2  # share of differing bits
 LEAST_FRAMES = 32  # of overlap
-OFFSETS = 4  # offsets of a pair that are judged
+STEP = 16  # frames of all candidates that are compared at once
+CANDIDATES = 1 << 18  # offsets that are judged at once
 BLOCK = 256  # queries that meet a chunk of recordings at once
 
 
@@ -140,6 +141,24 @@ def bit_error(a: np.ndarray, b: np.ndarray, offset: int) -> tuple[float, int]:
     return float(np.bitwise_count(a[lo:hi] ^ b[lo + offset : hi + offset]).sum() / (32 * (hi - lo))), hi - lo
 
 
+def errors(queries: np.ndarray, first: np.ndarray, own: np.ndarray, offset: np.ndarray, frames: np.ndarray, max_error: float) -> np.ndarray:
+    """Differing bits over the overlap of each candidate; those over the limit are counted only until they pass it.
+
+    queries: all queries' integers, first: where the candidate's overlap starts in them, offset: where it starts in own.
+    """
+    bits = np.zeros(len(first), np.int64)
+    alive = np.flatnonzero(frames > 0)
+    at = 0
+    while len(alive):
+        n = np.minimum(frames[alive] - at, STEP)
+        step = np.minimum(np.arange(STEP), (n - 1)[:, None])  # short rests repeat their last frame, which is masked
+        differ = np.bitwise_count(queries[(first[alive] + at)[:, None] + step] ^ own[(offset[alive] + at)[:, None] + step])
+        bits[alive] += np.where(np.arange(STEP) < n[:, None], differ, 0).sum(1, dtype=np.int64)
+        at += STEP
+        alive = alive[(bits[alive] <= max_error * 32 * frames[alive]) & (frames[alive] > at)]
+    return bits
+
+
 def align(queries: list[np.ndarray], own: np.ndarray, max_error: float = MAX_ERROR, least: int = LEAST_FRAMES) -> list[tuple[int, int, int, float]]:
     """(query, offset, agreeing frames, bit error) of the queries that the recording aligns with."""
     if not queries or not len(own):
@@ -160,15 +179,19 @@ def _align(key: np.ndarray, query: np.ndarray, place: np.ndarray, queries: list[
     shift = np.repeat(np.arange(len(own)), n) - place[hit] + (1 << 31)
     pair, votes = np.unique(query[hit].astype(np.int64) << 33 | shift, return_counts=True)
     of = pair >> 33
-    order = np.lexsort((pair, -votes, of))
-    of, pair, votes = of[order], pair[order], votes[order]
-    nth = np.arange(len(of)) - np.searchsorted(of, of)
+    offset = (pair & ((1 << 33) - 1)) - (1 << 31)
+    length = np.array([len(q) for q in queries])
+    begin, every = np.cumsum(length) - length, np.concatenate(queries)
+    start = np.maximum(0, -offset)
+    frames = np.minimum(length[of], len(own) - offset) - start
+    fits = np.flatnonzero(frames >= max(1, least))
     best: dict[int, tuple[float, int, int]] = {}
-    for q, p, v in zip(*(x[nth < OFFSETS] for x in (of, pair, votes))):
-        offset = int(p & ((1 << 33) - 1)) - (1 << 31)
-        error, frames = bit_error(queries[q], own, offset)
-        if frames >= least and error <= max_error and (int(q) not in best or (error, offset) < best[int(q)][:2]):
-            best[int(q)] = (error, offset, int(v))
+    for x in range(0, len(fits), CANDIDATES):
+        i = fits[x : x + CANDIDATES]
+        error = errors(every, begin[of[i]] + start[i], own, start[i] + offset[i], frames[i], max_error) / (32 * frames[i])
+        for q, o, v, e in zip(*(y[error <= max_error].tolist() for y in (of[i], offset[i], votes[i], error))):
+            if q not in best or (e, o) < best[q][:2]:
+                best[q] = (e, o, v)
     return [(q, o, v, e) for q, (e, o, v) in sorted(best.items())]
 
 

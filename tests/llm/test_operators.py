@@ -432,3 +432,29 @@ def test_chroma_alignment(spark):
     for i, r in got.items():
         want = [q for q in (100, 200) if q != r["class_id"] and chroma.align([prints[q]], prints[i])]
         assert r["n_links"] == len(want)
+
+
+def test_chroma_judges_every_voted_offset():
+    """A steady tone that both recordings share gets more votes than the true overlap with few equal integers."""
+    rng = np.random.default_rng(8)
+    ints = lambda n: rng.integers(0, 1 << 32, n, dtype=np.uint32)
+    tone, body = np.full(25, 12345, np.uint32), ints(60)
+    noisy = body ^ (np.uint32(1) << rng.integers(0, 32, 60).astype(np.uint32))
+    noisy[::30] = body[::30]  # two votes
+    query, own = np.concatenate([tone, ints(40), body]), np.concatenate([noisy, ints(30), tone])
+    (q, offset, votes, error), = chroma.align([query], own)
+    assert (q, offset, votes) == (0, -65, 2) and error == chroma.bit_error(query, own, -65)[0] < 0.04
+    for _ in range(40):  # against all offsets at which any integers agree
+        few = rng.integers(0, 1 << 32, 6, dtype=np.uint32)
+        queries = [few[rng.integers(0, 6, rng.integers(1, 70))] for _ in range(4)]
+        own = np.concatenate([few[rng.integers(0, 6, 30)], queries[0] ^ np.uint32(rng.integers(0, 4))])
+        want = []
+        for i, q in enumerate(queries):
+            fit = []
+            for o in range(-len(q) + 1, len(own)):
+                lo, hi = max(0, -o), min(len(q), len(own) - o)
+                e, v = chroma.bit_error(q, own, o)[0], int((q[lo:hi] == own[lo + o : hi + o]).sum())
+                if v and hi - lo >= 32 and e <= 0.4:
+                    fit.append((e, o, v))
+            want += [(i, o, v, e) for e, o, v in sorted(fit)[:1]]
+        assert chroma.align(queries, own, 0.4) == want
