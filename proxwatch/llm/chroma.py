@@ -9,6 +9,7 @@ the share of differing bits over the overlap at every such offset.
 from __future__ import annotations
 
 import io
+import math
 import wave
 import zlib
 from collections.abc import Callable, Iterator
@@ -71,9 +72,31 @@ def chroma(samples: np.ndarray, rate: int = RATE) -> np.ndarray:
     return out / np.maximum(np.linalg.norm(out, axis=1, keepdims=True), 1e-9)
 
 
+def resample(samples: np.ndarray, rate: int, to: int = RATE, lobes: int = 16, rows: int = 4096) -> np.ndarray:
+    """The recording at another rate by windowed sinc filters, one for each phase of an output sample between input samples."""
+    if rate == to or not len(samples):
+        return samples
+    common = math.gcd(rate, to)
+    up, down = to // common, rate // common
+    wide = max(1.0, rate / to)  # in input samples: cut off at half the lower rate
+    half = math.ceil(lobes * wide)
+    n = -(-len(samples) * up // down)
+    view = np.lib.stride_tricks.sliding_window_view(np.pad(samples, (half, half + down)), 2 * half + 1)
+    out = np.zeros(n)
+    for phase in range(min(up, n)):
+        base, rest = divmod(phase * down, up)
+        away = (np.arange(-half, half + 1) - rest / up) / wide
+        taps = np.sinc(away) * np.cos(np.clip(away / lobes, -1, 1) * np.pi / 2) ** 2
+        taps /= taps.sum()
+        mine = view[base::down][: len(out[phase::up])]
+        for at in range(0, len(mine), rows):
+            out[phase + at * up : phase + (at + rows) * up : up] = mine[at : at + rows] @ taps
+    return out
+
+
 def fingerprint(samples: np.ndarray, rate: int = RATE) -> np.ndarray:
-    """One 32-bit integer (two Gray-coded bits a filter) per frame that the widest filter fits."""
-    image = chroma(samples, rate)
+    """One 32-bit integer (two Gray-coded bits a filter) per frame that the widest filter fits; recordings of any rate are brought to RATE first."""
+    image = chroma(resample(samples, rate))
     n = len(image) - SPAN + 1
     if n <= 0:
         return np.zeros(0, np.uint32)

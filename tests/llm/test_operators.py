@@ -2,8 +2,10 @@
 
 import array
 import collections
+import io
 import itertools
 import random
+import wave
 import zlib
 
 import duckdb
@@ -458,3 +460,24 @@ def test_chroma_judges_every_voted_offset():
                     fit.append((e, o, v))
             want += [(i, o, v, e) for e, o, v in sorted(fit)[:1]]
         assert chroma.align(queries, own, 0.4) == want
+
+
+def test_chroma_of_two_sample_rates():
+    """A 44.1 kHz recording aligns with its copy at 22.05 kHz, through WAV files."""
+
+    def recorded(rate, seed=3):
+        hz = 220 * 2 ** (np.random.default_rng(seed).integers(0, 24, 40) / 12)
+        note = np.minimum((np.arange(8 * rate) / rate * 5).astype(int), 39)
+        phase = np.cumsum(hz[note]) / rate * 2 * np.pi
+        out = io.BytesIO()
+        with wave.open(out, "wb") as f:
+            f.setnchannels(1)
+            f.setsampwidth(2)
+            f.setframerate(rate)
+            f.writeframes((12000 * np.sin(phase)).astype("<i2").tobytes())
+        return chroma.fingerprint(*chroma.wav(out.getvalue()))
+
+    a, b = recorded(44100), recorded(22050)
+    assert abs(len(a) - len(b)) <= 1 and 200 < len(a) < 260  # frames of 1/31 s
+    (_, offset, _, error), = chroma.align([a], b)
+    assert offset == 0 and error < 0.05 and not chroma.align([a], recorded(44100, seed=4))
