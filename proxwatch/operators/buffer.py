@@ -15,26 +15,32 @@ def by_interval(updates: DataFrame, seconds: int) -> DataFrame:
     return updates.withColumn("epoch", F.floor(F.unix_seconds("ts") / seconds).cast("long"))
 
 
-def by_capacity(objects: DataFrame, queries: DataFrame | None, seconds: int, capacity: int, most: int = 1000) -> list[tuple[datetime, datetime]]:
+def by_capacity(objects: DataFrame, queries: DataFrame | None, seconds: int, capacity: int) -> list[tuple[datetime, datetime]]:
     """Epochs (start, end] that end at the timer or when either buffer is full, whichever is first; then the timer restarts.
 
-    Raw entries are counted, before collapsing. Each flush depends on the one before, so this is a driver loop
-    of one small aggregation an epoch; only the boundaries come back.
+    Raw entries are counted, before collapsing. Each flush depends on the one before: the sorted entries stream through the
+    driver once, a partition at a time, and only the boundaries stay. Without updates for a while the timer still flushes.
     """
-    sides = [s.select("ts", "seq") for s in (objects, queries) if s is not None]
-    ends = [s.agg(F.min("ts"), F.max("ts")).first() for s in sides]
-    ends = [e for e in ends if e[0] is not None]
-    if not ends:
-        return []
-    start, last, out = min(e[0] for e in ends) - timedelta(microseconds=1), max(e[1] for e in ends), []
-    while start < last and len(out) < most:
-        end = start + timedelta(seconds=seconds)
-        for s in sides:
-            full = s.filter((F.col("ts") > F.lit(start)) & (F.col("ts") <= F.lit(end))).orderBy("ts", "seq").limit(capacity).agg(F.max("ts").alias("t"), F.count(F.lit(1)).alias("n")).first()
-            if full["n"] == capacity:
-                end = min(end, full["t"])
-        out.append((start, end))
-        start = end
+    sides = [s.select("ts", "seq", F.lit(i).alias("side")) for i, s in enumerate((objects, queries)) if s is not None]
+    every = sides[0] if len(sides) == 1 else sides[0].union(sides[1])
+    step = timedelta(seconds=seconds)
+    start, last, held, out = None, None, [0, 0], []
+    for r in every.filter("ts is not null").orderBy("ts", "seq").select("ts", "side").toLocalIterator():
+        ts = r["ts"]
+        if start is None:
+            start = ts - timedelta(microseconds=1)
+        if ts <= start:  # the same instant as the flush before: its entries went with that one
+            continue
+        while ts > start + step:
+            out.append((start, start + step))
+            start, held = start + step, [0, 0]
+        held[r["side"]] += 1
+        last = ts
+        if held[r["side"]] == capacity:
+            out.append((start, ts))
+            start, held = ts, [0, 0]
+    if last is not None and start < last:
+        out.append((start, start + step))
     return out
 
 

@@ -788,7 +788,7 @@ def idle_sessions(spark, sf):
 @query()
 def capacity_epochs(spark, sf):
     ups = tables.updates(spark, sf, "events")
-    found = buffer.by_capacity(ups, None, 6 * 3600, max(50, ups.count() // 40))
+    found = buffer.by_capacity(ups, None, 6 * 3600, 50)
     return spark.createDataFrame(found, "start timestamp, stop timestamp")
 
 

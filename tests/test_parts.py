@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from proxwatch.baselines import methods, rtree
 from proxwatch.cost import analytic, lru
-from proxwatch.operators import snapshot
+from proxwatch.operators import buffer, snapshot
 from proxwatch.plans import checks
 from proxwatch.plans.monitor import SharedMonitor
 from proxwatch.sources import tables
@@ -87,3 +87,13 @@ def test_shared_join_plan(spark, sf_dir):
     m = SharedMonitor(tables.objects(spark, sf_dir, "orders"), tables.queries(spark, sf_dir, "supplier"), Grid(36), durable=False)
     checks.assert_has(m.answers, "WindowGroupLimit")
     checks.assert_lacks(m.answers, "CartesianProduct")
+
+
+def test_capacity_epochs_do_not_stop(spark):
+    """A small fixed buffer over a long stream: every update is in exactly one epoch, far beyond 1000 flushes."""
+    ups = spark.range(6000).select("id", F.timestamp_seconds(F.col("id") * 7).alias("ts"), F.col("id").alias("seq"))
+    found = buffer.by_capacity(ups, None, 3600, 4)
+    assert len(found) == 1500 and all(a[1] == b[0] for a, b in zip(found, found[1:]))
+    at = [r["ts"] for r in ups.orderBy("seq").collect()]
+    assert all(sum(s < t <= e for t in at[4 * i : 4 * i + 4]) == 4 for i, (s, e) in enumerate(found))
+    assert len(buffer.by_capacity(ups, ups.filter("id % 2 = 0"), 14, 3)) == len(buffer.by_capacity(ups, None, 14, 3))
