@@ -56,22 +56,28 @@ def tokens(url: Column, host: Column, path: Column) -> Column:
     return F.sort_array(F.array_distinct(F.filter(every, lambda x: ~x.endswith(":"))))
 
 
-def mine(pages: DataFrame, labels: DataFrame, min_support: float = 0.002, min_confidence: float = 0.6, min_pages: int = 20) -> DataFrame:
+def mine(pages: DataFrame, labels: DataFrame, min_confidence: float = 0.6, min_pages: int = 20) -> DataFrame:
     """rule_id, antecedent, confidence, support of the pruned rules that end in the bad label.
 
     Learns from every labelled page (page_id equals the label's doc_id; quality 0 or toxic 1 is bad).
-    Support counts at least min_pages pages. Labels without a page, and pages without one, add nothing.
+    Support is min_pages bad pages, whatever the size of the table; a token on fewer bad pages is in no such rule, so only the
+    others are mined. Labels without a page, and pages without one, add nothing.
     """
     host, path = parts(F.col("url"))
     judged = labels.groupBy("doc_id").agg(F.max(((F.col("quality") == 0) | (F.col("toxic") == 1)).cast("int")).alias("bad"))
     joined = pages.select(F.col("page_id").alias("doc_id"), tokens(F.col("url"), host, path).alias("tokens")).join(judged, "doc_id").filter("size(tokens) > 0 and bad is not null")
+    joined = settle(joined)
+    total = joined.count()
+    often = joined.filter("bad = 1").select(F.explode("tokens").alias("token")).groupBy("token").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_pages)
+    spread = joined.select(F.monotonically_increasing_id().alias("page"), "bad", F.explode("tokens").alias("token")).join(often, "token", "left_semi")
+    joined = spread.groupBy("page", "bad").agg(F.sort_array(F.collect_list("token")).alias("tokens"))
     items = settle(joined.select(F.when(F.col("bad") == 1, F.concat("tokens", F.array(F.lit(BAD)))).otherwise(F.col("tokens")).alias("items")))
-    total = items.count()
     schema = "rule_id long, antecedent array<string>, confidence double, support double"
-    if not total:
+    if not items.limit(1).count():
         return pages.sparkSession.createDataFrame([], schema)
-    model = FPGrowth(itemsCol="items", minSupport=min(1.0, max(min_support, min_pages / total)), minConfidence=min_confidence).fit(items)
-    found = model.associationRules.filter(F.col("consequent")[0] == BAD).select(F.sort_array("antecedent").alias("antecedent"), "confidence", "support")
+    n_items = items.count()  # pages without such tokens hold no rule; half a page less stands against rounding
+    model = FPGrowth(itemsCol="items", minSupport=min(1.0, (min_pages - 0.5) / n_items), minConfidence=min_confidence).fit(items)
+    found = model.associationRules.filter(F.col("consequent")[0] == BAD).select(F.sort_array("antecedent").alias("antecedent"), "confidence", (F.col("support") * n_items / total).alias("support"))
     found = settle(found.withColumn("rule_id", F.monotonically_increasing_id()))
     # a rule is superfluous if one of its proper subsets is as confident: subsets are looked up, not compared pairwise
     short = F.expr("transform(sequence(1, shiftleft(1, size(antecedent)) - 2), m -> filter(antecedent, (x, i) -> (shiftright(m, i) & 1) = 1))")

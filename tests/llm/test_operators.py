@@ -290,6 +290,16 @@ def test_url_rules(spark):
     assert url_rules.judge(pages.limit(0), labels).count() == 0 and url_rules.judge(pages, labels.limit(0)).count() == pages.count()
 
 
+def test_url_rules_of_few_pages_in_a_large_table(spark):
+    """25 bad pages of a host block it among 15,000 labelled pages as they do among 100; 19 are too few."""
+    some = lambda host, first, n: [(first + i, f"http://{host}.info/a/{first + i}", "") for i in range(n)]
+    few = some("spam", 0, 25) + some("rare", 50, 19)
+    for more in (60, 15_000):
+        pages = spark.createDataFrame(few + some("good", 100, more), "page_id long, url string, html string")
+        labels = pages.selectExpr("page_id AS doc_id", "int(page_id >= 100) AS quality", "0 AS toxic")
+        assert {r["antecedent"][0] for r in url_rules.mine(pages, labels).collect()} == {"host:spam", "word:spam"}
+
+
 # surrogates
 
 
