@@ -74,10 +74,17 @@ class Model:
         return np.add.reduceat(self.weights[np.concatenate(lists)], at, axis=0) if words else np.zeros((0, len(self.languages)), np.float32)
 
 
-def forward_backward(scores: np.ndarray, lengths: np.ndarray, moves: np.ndarray, start: np.ndarray) -> np.ndarray:
+def words_of(text: str) -> list[str]:
+    """The lower-cased words, one for each match in the text itself, so that spans count in its own characters."""
+    found = WORD.findall(text)
+    return " ".join(found).lower().split(" ") if found else []
+
+
+def forward_backward(scores: np.ndarray, lengths: np.ndarray, moves: np.ndarray, start: np.ndarray, pairs: np.ndarray | None = None) -> np.ndarray:
     """Posterior marginals of all words; sequences stand one after the other, longest first.
 
-    One step in time serves every sequence that is still running, so a batch costs as many steps as its longest has words.
+    pairs, if given, gets the expected number of each transition: the sum over neighbouring words of the joint
+    marginal, forward mass times transition times the next word's potential and backward mass. One step in time serves every sequence that is still running, so a batch costs as many steps as its longest has words.
     """
     offset = np.concatenate([[0], np.cumsum(lengths)[:-1]]).astype(np.int64)
     potential = np.exp(scores - scores.max(1, keepdims=True))
@@ -98,6 +105,9 @@ def forward_backward(scores: np.ndarray, lengths: np.ndarray, moves: np.ndarray,
         at = offset[: running[t]] + t
         beta = np.ones((len(at), potential.shape[1]), potential.dtype)
         if len(ahead):
+            if pairs is not None:
+                joint = alpha[at[: len(ahead)]][:, :, None] * m * ahead[:, None, :]
+                pairs += (joint / joint.sum((1, 2), keepdims=True)).sum(0)
             beta[: len(ahead)] = ahead @ back
             beta[: len(ahead)] /= beta[: len(ahead)].max(1, keepdims=True)
         post = alpha[at] * beta
@@ -145,15 +155,12 @@ def fit(windows: list[tuple[str, list[str]]], how: Settings = Settings()) -> Mod
     for step in range(1, how.rounds + 1):
         weights, moves, start = params
         scores = np.add.reduceat(weights[feature], at, axis=0)[word]
-        post = forward_backward(scores, lengths, moves, start)
-        off = post - hot
+        expected = np.zeros((k, k))
+        off = forward_backward(scores, lengths, moves, start, expected) - hot
         of_word = np.zeros((len(lists), k))
         np.add.at(of_word, word, off)
         grad_w = np.stack([np.bincount(feature, of_word[row, j], how.width) for j in range(k)], 1) / n
-        # expected moves from neighbouring marginals, joined through the transition weights
-        joint = np.exp(moves - moves.max())[None] * post[inner - 1][:, :, None] * post[inner][:, None, :]
-        joint /= joint.sum((1, 2), keepdims=True)
-        grads = [grad_w + how.decay * weights, (joint.sum(0) - true_moves) / n + how.decay * moves, off[first].sum(0) / n]
+        grads = [grad_w + how.decay * weights, (expected - true_moves) / n + how.decay * moves, off[first].sum(0) / n]
         for i, g in enumerate(grads):
             ms[i] = 0.9 * ms[i] + 0.1 * g
             vs[i] = 0.99 * vs[i] + 0.01 * g * g
@@ -180,7 +187,7 @@ def sample(docs: DataFrame, how: Settings = Settings()) -> list[tuple[str, list[
         for batch in batches:
             rows = []
             for lang, where, text in zip(*(batch.column(c).to_pylist() for c in ("lang", "spread", "text"))):
-                ws = WORD.findall(text.lower())
+                ws = words_of(text)
                 chunks = [ws[i : i + how.window] for i in range(0, len(ws), how.window)]
                 step = max(1, len(chunks) // how.windows)
                 rows += [(lang, where, i, c) for i, c in enumerate(chunks[::step][: how.windows])]
@@ -195,7 +202,9 @@ def sample(docs: DataFrame, how: Settings = Settings()) -> list[tuple[str, list[
 def label(docs: DataFrame, model: Model | None, spans: bool = False) -> DataFrame:
     """doc_id, lang_pred, score and, with spans, the runs of equally labelled words (start, end in characters, lang).
 
-    A text that is null or has no letter is ``und`` with score 0. Whole texts are labelled, in batches of bounded words.
+    A text that is null or has no letter is ``und`` with score 0. Whole texts are labelled, in batches of bounded words (a longer
+    text is a batch of its own). Equal posteriors go to the language that sorts first; repeated rows are labelled
+    alike; an empty table gives an empty result; other columns are not read, whatever their names.
     """
     kind = docs.schema["doc_id"].dataType.simpleString()
     span_type = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("lang", pa.string())]))
@@ -214,7 +223,7 @@ def label(docs: DataFrame, model: Model | None, spans: bool = False) -> DataFram
                 rows, words, lengths, total = [], [], [], 0
                 while at < len(texts) and total < most:
                     text = texts[at]
-                    ws = WORD.findall(text.lower()) if text else []
+                    ws = words_of(text) if text else []
                     if ws and (any(map(str.isalpha, ws)) or any(map(str.isalpha, text))):
                         rows.append(at)
                         words.append(ws)
@@ -249,9 +258,9 @@ def label(docs: DataFrame, model: Model | None, spans: bool = False) -> DataFram
 
 
 def _runs(text: str, labels: np.ndarray, languages: list[str]) -> list[dict]:
-    """Word labels to character spans; offsets count in the lower-cased text."""
+    """Word labels to character spans of the text itself."""
     out: list[dict] = []
-    for m, x in zip(WORD.finditer(text.lower()), labels):
+    for m, x in zip(WORD.finditer(text), labels):
         if out and out[-1]["lang"] == languages[x]:
             out[-1]["end"] = m.end()
         else:
