@@ -60,17 +60,21 @@ MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words
 
 
 def measure(docs: DataFrame, text: str = "text") -> DataFrame:
-    """Add the measurements (long) to every row; a null text counts as empty.
+    """Add the measurements (long) to every row; a null text counts as empty, and a text of any length is read whole.
+
+    A column of docs with a measurement's name, in any case, gives way to it; all others pass through.
 
     n_repeat_words: windows of three words are hashed; only a text whose hashes repeat pays for
     an exact comparison of its windows, sorted as strings, and the covered words are the
     union of the repeated windows, counted from the gaps between sorted positions.
     """
-    body = F.coalesce(F.col(text), F.lit(""))
-    kept = docs.columns
+    body = F.coalesce(F.col(f"`{text}`"), F.lit(""))
+    taken = {*MEASURES, "fail_bits"}
+    kept = [F.col(f"`{c}`") for c in docs.columns if c.lower() not in taken]
+    held = [F.struct(*kept).alias("held")] if kept else []
     df = docs.select(
-        *kept,
-        words(F.col(text)).alias("_w"),
+        *held,
+        words(F.col(f"`{text}`")).alias("_w"),
         F.filter(F.split(body, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")).alias("_lines"),
         _left(body, "[^#*$%&|<>]+").alias("n_symbols"),
         _left(body, r"[^\p{Lu}]+").alias("n_capitals"),
@@ -99,7 +103,7 @@ def measure(docs: DataFrame, text: str = "text") -> DataFrame:
     )
     steps = F.transform("_at", lambda i, j: F.least(F.lit(3), F.coalesce(F.get("_at", j + 1) - i, F.lit(3))))
     df = df.withColumn("n_repeat_words", F.coalesce(F.aggregate(steps, F.lit(0), lambda s, x: s + x), F.lit(0)).cast("long"))
-    return df.select(*kept, *MEASURES)
+    return df.select(*(["held.*"] if kept else []), *MEASURES)
 
 
 def _left(body: Column, others: str) -> Column:
@@ -115,10 +119,9 @@ def ledger(docs: DataFrame, text: str = "text", rules: tuple[Rule, ...] = RULES)
     """docs + the measurements + fail_bits (long): bit r is set where rule r fails.
 
     Null or empty text: no words, so few_words fails. Repeated rows are judged alike, one by one.
-    Input columns that have a measurement's name are replaced; all others pass through.
+    Input columns that have a measurement's name or are called fail_bits, in any case, are replaced; all others pass through.
     """
-    clash = [c for c in docs.columns if c in (*MEASURES, "fail_bits") or c.startswith("_")]
-    return _flagged(docs.drop(*clash), text, rules)
+    return _flagged(docs, text, rules)
 
 
 def _flagged(docs: DataFrame, text: str, rules: tuple[Rule, ...]) -> DataFrame:
@@ -127,7 +130,7 @@ def _flagged(docs: DataFrame, text: str, rules: tuple[Rule, ...]) -> DataFrame:
         bits = bits + F.when(F.expr(r.fails), F.lit(1 << r.bit)).otherwise(F.lit(0)).cast("long")
     done = measure(docs, text).withColumn("fail_bits", bits)
     # A one-element explode keeps later filters above: pushed down, they would measure every text once per rule.
-    return done.select(F.explode(F.array(F.struct(*[F.col(f"`{c}`") for c in done.columns]))).alias("_r")).select("_r.*")
+    return done.select(F.explode(F.array(F.struct(*[F.col(f"`{c}`") for c in done.columns]))).alias("whole")).select("whole.*")
 
 
 def verdict(bits: Column, policy: str | int = DEFAULT_POLICY) -> Column:
