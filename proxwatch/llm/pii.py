@@ -3,16 +3,19 @@
 An entity's surrogate is a function of the key, its kind and its canonical form, so every mention of
 one entity gets one surrogate in any document. Numbers, addresses and secrets go through a keyed permutation of
 exactly their format (digits stay digits, cases, scripts and separators stay): different entities cannot
-collide, and none maps to itself. Persons get names of the same gender and script; names are
-drawn from a keyed hash, so a corpus-wide check looks for two persons with one surrogate and the
-kind is re-keyed until there are none.
+collide, and none maps to itself. Persons are replaced name by name: a given name by one of its gender and script with a
+permuted name after a hyphen, a family name by a permutation within vowels and consonants. So a title or a short
+form ("Mr. Smith" after "John Smith") changes nothing about the names. A corpus-wide check still looks for two
+entities with one surrogate and re-keys until there are none.
 """
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import hmac
 import re
+import unicodedata
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -43,10 +46,21 @@ GIVEN = {
     ("greek", "m"): ("Γιώργος", "Νίκος", "Δημήτρης"),
     ("greek", "f"): ("Μαρία", "Ελένη", "Κατερίνα"),
 }
-SYLLABLES = {"latin": ("ba", "den", "fer", "gan", "hol", "kim", "lor", "mes", "nal", "pre", "ros", "san", "tor", "vil", "wen", "zel"), "cyrillic": ("ба", "ден", "гор", "кав", "лин", "мар", "нов", "пет", "рас", "сол", "тур", "шев", "вол", "зай", "жук", "фил"), "greek": ("βα", "γορ", "δαν", "καλ", "λιν", "μαρ", "νικ", "παπ", "ρου", "σαν", "ταν", "φιλ", "χατ", "ζαν", "θεο", "ξεν")}
-ENDINGS = {("latin", "m"): "er", ("latin", "f"): "er", ("cyrillic", "m"): "ов", ("cyrillic", "f"): "ова", ("greek", "m"): "ος", ("greek", "f"): "ου"}
+#: Given names of either gender, for names that the lists lack.
+NEUTRAL = {"latin": ("Alex", "Robin", "Sasha", "Charlie", "Morgan", "Taylor", "Jamie", "Noel"), "cyrillic": ("Саша", "Женя", "Валя", "Шура"), "greek": ("Αλέξις", "Ντένη", "Άρτεμις")}
+#: Endings of family names that tell the gender and stay.
+ENDINGS = ("ская", "ский", "ова", "ева", "ина", "ов", "ев", "ин")
+VOWELS = "aeiouyàáâãäåæèéêëìíîïòóôõöøùúûüýαεηιουωάέήίόύώаеёиоуыэюя"
+BLOCK = 64  # characters that are permuted at once; longer texts go block by block, each keyed by all before it
 
-_CAP = r"[A-ZÀ-ÖØ-ÞΑ-ΩΆΈΉΊΌΎΏА-ЯЁ][a-zß-öø-ÿα-ωάέήίόύώςа-яё]+"
+
+def _letters(category: str) -> str:
+    """The letters of a category in the alphabets that part cases by code (Latin, Greek, Cyrillic and their extensions), as a class."""
+    return "".join(c for c in map(chr, range(0x41, 0x530)) if unicodedata.category(c) == category)
+
+
+_WORD = rf"[{_letters('Lu')}][{_letters('Ll')}]+"
+_CAP = rf"{_WORD}(?:-{_WORD})?"
 _TITLE = "|".join(t for v in TITLES.values() for t in v)
 _GIVEN = "|".join(n for v in GIVEN.values() for n in v)
 #: (kind, pattern, a sign without which it cannot match); earlier kinds win where spans overlap.
@@ -60,22 +74,31 @@ PATTERNS = (
     ("card", re.compile(r"(?<![0-9])(?P<body>(?:[0-9][ \-]?){12,18}[0-9])(?![0-9])"), re.compile("[0-9]")),
     ("phone", re.compile(r"(?<![0-9A-Za-z])(?P<body>(?:\+[0-9]{1,3}[ .\-]?)?\(?[0-9]{3}\)?[ .\-][0-9]{3}[ .\-][0-9]{4})(?![0-9])"), re.compile("[0-9]{4}")),
     ("phone", re.compile(r"(?<![0-9A-Za-z])(?P<body>\+[0-9]{1,3}(?:[ .\-]?\(?[0-9]{2,5}\)?){2,5})(?![0-9])"), re.compile(r"\+[0-9]")),
-    ("person", re.compile(rf"(?<!\w)(?:(?P<title>{_TITLE})\.? (?P<body>{_CAP}(?: {_CAP}){{0,2}})|(?P<full>(?:{_GIVEN})(?: {_CAP}){{1,2}}))(?!\w)"), re.compile(rf"(?:{_TITLE})\.? |(?:{_GIVEN}) ")),
+    ("person", re.compile(rf"(?<!\w)(?:(?P<title>{_TITLE})\.? (?P<body>{_CAP}(?: {_CAP}){{0,2}})|(?P<full>(?:{_GIVEN})(?:-{_WORD})?(?: {_CAP}){{1,2}}))(?!\w)"), re.compile(rf"(?:{_TITLE})\.? |(?:{_GIVEN})[ \-]")),
 )
 
 
 def find(text: str) -> list[tuple[int, int, str, str, str]]:
-    """(start, end, kind, mention, gender) of the text's entities, in order, without overlaps."""
+    """(start, end, kind, mention, gender) of the text's entities, in order, without overlaps. A mention holds a letter or a digit."""
     taken: list[tuple[int, int, str, str, str]] = []
     for kind, pattern, sign in PATTERNS:
         if not sign.search(text):
             continue
+        found = []
         for m in pattern.finditer(text):
             group = "full" if kind == "person" and m["full"] else "body"
             a, b = m.span(group)
-            if not any(a < e and s < b for s, e, *_ in taken):
-                taken.append((a, b, kind, m[group], _gender(m) if kind == "person" else ""))
-    return sorted(taken)
+            if any(map(str.isalnum, m[group])):
+                found.append((a, b, kind, m[group], _gender(m) if kind == "person" else ""))
+        if found:  # both runs are in order: one merge finds what overlaps an earlier kind
+            starts = [x[0] for x in taken]
+            free = []
+            for x in found:
+                i = bisect.bisect_left(starts, x[1])
+                if not i or taken[i - 1][1] <= x[0]:
+                    free.append(x)
+            taken = sorted(taken + free)
+    return taken
 
 
 def _gender(m: re.Match) -> str:
@@ -83,7 +106,7 @@ def _gender(m: re.Match) -> str:
         found = next(g for g, titles in TITLES.items() if m["title"] in titles)
         if found != "n":
             return found
-    first = (m["full"] or m["body"]).split()[0]
+    first = (m["full"] or m["body"]).split()[0].split("-")[0]
     return next((g for (_, g), names in GIVEN.items() if first in names), "n")
 
 
@@ -103,10 +126,8 @@ def canonical(kind: str, mention: str) -> str:
 
 def _round(key: bytes, n: int, x: int, bits: int) -> int:
     size = (bits + 7) // 8
-    out, block = b"", 0
-    while len(out) < size:
-        out += hmac.digest(key, b"%d/%d/%d/%d" % (n, bits, block, x), "sha256")
-        block += 1
+    own = x.to_bytes(size, "big")
+    out = b"".join(hmac.digest(key, bytes((n, block)) + own, "sha256") for block in range(-(-size // 32)))
     return int.from_bytes(out[:size], "big") & ((1 << bits) - 1)
 
 
@@ -138,22 +159,62 @@ def permute(key: bytes, x: int, size: int) -> int:
     return walk((walk(x, False) + 1) % size, True)
 
 
-def permute_text(key: bytes, text: str, alphabets: tuple[str, ...] = ALPHABETS) -> str:
-    """The text permuted within its format: each character keeps its alphabet, others stay."""
-    of = [next((a for a in alphabets if c in a), None) for c in text]
-    x, size = 0, 1
-    for c, a in zip(text, of):
-        if a:
-            x, size = x * len(a) + a.index(c), size * len(a)
-    shape = bytes(alphabets.index(a) if a else 255 for a in of)
-    y = permute(hmac.digest(key, shape + "".join(c for c, a in zip(text, of) if not a).encode("utf-8", "surrogatepass"), "sha256"), x, size)
-    out = []
-    for c, a in zip(reversed(text), reversed(of)):
-        if a:
-            y, d = divmod(y, len(a))
-            c = a[d]
-        out.append(c)
-    return "".join(reversed(out))
+_alphabets: dict[str, str] = {c: a for a in ALPHABETS for c in a}
+
+
+def alphabet(c: str) -> str:
+    """The characters that may stand for c: its fixed alphabet, or those of its category near it in the code; c alone where it is no letter or digit."""
+    if c not in _alphabets:
+        own, kin = unicodedata.category(c), c
+        for bits in (7, 11) if c.isalnum() else ():
+            first = ord(c) >> bits << bits
+            kin = "".join(x for x in map(chr, range(first, first + (1 << bits))) if unicodedata.category(x) == own and x.isalnum() and x not in _fixed)
+            if len(kin) > 1:
+                break
+        _alphabets[c] = kin if len(kin) > 1 else c
+    return _alphabets[c]
+
+
+_fixed = frozenset("".join(ALPHABETS))
+
+
+def permute_text(key: bytes, text: str, of=alphabet) -> str:
+    """The text permuted within its format: each character keeps its alphabet, others stay.
+
+    The blocks of a long text are permuted one after the other, each under a key that all blocks before it enter: still one
+    to one, in time that grows with the text's length.
+    """
+    out, before = [], hashlib.sha256()
+    for at in range(0, len(text), BLOCK):
+        part = text[at : at + BLOCK]
+        sets = [of(c) for c in part]
+        x, size = 0, 1
+        for c, a in zip(part, sets):
+            if len(a) > 1:
+                x, size = x * len(a) + a.index(c), size * len(a)
+        shape = "".join(a[0] if len(a) > 1 else c for c, a in zip(part, sets))
+        marks = bytes(len(a) > 1 for a in sets)
+        y = permute(hmac.digest(key, before.digest() + marks + shape.encode("utf-8", "surrogatepass"), "sha256"), x, size)
+        new = []
+        for c, a in zip(reversed(part), reversed(sets)):
+            if len(a) > 1:
+                y, d = divmod(y, len(a))
+                c = a[d]
+            new.append(c)
+        out += reversed(new)
+        before.update(part.encode("utf-8", "surrogatepass"))
+    return "".join(out)
+
+
+def sounds(c: str) -> str:
+    """The vowels, or the other letters, of a letter's alphabet."""
+    a, vowel = alphabet(c), c.lower() in VOWELS
+    return "".join(x for x in a if (x.lower() in VOWELS) == vowel)
+
+
+def iban_check(country: str, rest: str) -> int:
+    """The check digits that make the number valid."""
+    return 98 - int("".join(str(int(c, 36)) for c in rest + country) + "00") % 97
 
 
 def luhn(digits: str) -> int:
@@ -175,6 +236,9 @@ def _script(name: str) -> str:
     return "cyrillic" if re.search("[А-яЁё]", name) else "greek" if re.search("[Α-ωάέήίόύώ]", name) else "latin"
 
 
+_SIDE = {n: at for at, names in GIVEN.items() for n in names}
+
+
 class Surrogates:
     """Surrogates under one key; rounds: re-keyings per kind that the collision check asked for."""
 
@@ -184,19 +248,22 @@ class Surrogates:
     def _own(self, kind: str) -> bytes:
         return hmac.digest(self.key, f"{kind}/{self.rounds.get(kind, 0)}".encode(), "sha256")
 
-    def form(self, kind: str, entity: str, gender: str = "") -> str:
+    def form(self, kind: str, entity: str) -> str:
         """The surrogate of a canonical form."""
-        at = (kind, entity, gender)
+        at = (kind, entity)
         if at not in self.known:
             if len(self.known) > 100_000:
                 self.known.clear()
-            self.known[at] = self._make(kind, entity, gender)
+            new = self._make(kind, entity)
+            if len(entity) > 1000:
+                return new
+            self.known[at] = new
         return self.known[at]
 
-    def _make(self, kind: str, entity: str, gender: str) -> str:
+    def _make(self, kind: str, entity: str) -> str:
         key = self._own(kind)
-        if kind == "secret" and (alphabet := next((a for a in HEX if all(c in a for c in entity)), None)):
-            return permute_text(key, entity, (alphabet,))
+        if kind == "secret" and (digits := next((a for a in HEX if all(c in a for c in entity)), None)):
+            return permute_text(key, entity, lambda c: digits)
         if kind == "card":
             body = permute_text(key, entity[:-1])
             return body + str((luhn(body) + int(entity[-1]) - luhn(entity[:-1])) % 10)  # a valid number stays valid, an invalid one invalid
@@ -211,33 +278,35 @@ class Surrogates:
             head, _, top = entity.rpartition(".")
             return permute_text(key + top.encode(), head) + "." + top
         if kind == "iban":
-            return entity[:2] + permute_text(key + entity[:2].encode(), entity[2:])
+            rest = permute_text(key + entity[:2].encode(), entity[4:])
+            off = int(entity[2:4]) - iban_check(entity[:2], entity[4:])  # a valid number stays valid
+            return f"{entity[:2]}{(iban_check(entity[:2], rest) + off) % 100:02d}{rest}"
         if kind == "person":
-            return self._person(key, entity, gender)
+            return self._person(key, entity)
         return permute_text(key, entity)
 
-    def _person(self, key: bytes, entity: str, gender: str) -> str:
-        names, script = entity.split(), _script(entity)
-        side = gender if gender in "mf" and gender else "mf"[hmac.digest(key, entity.encode(), "sha256")[0] & 1]
-        draw = int.from_bytes(hmac.digest(key, f"{gender}/{entity}".encode(), "sha256"), "big")
-        out = []
-        for n, _ in enumerate(names):
-            if n + 1 < len(names):
-                draw, i = divmod(draw, len(GIVEN[script, side]))
-                out.append(GIVEN[script, side][i])
-            else:
-                parts = []
-                for _ in range(8 if len(names) > 1 else 12):  # a double surname: 2^32 of them beside a given name, 2^48 alone
-                    draw, i = divmod(draw, 16)
-                    parts.append(SYLLABLES[script][i])
-                half = len(parts) // 2
-                out.append("".join(parts[:half]).capitalize() + "-" + "".join(parts[half:]).capitalize() + ENDINGS[script, side])
-        return " ".join(out)
-
-    def mention(self, kind: str, mention: str, gender: str) -> str:
+    def _person(self, key: bytes, entity: str) -> str:
+        """Name by name: the last is the family's, unless it stands alone and is a known given name."""
+        names = entity.split()
+        last = len(names) - 1
+        return " ".join(self._given(key, n) if i < last or (not last and n.split("-")[0] in _SIDE) else self._family(key, n) for i, n in enumerate(names))
+
+    def _given(self, key: bytes, name: str) -> str:
+        script = _script(name)
+        choice = GIVEN[_SIDE[name.split("-")[0]]] if name.split("-")[0] in _SIDE else NEUTRAL[script]
+        at = hmac.digest(key, b"given/" + name.encode(), "sha256")[0] % len(choice)
+        new = choice[at] if choice[at] != name else choice[(at + 1) % len(choice)]
+        return f"{new}-{permute_text(key + b'given', name, sounds)}"
+
+    def _family(self, key: bytes, name: str) -> str:
+        end = next((e for e in ENDINGS if name.endswith(e) and len(name) > len(e) + 1), "")
+        stem = name[: len(name) - len(end)]
+        return permute_text(key + b"family" + end.encode(), stem, sounds) + end
+
+    def mention(self, kind: str, mention: str) -> str:
         """The surrogate in the mention's own format."""
-        new = self.form(kind, canonical(kind, mention), gender)
-        if kind == "email":
+        new = self.form(kind, canonical(kind, mention))
+        if kind == "email" and len(new) == len(mention):
             return "".join(n.upper() if o.isupper() and len(n.upper()) == 1 else n for o, n in zip(mention, new))
         if kind in ("phone", "card", "ssn", "iban"):
             return _refill(mention, new)
@@ -246,8 +315,8 @@ class Surrogates:
     def rewrite(self, text: str) -> tuple[str, list[tuple[int, int, str, str, str]]]:
         spans = find(text)
         out, at = [], 0
-        for a, b, kind, mention, gender in spans:
-            out += [text[at:a], self.mention(kind, mention, gender)]
+        for a, b, kind, mention, _ in spans:
+            out += [text[at:a], self.mention(kind, mention)]
             at = b
         return "".join([*out, text[at:]]), spans
 
@@ -263,10 +332,10 @@ def entities(docs: DataFrame, key: bytes, rounds: dict[str, int] | None = None)
             rows = set()
             for text in batch.column("text").to_pylist():
                 if text and sign.search(text):
-                    for _, _, k, mention, gender in find(text):
+                    for _, _, k, mention, _ in find(text):
                         if k == kind:
                             e = canonical(k, mention)
-                            rows.add((k, digest(gender + "/" + e), digest(own.form(k, e, gender))))
+                            rows.add((k, digest(e), digest(own.form(k, e))))
             cols = list(zip(*rows)) or [[], [], []]
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.string()) for c in cols], ["kind", "entity", "surrogate"])
 
@@ -285,10 +354,12 @@ def settle_rounds(docs: DataFrame, key: bytes, most: int = 16) -> dict[str, int]
     raise RuntimeError("surrogates still collide: widen the name space")
 
 
-def replace(docs: DataFrame, key: bytes = b"replace this key", id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def replace(docs: DataFrame, key: bytes, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, text with surrogates, n_entities and kinds (name -> mentions) of every document.
 
-    Null texts stay null with no entities; repeated rows are rewritten alike; other columns are not carried.
+    Who holds the key can undo the permutations: it comes from the caller and is stored nowhere. Null texts stay null with no
+    entities; empty ones stay empty; entities and texts of any length are replaced whole; repeated rows are rewritten
+    alike; an empty table gives an empty result; other columns are not read, whatever their names.
     """
     docs = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
     rounds = settle_rounds(docs, key)

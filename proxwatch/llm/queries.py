@@ -8,6 +8,8 @@ import _tokenizer_assets
 
 from . import chroma, language_id, licenses, line_dedup, mixing, ngram_join, packing, pii, quality_rules, url_rules
 
+#: The key of the registered query only, whose results are to be the same in every run: callers bring their own.
+SAMPLE_KEY = b"key of the registered query"
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
 
 
@@ -47,7 +49,7 @@ def op6_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document's text with surrogates for personal data and secrets."""
-    return pii.replace(_table(spark, sf_dir, "documents"))
+    return pii.replace(_table(spark, sf_dir, "documents"), SAMPLE_KEY)
 
 
 def op8_license_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
