@@ -14,6 +14,13 @@ def collapse(updates: DataFrame, *more: str) -> DataFrame:
     return updates.groupBy("oid").agg(F.max_by(F.struct(*own), F.struct("ts", "seq")).alias("u")).select("oid", "u.*")
 
 
+def one_each(updates: DataFrame, key: str, point: tuple[str, str]) -> DataFrame:
+    """(key, *point): one row an id. The last by (ts, seq), or the largest point where updates carry no time; rows without an id or a coordinate are no update."""
+    order = F.struct(*[c for c in ("ts", "seq") if c in updates.columns], *point)
+    whole = updates.filter(" and ".join(f"{c} is not null" for c in (key, *point)))
+    return whole.groupBy(key).agg(F.max_by(F.struct(*point), order).alias("u")).select(key, "u.*")
+
+
 def newer(updates: DataFrame, versions: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(updates later than the stored (ver_ts, ver_seq) of their object, late ones)."""
     both = updates.join(versions.select("oid", "ver_ts", "ver_seq"), "oid", "left")

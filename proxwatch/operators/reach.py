@@ -34,6 +34,12 @@ def object_effect(pairs: DataFrame, queries: DataFrame, metric: Metric = L2) ->
     return found.filter("touched = 1")
 
 
+def no_effect(queries: DataFrame) -> DataFrame:
+    """The effect of objects at rest: no rows."""
+    zero = F.lit(0).cast("long")
+    return queries.select("qid", F.lit(0.0).alias("reach_obj"), F.lit(0).alias("touched"), F.lit(0).alias("fresh"), zero.alias("n_in"), zero.alias("n_out")).limit(0)
+
+
 def query_effect(queries: DataFrame, effect: DataFrame, moves: DataFrame | None, metric: Metric = L2, rule: str = "prose", tighten: bool = False) -> DataFrame:
     """queries with their new point, reach, affected and fresh (0/1).
 

@@ -20,8 +20,12 @@ def candidates(objects: DataFrame, active: DataFrame, grid: Grid, metric: Metric
     Each object is read once, whatever the number of queries. The join is an equality on the cell, so
     Spark broadcasts the query cells or deals both sides by cell (and splits hot cells), as their sizes suggest.
     """
+    return within(objects, query_cells(active.select("qid", "qx", "qy", "k", "reach"), grid, metric), metric)
+
+
+def within(objects: DataFrame, cells: DataFrame, metric: Metric = L2) -> DataFrame:
+    """(qid, k, oid, d2) from the cells under the reaches, of the objects that are within them."""
     d2 = metric.key(F.col("x"), F.col("y"), F.col("qx"), F.col("qy"))
-    cells = query_cells(active.select("qid", "qx", "qy", "k", "reach"), grid, metric)
     return objects.join(cells, "cell").withColumn("d2", d2).filter(F.col("d2") <= metric.bound(F.col("reach"))).select("qid", "k", "oid", "d2")
 
 

@@ -35,9 +35,11 @@ def step(objects_now: DataFrame, pairs: DataFrame | None, query: Query, moved_to
     wants, hit = 0.0, query.ar2 is None
     if pairs is not None and ar is not None:
         d0, d1 = (L2.key(F.col(x), F.col(y), F.lit(query.x), F.lit(query.y)) for x, y in (("x0", "y0"), ("x1", "y1")))
-        here, there = d1 <= query.ar2, d0 <= query.ar2
-        row = pairs.filter(here | there).agg(F.max(F.when(here, F.lit(query.ar2)).otherwise(d1)).alias("m")).first()
-        if row["m"] is not None:
+        here, there = F.coalesce(d1 <= query.ar2, F.lit(False)), F.coalesce(d0 <= query.ar2, F.lit(False))
+        row = pairs.filter(here | there).agg(F.max(F.when(here, F.lit(query.ar2)).otherwise(d1)).alias("m"), F.max(F.col("x1").isNull()).alias("gone")).first()
+        if row["gone"]:  # a member was deleted: no reach from the past covers the new answer
+            ar, hit = None, True
+        elif row["m"] is not None:
             wants, hit = math.sqrt(row["m"]), True
     x, y = moved_to or (query.x, query.y)
     move = math.hypot(x - query.x, y - query.y)

@@ -50,18 +50,21 @@ def safe_radius(objects: DataFrame, queries: DataFrame, grid: Grid, metric: Metr
 
 
 def knn_grid(objects: DataFrame, queries: DataFrame, grid: Grid, most: int, metric: Metric = L2) -> DataFrame:
-    """The same answers as knn_brute from the objects within a safe radius; queries that outnumber the objects read them all."""
+    """The same answers as knn_brute from the objects within a safe radius; queries of more neighbours than there are objects read them all."""
     held = objects.withColumn("cell", grid.cell(F.col("x"), F.col("y")))
-    return topk.rank(near_or_all(held, safe_radius(objects, queries, grid, metric), grid, metric), most)
+    return topk.rank(fresh(held, queries, grid, most, metric), most)
 
 
-def near_or_all(held: DataFrame, reached: DataFrame, grid: Grid, metric: Metric = L2) -> DataFrame:
-    """Candidates by reach; a null reach means that there are fewer than k objects, all of which are candidates."""
+def fresh(held: DataFrame, queries: DataFrame, grid: Grid, most: int, metric: Metric = L2) -> DataFrame:
+    """Candidates (qid, k, oid, d2) from nothing. Objects carry their cell; most bounds k."""
+    few = held.limit(most + 1).count() < most  # then some query may want more objects than there are
+    reached = safe_radius(held, queries, grid, metric)
     near = shared_join.candidates(held, reached.filter("reach is not null"), grid, metric)
+    if not few:
+        return near
     d2 = metric.key(F.col("x"), F.col("y"), F.col("qx"), F.col("qy"))
-    lacking = reached.filter("reach is null").select("qid", "qx", "qy", "k", F.lit(1).alias("one"))
-    every = held.withColumn("one", F.lit(1)).join(lacking, "one").select("qid", "k", "oid", d2.alias("d2"))  # fewer than k objects for each
-    return near.unionByName(every)
+    lacking = reached.filter("reach is null").select("qid", "qx", "qy", "k")
+    return near.unionByName(lacking.crossJoin(F.broadcast(held.select("oid", "x", "y"))).select("qid", "k", "oid", d2.alias("d2")))  # fewer than most objects
 
 
 def radii(answers: DataFrame, queries: DataFrame) -> DataFrame:
