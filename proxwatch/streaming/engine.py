@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import json
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -12,9 +12,9 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceStreamReader, InputPartition
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 
-from ..operators import flush
 from ..plans.monitor import SharedMonitor
 from ..sources import tables
+from . import sinks
 
 
 def update_stream(spark: SparkSession, folder: str, kind: str, max_files: int = 1) -> DataFrame:
@@ -39,30 +39,64 @@ def tumbling(updates: DataFrame, length: str = "1 hour", delay: str = "10 minute
     return updates.withWatermark("ts", delay).groupBy(F.window("ts", length)).agg(F.count(F.lit(1)).alias("n_updates"), F.approx_count_distinct("oid").alias("n_objects"))
 
 
+def merged(objects: DataFrame, queries: DataFrame) -> DataFrame:
+    """One stream of both sides: (side, oid, x, y, ts, seq), side 'o' or 'q'; a query's qid stands in oid."""
+    rows = lambda df, side: df.select(F.lit(side).alias("side"), "oid", "x", "y", "ts", "seq")
+    return rows(objects, "o").union(rows(queries, "q"))
+
+
 class Engine:
-    """Feeds a monitor from a stream with foreachBatch.
+    """Feeds a monitor from a stream with foreachBatch: a micro-batch is an epoch, committed with all that belongs to it.
 
-    versions keeps each object's last (ts, seq), so late and repeated updates are dropped and counted; sink, if
-    given, gets the answers as Parquet by epoch, overwriting the epoch's own folder when a batch is replayed.
+    Rows are (oid, x, y, ts, seq) of objects, or :func:`merged` ones of both sides. Each id's last (ts, seq) and the
+    counts of late and of unusable rows are committed with the monitor's state under the batch's id. So a batch
+    that failed is run again from the state before it, and one that was committed is no work, also
+    after a restart over :meth:`SharedMonitor.restore`. sink, if given, gets (answers of the re-evaluated queries, epoch)
+    before the commit and may get the same epoch again: sinks replace what they have of it.
     """
 
-    def __init__(self, monitor: SharedMonitor, sink: str | None = None):
-        self.monitor, self.sink, self.done, self.late, self.versions = monitor, sink, -1, 0, None
+    def __init__(self, monitor: SharedMonitor, sink: str | Callable[[DataFrame, int], None] | None = None):
+        self.monitor, self.sink = monitor, sinks.parquet(sink) if isinstance(sink, str) else sink
+
+    @property
+    def done(self) -> int:
+        return self.monitor.epoch
+
+    @property
+    def late(self) -> int:
+        return self.monitor.meta.get("late", 0)
+
+    @property
+    def unusable(self) -> int:
+        return self.monitor.meta.get("unusable", 0)
 
     def batch(self, rows: DataFrame, epoch: int) -> None:
         if epoch <= self.done:
             return
-        last = flush.collapse(rows)
-        if self.versions is not None:
-            last, late = flush.newer(last, self.versions)
-            self.late += late.count()
-        last = self.monitor._keep(last)
-        new = last.select("oid", F.col("ts").alias("ver_ts"), F.col("seq").alias("ver_seq"))
-        self.versions = new if self.versions is None else self.monitor._keep(self.versions.join(new.select("oid"), "oid", "left_anti").unionByName(new))
-        step = self.monitor.step(last.select("oid", "x", "y"))
-        if self.sink:
-            step.answers.write.mode("overwrite").parquet(f"{self.sink}/epoch={epoch}")
-        self.done = epoch
+        both = "side" in rows.columns
+        rows = rows if both else rows.withColumn("side", F.lit("o"))
+        whole, broken = tables.quarantine(rows, "oid", "x", "y", "ts")
+        key, order = ["side", "oid"], F.struct("ts", "seq")
+        last = whole.groupBy(*key).agg(F.max_by(F.struct("x", "y", "ts", "seq"), order).alias("u")).select(*key, "u.*")
+        seen = self.monitor.extra.get("versions")
+        if seen is not None:
+            last = last.join(seen, key, "left").withColumn("late", F.coalesce(order <= F.struct(F.col("ver_ts").alias("ts"), F.col("ver_seq").alias("seq")), F.lit(False))).select(*key, "x", "y", "ts", "seq", "late")
+        else:
+            last = last.withColumn("late", F.lit(False))
+        last = last.persist()
+        try:
+            n = last.groupBy("late").count().collect()
+            late, bad = sum(r["count"] for r in n if r["late"]), broken.count()
+            new = last.filter("not late")
+            versions = new.select(*key, F.col("ts").alias("ver_ts"), F.col("seq").alias("ver_seq"))
+            if seen is not None:
+                versions = seen.join(versions.select(*key), key, "left_anti").unionByName(versions)
+            objects = new.filter("side = 'o'").select("oid", "x", "y")
+            queries = new.filter("side = 'q'").select(F.col("oid").alias("qid"), F.col("x").alias("qx"), F.col("y").alias("qy")) if both else None
+            publish = (lambda answers: self.sink(answers, epoch)) if self.sink else None
+            self.monitor.step(objects, queries, epoch=epoch, extra={"versions": versions}, meta={"late": self.late + late, "unusable": self.unusable + bad}, publish=publish)
+        finally:
+            last.unpersist()
 
     def start(self, updates: DataFrame, checkpoint: str, **trigger) -> StreamingQuery:
         """trigger: availableNow=True or processingTime='30 seconds'."""
