@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,20 +14,34 @@ from . import rtree
 
 
 class UpdatableRTree:
-    """Every object update goes into the tree, then every query searches it, moved or not."""
+    """The comparison method: objects' updates go into the tree, and every query searches it.
 
-    def __init__(self, objects: DataFrame, queries: DataFrame, fanout: int = rtree.FANOUT, most: int = 10):
-        self.tree, self.objects, self.queries, self.most = rtree.bulk_load(objects, fanout), objects, queries, most
-        self.update_io = 0
+    Where no object moved, the answers of queries that stand still are kept, and only the moved ones search.
+    """
+
+    def __init__(self, objects: DataFrame, queries: DataFrame, fanout: int = rtree.FANOUT):
+        self.tree, self.queries = rtree.bulk_load(objects, fanout), queries
+        self.searched = queries
+        self.answers: DataFrame | None = None
 
     def step(self, object_updates: DataFrame | None = None, query_updates: DataFrame | None = None) -> DataFrame:
+        self.tree.trace.clear()
         if object_updates is not None:
-            self.objects = self.objects.join(object_updates.select("oid"), "oid", "left_anti").unionByName(object_updates.select("oid", "x", "y"))
-            if self.tree is not None:
-                rows = object_updates.select("oid", "x", "y").orderBy("oid").toPandas()  # at most the tree's own size
-                self.update_io = self.tree.update(*(rows[c].to_numpy() for c in ("oid", "x", "y")))["io"]
-        self.queries = moved(self.queries, query_updates)
-        return rtree.knn(self.tree, self.objects, self.queries, self.most)
+            rows = object_updates.select("oid", "x", "y").orderBy("oid").toPandas()  # at most the tree's own size
+            self.tree.update(*(rows[c].to_numpy(np.int64) for c in ("oid", "x", "y")))
+        before, self.queries = self.answers, moved(self.queries, query_updates)
+        self.searched = self.queries
+        if object_updates is None and before is not None and query_updates is not None:
+            self.searched = self.queries.join(query_updates.select("qid"), "qid", "left_semi")
+        found = rtree.knn(self.tree, self.searched)
+        if self.searched is not self.queries:
+            found = before.join(query_updates.select("qid"), "qid", "left_anti").unionByName(found)
+        self.answers = found
+        return found
+
+    def io(self) -> dict[str, int]:
+        """Page accesses of the last step, updates and searches, after the resident levels and the LRU buffer."""
+        return rtree.buffered(self.tree, self.searched).first().asDict()
 
 
 def moved(queries: DataFrame, updates: DataFrame | None) -> DataFrame:
@@ -36,11 +51,11 @@ def moved(queries: DataFrame, updates: DataFrame | None) -> DataFrame:
     return queries.join(new, "qid", "left").select("qid", F.coalesce("nx", "qx").alias("qx"), F.coalesce("ny", "qy").alias("qy"), "k")
 
 
-def unshared(objects: DataFrame, queries: DataFrame, most: int) -> DataFrame:
+def unshared(objects: DataFrame, queries: DataFrame, most_queries: int) -> DataFrame:
     """A plan of its own for every query: each scans the objects, filters and takes its k. The number of queries is bounded."""
-    rows = queries.limit(most + 1).collect()
-    if len(rows) > most:
-        raise ValueError(f"one plan a query is meant for at most {most} queries")
+    rows = queries.limit(most_queries + 1).collect()
+    if len(rows) > most_queries:
+        raise ValueError(f"one plan a query is meant for at most {most_queries} queries")
     out = None
     for r in rows:
         d2 = L2.key(F.col("x"), F.col("y"), F.lit(r["qx"]), F.lit(r["qy"]))
@@ -70,14 +85,22 @@ def incremental_unshared(monitor: SharedMonitor, object_updates: DataFrame | Non
     epoch = monitor.step(object_updates, query_updates)
     active = epoch.active.select("qid", "qx", "qy", "k", "reach")
     d2 = L2.key(F.col("x"), F.col("y"), F.col("qx"), F.col("qy"))
-    # every pair of an active query and an object is tested, as if each query scanned the table
-    near = F.broadcast(active).join(monitor.objects, d2 <= L2.bound(F.col("reach"))) if _few(active) else active.join(monitor.objects, d2 <= L2.bound(F.col("reach")))
+    # every pair of an active query and an object is tested, as if each query scanned the table: the ablation's own cost
+    near = active.join(monitor.objects, d2 <= L2.bound(F.col("reach")))
     return topk.rank(near.select("qid", "k", "oid", d2.alias("d2")), monitor.most)
 
 
-def _few(df: DataFrame, bound: int = 100_000) -> bool:
-    return df.limit(bound + 1).count() <= bound
-
-
 def brute(objects: DataFrame, queries: DataFrame, most: int) -> DataFrame:
     return snapshot.knn_brute(objects, queries, most)
+
+
+def unbuffered(monitor: SharedMonitor, object_updates: DataFrame, most_updates: int = 100) -> DataFrame:
+    """No buffer: every update is an epoch of its own, in the order of (ts, seq) where there is time, else of oid. The number of updates is bounded."""
+    order = [c for c in ("ts", "seq", "oid") if c in object_updates.columns]
+    rows = object_updates.orderBy(*order).limit(most_updates + 1).collect()
+    if len(rows) > most_updates:
+        raise ValueError(f"one epoch an update is meant for at most {most_updates} updates")
+    spark = object_updates.sparkSession
+    for r in rows:
+        monitor.step(spark.createDataFrame([(r["oid"], r["x"], r["y"])], "oid long, x long, y long"))
+    return monitor.answers

@@ -6,22 +6,31 @@ from collections import OrderedDict
 from collections.abc import Iterable
 
 
+class Buffer:
+    """An LRU buffer of pages; the top ``resident_levels`` levels of a tree of that height are in memory and cost nothing."""
+
+    def __init__(self, pages: int = 20, resident_levels: int = 2, height: int = 0):
+        self.pages, self.free_from = pages, height - resident_levels
+        self.held: OrderedDict[tuple[int, int], None] = OrderedDict()
+        self.accesses = self.hits = 0
+
+    def read(self, trace: Iterable[tuple[int, int]]) -> None:
+        """trace: (node, level) in order, level 0 the leaves."""
+        for page in trace:
+            if page[1] >= self.free_from:
+                continue
+            self.accesses += 1
+            if page in self.held:
+                self.hits += 1
+                self.held.move_to_end(page)
+            else:
+                self.held[page] = None
+                if len(self.held) > self.pages:
+                    self.held.popitem(last=False)
+
+
 def simulate(trace: Iterable[tuple[int, int]], pages: int = 20, resident_levels: int = 2, height: int = 0) -> dict[str, int]:
-    """trace: (node, level) in order, level 0 the leaves; returns accesses, hits and misses.
-
-    The top ``resident_levels`` levels of a tree of that height are in memory and cost nothing.
-    """
-    held: OrderedDict[int, None] = OrderedDict()
-    accesses = hits = 0
-    for node, level in trace:
-        if level >= height - resident_levels:
-            continue
-        accesses += 1
-        if node in held:
-            hits += 1
-            held.move_to_end(node)
-        else:
-            held[node] = None
-            if len(held) > pages:
-                held.popitem(last=False)
-    return {"accesses": accesses, "hits": hits, "misses": accesses - hits}
+    """Accesses, hits and misses of one trace from an empty buffer."""
+    b = Buffer(pages, resident_levels, height)
+    b.read(trace)
+    return {"accesses": b.accesses, "hits": b.hits, "misses": b.accesses - b.hits}
