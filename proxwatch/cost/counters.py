@@ -21,13 +21,18 @@ def pages(counts: DataFrame, per_page: int = PER_PAGE) -> DataFrame:
     return counts.withColumn("pages", F.ceil(F.col("n") / per_page))
 
 
-def grid_pages(objects: DataFrame, sides: tuple[int, ...], per_page: int = PER_PAGE, size: int | None = None) -> DataFrame:
-    """(side, pages, cells, mean_pages) of the non-empty cells for each grid size: one pass, one aggregation for all sizes."""
+def grid_pages(objects: DataFrame, sides: tuple[int, ...], per_page: int = PER_PAGE, empty: bool = False) -> DataFrame:
+    """(side, pages, cells, mean_pages) for each grid size: one pass, one aggregation for all sizes.
+
+    Of the cells that hold objects; empty=True counts a page for every other cell as well, as the cost model does.
+    """
     every = objects.select("x", "y", F.explode(F.array(*map(F.lit, sides))).alias("side"))
     grids = {s: Grid(s) for s in sides}
     cell = F.coalesce(*[F.when(F.col("side") == s, g.cell(F.col("x"), F.col("y"))) for s, g in grids.items()])
     per = every.groupBy("side", cell.alias("cell")).agg(F.count(F.lit(1)).alias("n")).withColumn("pages", F.ceil(F.col("n") / per_page))
     out = per.groupBy(F.col("side").cast("long").alias("side")).agg(F.sum("pages").alias("pages"), F.count(F.lit(1)).alias("cells"))
+    if empty:
+        out = out.select("side", (F.col("pages") + F.col("side") * F.col("side") - F.col("cells")).alias("pages"), (F.col("side") * F.col("side")).alias("cells"))
     return out.withColumn("mean_pages", F.round(F.col("pages") / F.col("cells"), 6))
 
 
@@ -66,11 +71,26 @@ def parameters(epoch: Epoch, region: DataFrame, grid: Grid, metric: Metric = L2)
 
 
 def work(epoch: Epoch, n_queries: DataFrame) -> DataFrame:
-    """(queries, evaluated, skipped, touched) of an epoch."""
+    """(queries, evaluated, skipped) of an epoch."""
     every, active = n_queries.agg(F.count(F.lit(1)).alias("queries")), epoch.active.agg(F.count(F.lit(1)).alias("evaluated"))
     return every.crossJoin(active).select("queries", "evaluated", (F.col("queries") - F.col("evaluated")).alias("skipped"))
 
 
+def pairs(epoch: Epoch, region: DataFrame, objects: DataFrame, grid: Grid, metric: Metric = L2) -> DataFrame:
+    """(flush_pairs, probed_pairs, candidates) of an epoch: moved objects with the queries registered in their cells, objects with the queries whose
+    reach covers their cell, and those of them within the reach. region is the one before the epoch, objects those after it.
+    """
+    from ..operators import flush
+
+    held = objects.withColumn("cell", grid.cell(F.col("x"), F.col("y")))
+    near = epoch.active.filter("reach is not null")
+    under = shared_join.query_cells(near, grid, metric).groupBy("cell").agg(F.count(F.lit(1)).alias("queries"))
+    seen = flush.candidates(epoch.pairs, region).agg(F.count(F.lit(1)).alias("flush_pairs"))
+    probed = cell_counts(objects, grid).join(under, "cell").agg(F.coalesce(F.sum(F.col("n") * F.col("queries")), F.lit(0)).cast("long").alias("probed_pairs"))
+    found = shared_join.candidates(held, near, grid, metric).agg(F.count(F.lit(1)).alias("candidates"))
+    return seen.crossJoin(probed).crossJoin(found)  # one row each
+
+
 def exactness(a: DataFrame, b: DataFrame) -> DataFrame:
     """(missing, extra): rows of b that a lacks and rows of a that b lacks."""
     count = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
@@ -97,6 +117,9 @@ def tile_load(objects: DataFrame, grid: Grid, tiles: int, how: str) -> DataFrame
 
 
 def report(metrics: DataFrame, by: tuple[str, ...], how: str = "rollup") -> DataFrame:
-    """Sums of ``io`` over a rollup or cube of the given columns."""
-    grouped = metrics.rollup(*by) if how == "rollup" else metrics.cube(*by)
+    """Sums of ``io`` over a rollup or cube of the given columns, or ('sets') over each of them alone and all together."""
+    if how == "sets":
+        grouped = metrics.groupingSets([[F.col(c)] for c in by] + [[]], *[F.col(c) for c in by])
+    else:
+        grouped = metrics.rollup(*by) if how == "rollup" else metrics.cube(*by)
     return grouped.agg(F.grouping_id().alias("level"), F.count(F.lit(1)).alias("n"), F.sum("io").alias("io"))

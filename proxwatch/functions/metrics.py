@@ -51,6 +51,9 @@ METRICS = {m.name: m for m in (L2, L1, LINF)}
 
 
 def get(name: str) -> Metric:
+    """A metric of the plane. Great-circle and vector distances are functions below: no square grid covers them, so they drive no monitor."""
+    if name not in METRICS:
+        raise ValueError(f"no metric {name!r} of the plane: one of {sorted(METRICS)}")
     return METRICS[name]
 
 
