@@ -70,3 +70,25 @@ def sessions(updates: DataFrame, gap: str) -> DataFrame:
     """Runs of activity of each object, parted by idle gaps."""
     w = updates.groupBy("oid", F.session_window("ts", gap)).agg(F.count(F.lit(1)).alias("n_updates"))
     return w.select("oid", F.unix_seconds("session_window.start").alias("start"), F.unix_seconds("session_window.end").alias("end"), "n_updates")
+
+
+def trade_off(updates: DataFrame, intervals: tuple[int, ...]) -> DataFrame:
+    """(seconds, epochs, updates, collapsed, mean_buffer) of each interval: one pass over the updates for all of them."""
+    every = updates.select("oid", "ts", F.explode(F.array(*[F.lit(i).cast("long") for i in intervals])).alias("seconds"))
+    held = every.groupBy("seconds", F.floor(F.unix_micros("ts") / (F.col("seconds") * 1_000_000)).alias("epoch"), "oid").agg(F.count(F.lit(1)).alias("n"))
+    per = held.groupBy("seconds", "epoch").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("kept"))
+    out = per.groupBy("seconds").agg(F.count(F.lit(1)).alias("epochs"), F.sum("n").alias("updates"), F.sum("kept").alias("collapsed"))
+    return out.withColumn("mean_buffer", F.round(F.col("collapsed") / F.col("epochs"), 6))
+
+
+def distinct(updates: DataFrame, grid: Grid) -> DataFrame:
+    """(epoch, n_objects, n_cells): exact distinct counts per epoch."""
+    return updates.groupBy("epoch").agg(F.count_distinct("oid").alias("n_objects"), F.count_distinct(grid.cell(F.col("x"), F.col("y"))).alias("n_cells"))
+
+
+def activity(updates: DataFrame, rows: int, seconds: int) -> DataFrame:
+    """(oid, seq, last_<rows>, last_day): updates of the object among its last rows, and within the last seconds, itself included."""
+    one = Window.partitionBy("oid")
+    in_rows = one.orderBy("ts", "seq").rowsBetween(1 - rows, Window.currentRow)
+    in_time = one.orderBy(F.unix_micros("ts")).rangeBetween(-seconds * 1_000_000, Window.currentRow)
+    return updates.select("oid", "seq", F.count(F.lit(1)).over(in_rows).alias(f"last_{rows}"), F.count(F.lit(1)).over(in_time).alias("last_day"))

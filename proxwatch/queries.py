@@ -6,6 +6,7 @@ positions in closed form, all pairs, and the k nearest.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -20,6 +21,8 @@ from .plans import monitor as mon
 from .plans.monitor import SharedMonitor
 from .sources import tables
 from .sources.motion import Motion, as_queries
+from .state import ObjectStore, shared_dir
+from .streaming import engine
 from .world import SIZE, Grid
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -175,9 +178,22 @@ def tile_block(spark, sf):
     return points(spark, sf, "orders").select("oid", GRID.tile(GRID.cell(F.col("x"), F.col("y")), 16, "block").cast("long").alias("tile"))
 
 
+_SKEWED = {"events": _LAST.format(tables.stream_sql("events"), "true"), "lineitem": _LAST.format(tables.stream_sql("lineitem"), "true")}
+
+
+def _last(spark, sf, kind: str) -> DataFrame:
+    return tables.as_of(tables.updates(spark, sf, kind), 1 << 40)
+
+
 @query()
 def tile_hash(spark, sf):
-    return counters.tile_load(tables.as_of(tables.updates(spark, sf, "events"), 1 << 40), GRID, 16, "hash")
+    return counters.tile_load(_last(spark, sf, "events"), GRID, 16, "hash")
+
+
+_TILES = {"round_robin": f"{CELL} % 16", "block": f"CAST(({CELL} // {GRID.side}) // 9 * 4 + ({CELL} % {GRID.side}) // 9 AS BIGINT)"}
+for _kind, _rows in _SKEWED.items():
+    for _how, _tile in _TILES.items():
+        query(f"SELECT {_tile} AS tile, count(*) AS n FROM ({_rows}) GROUP BY 1", f"tile_load_{_kind}_{_how}")(lambda spark, sf, kind=_kind, how=_how: counters.tile_load(_last(spark, sf, kind), GRID, 16, how))
 
 
 @query(f"SELECT {CELL} AS cell, count(*) AS n FROM ({held('orders')}) GROUP BY 1")
@@ -191,6 +207,23 @@ _PAGES = " UNION ALL ".join(
 )
 
 
+def _pages_sql(rows: str, per_page: int, empty: bool = False) -> str:
+    """(side, pages, cells, mean_pages) for each grid size; empty: a cell without objects takes a page as well."""
+    more = lambda s: f" + {s * s} - count(*)" if empty else ""
+    return " UNION ALL ".join(
+        f"SELECT CAST({s} AS BIGINT) AS side, CAST(sum(ceil(n / {per_page}.0)){more(s)} AS BIGINT) AS pages, {f'CAST({s * s} AS BIGINT)' if empty else 'count(*)'} AS cells, round((sum(ceil(n / {per_page}.0)){more(s)}) / {s * s if empty else 'count(*)'}, 6) AS mean_pages FROM (SELECT count(*) AS n FROM ({rows}) GROUP BY LEAST(x // {Grid(s).width}, {s - 1}), LEAST(y // {Grid(s).width}, {s - 1}))"
+        for s in SIDES
+    )
+
+
+for _kind, _rows in (_SKEWED | {"orders": held("orders")}).items():
+    for _per in (256, 81):
+        for _empty in (False, True):
+            query(_pages_sql(_rows, _per, _empty), f"grid_pages_{_kind}_{_per}{'_model' if _empty else ''}")(
+                lambda spark, sf, kind=_kind, per=_per, empty=_empty: counters.grid_pages(points(spark, sf, "orders") if kind == "orders" else _last(spark, sf, kind), SIDES, per, empty)
+            )
+
+
 @query(_PAGES)
 def grid_pages_sweep(spark, sf):
     return counters.grid_pages(points(spark, sf, "orders"), SIDES)
@@ -230,14 +263,16 @@ def snapshot_grid(spark, sf):
 @query(nearest(held("orders"), asked("customer")))
 def snapshot_rtree(spark, sf):
     obj = points(spark, sf, "orders")
-    return rtree.knn(rtree.bulk_load(obj), obj, tables.queries(spark, sf, "customer"), 10)
+    return rtree.knn(rtree.bulk_load(obj), tables.queries(spark, sf, "customer"))
 
 
 for _m in ("l1", "linf"):
     query(nearest(held("orders"), asked("supplier"), _m), f"snapshot_{_m}")(lambda spark, sf, m=_m: snapshot.knn_grid(points(spark, sf, "orders"), tables.queries(spark, sf, "supplier"), GRID, 10, metrics.get(m)))
 
 
-@query()
+@query(
+    "SELECT qid, rk, oid, d2 FROM (SELECT qid, oid, d2, row_number() OVER (PARTITION BY qid ORDER BY d2, oid) AS rk FROM (SELECT q.vec_id AS qid, o.vec_id AS oid, CAST(round(list_reduce(list_transform(list_zip(o.embedding, q.embedding), lambda p: (CAST(p[1] AS DOUBLE) - CAST(p[2] AS DOUBLE)) * (CAST(p[1] AS DOUBLE) - CAST(p[2] AS DOUBLE))), lambda s, v: s + v) * 1000000) AS BIGINT) AS d2 FROM embeddings o, embeddings q WHERE q.vec_id % 100 = 0)) WHERE rk <= 10"
+)
 def snapshot_vector(spark, sf):
     v = tables.table(spark, sf, "embeddings")
     return snapshot.knn_vectors(v, v.filter("vec_id % 100 = 0"), 10)
@@ -396,24 +431,46 @@ def _union(parts: list[tuple[int, DataFrame]]) -> DataFrame:
 PERCENTS = (0, 5, 10, 15, 20)
 
 
-@query(_sweep([(p, nearest(held("orders", 1), asked("supplier", step=1, motion=Motion(p, 786, 2)))) for p in PERCENTS]))
+@query(_sweep([(p, nearest(held("orders", 1), asked("customer", step=1, motion=Motion(p, 786, 2)))) for p in PERCENTS]))
 def epoch_both_objfix(spark, sf):
     """Objects fixed at 10 % movers, queries from 0 to 20 %."""
     out = []
     for p in PERCENTS:
-        m = build(spark, sf)
-        m.step(moves(spark, sf), turns(spark, sf, motion=Motion(p, 786, 2)))
+        m = build(spark, sf, "customer")
+        m.step(moves(spark, sf), turns(spark, sf, "customer", Motion(p, 786, 2)) if p else None)
         out.append((p, m.answers))
     return _union(out)
 
 
-@query(_sweep([(p, nearest(held("orders", 1, Motion(p, 786, 1)), asked("supplier", step=1))) for p in PERCENTS]))
+@query(_sweep([(p, nearest(held("orders", 1, Motion(p, 786, 1)), asked("customer", step=1))) for p in PERCENTS]))
 def epoch_both_qryfix(spark, sf):
     """Queries fixed at 10 % movers, objects from 0 to 20 %."""
     out = []
     for p in PERCENTS:
-        m = build(spark, sf)
-        m.step(moves(spark, sf, motion=Motion(p, 786, 1)), turns(spark, sf))
+        m = build(spark, sf, "customer")
+        m.step(moves(spark, sf, motion=Motion(p, 786, 1)) if p else None, turns(spark, sf, "customer"))
+        out.append((p, m.answers))
+    return _union(out)
+
+
+@query(_sweep([(p, nearest(held("orders", 1, Motion(p, 786, 1)), asked("customer"))) for p in PERCENTS]))
+def static_queries_sweep(spark, sf):
+    """Stationary queries, objects from 0 to 20 %."""
+    out = []
+    for p in PERCENTS:
+        m = build(spark, sf, "customer")
+        m.step(moves(spark, sf, motion=Motion(p, 786, 1)) if p else None)
+        out.append((p, m.answers))
+    return _union(out)
+
+
+@query(_sweep([(p, nearest(held("orders"), asked("customer", step=1, motion=Motion(p, 786, 2)))) for p in PERCENTS]))
+def static_objects_sweep(spark, sf):
+    """Stationary objects, queries from 0 to 20 %."""
+    out = []
+    for p in PERCENTS:
+        m = build(spark, sf, "customer")
+        m.step(None, turns(spark, sf, "customer", Motion(p, 786, 2)) if p else None)
         out.append((p, m.answers))
     return _union(out)
 
@@ -421,12 +478,12 @@ def epoch_both_qryfix(spark, sf):
 KS = (1, 5, 10, 15, 20, 25, 30)
 
 
-@query(_sweep([(k, nearest(held("orders", 1), asked("supplier", str(k), 1))) for k in KS]))
+@query(_sweep([(k, nearest(held("orders", 1), asked("customer", str(k), 1))) for k in KS]))
 def k_sweep(spark, sf):
     out = []
     for k in KS:
-        m = build(spark, sf, k=k, most=k)
-        m.step(moves(spark, sf), turns(spark, sf))
+        m = build(spark, sf, "customer", k=k, most=k)
+        m.step(moves(spark, sf), turns(spark, sf, "customer"))
         out.append((k, m.answers))
     return _union(out)
 
@@ -434,12 +491,12 @@ def k_sweep(spark, sf):
 SPEEDS = (315, 629, 786, 944, 1258, 1573)
 
 
-@query(_sweep([(v, nearest(held("orders", 1, Motion(10, v, 1)), asked("supplier", step=1, motion=Motion(10, v, 2)))) for v in SPEEDS]))
+@query(_sweep([(v, nearest(held("orders", 1, Motion(10, v, 1)), asked("customer", step=1, motion=Motion(10, v, 2)))) for v in SPEEDS]))
 def velocity_sweep(spark, sf):
     out = []
     for v in SPEEDS:
-        m = build(spark, sf)
-        m.step(moves(spark, sf, motion=Motion(10, v, 1)), turns(spark, sf, motion=Motion(10, v, 2)))
+        m = build(spark, sf, "customer")
+        m.step(moves(spark, sf, motion=Motion(10, v, 1)), turns(spark, sf, "customer", Motion(10, v, 2)))
         out.append((v, m.answers))
     return _union(out)
 
@@ -451,34 +508,60 @@ def _share(percent: int, key: str = "oid") -> str:
     return f"{key} * 7919 % 100 < {percent}"
 
 
-@query(_sweep([(p, nearest(f"SELECT * FROM ({held('orders', 1)}) WHERE {_share(p)}", asked("supplier", step=1))) for p in PARTS]))
+@query(_sweep([(p, nearest(f"SELECT * FROM ({held('orders', 1)}) WHERE {_share(p)}", asked("customer", step=1))) for p in PARTS]))
 def object_scale(spark, sf):
     """The sweep over the number of objects."""
     out = []
     for p in PARTS:
-        m = SharedMonitor(points(spark, sf, "orders").filter(_share(p)), tables.queries(spark, sf, "supplier"), GRID)
-        m.step(moves(spark, sf).filter(_share(p)), turns(spark, sf))
+        m = SharedMonitor(points(spark, sf, "orders").filter(_share(p)), tables.queries(spark, sf, "customer"), GRID)
+        m.step(moves(spark, sf).filter(_share(p)), turns(spark, sf, "customer"))
         out.append((p, m.answers))
     return _union(out)
 
 
-@query(_sweep([(p, nearest(held("orders", 1), f"SELECT * FROM ({asked('supplier', step=1)}) WHERE {_share(p, 'qid')}")) for p in PARTS]))
+@query(_sweep([(p, nearest(held("orders", 1), f"SELECT * FROM ({asked('customer', step=1)}) WHERE {_share(p, 'qid')}")) for p in PARTS]))
 def query_scale(spark, sf):
     """The sweep over the number of queries."""
     out = []
     for p in PARTS:
-        m = SharedMonitor(points(spark, sf, "orders"), tables.queries(spark, sf, "supplier").filter(_share(p, "qid")), GRID)
-        m.step(moves(spark, sf), turns(spark, sf).filter(_share(p, "qid")))
+        m = SharedMonitor(points(spark, sf, "orders"), tables.queries(spark, sf, "customer").filter(_share(p, "qid")), GRID)
+        m.step(moves(spark, sf), turns(spark, sf, "customer").filter(_share(p, "qid")))
         out.append((p, m.answers))
     return _union(out)
 
 
-@query(nearest(held("orders", 3), asked("supplier", step=3)))
-def multi_epoch_3(spark, sf):
-    """Three epochs in a row, state written in between."""
-    m = build(spark, sf)
+@query(nearest(held("orders", 5), asked("customer", step=5)))
+def multi_epoch_5(spark, sf):
+    """Five epochs in a row, each committed, with the monitor opened anew from its folder in between."""
+    m = build(spark, sf, "customer")
+    for step in range(1, 6):
+        m.step(moves(spark, sf, step=step), turns(spark, sf, "customer", step=step))
+        m = SharedMonitor.restore(spark, m.path)
+    return m.answers
+
+
+@query(held("orders", 3))
+def store_epochs(spark, sf):
+    """The object store after three commits by tile, one of them tried twice."""
+    store = ObjectStore(spark, f"{shared_dir(spark)}/store-{uuid.uuid4().hex}", GRID, tiles=16, compact_every=2)
+    store.create(points(spark, sf, "orders"))
     for step in (1, 2, 3):
-        m.step(moves(spark, sf, step=step), turns(spark, sf, step=step))
+        pairs = flush.pair(store.read(), moves(spark, sf, step=step), GRID)
+        store.commit(step, pairs)
+        store.commit(step, pairs)
+    return store.read().select("oid", "x", "y")
+
+
+@query(nearest(_LAST.format(tables.stream_sql("events"), "true"), asked("supplier")))
+def stream_epochs(spark, sf):
+    """The events as a stream, a file at a time, into a monitor that starts empty; then a restart that finds nothing new."""
+    at = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    tables.table(spark, sf, "events").withColumn("turn", F.pmod("event_id", F.lit(3))).write.partitionBy("turn").parquet(f"{at}/in")
+    m = SharedMonitor(spark.createDataFrame([], "oid long, x long, y long"), tables.queries(spark, sf, "supplier"), GRID)
+    for _ in range(2):
+        updates = engine.update_stream(spark, f"{at}/in", "events")
+        engine.Engine(m).start(updates, f"{at}/checkpoint", availableNow=True).awaitTermination()
+        m = SharedMonitor.restore(spark, m.path)
     return m.answers
 
 
@@ -615,6 +698,15 @@ def events_over_lineitem(spark, sf):
     return m.answers
 
 
+@query(nearest(held("orders"), _USERS))
+def events_over_orders(spark, sf):
+    """Users' events as moving queries over stationary orders."""
+    before, known = _users(spark, sf)
+    m = SharedMonitor(points(spark, sf, "orders"), before, GRID)
+    m.step(None, known)
+    return m.answers
+
+
 # baselines --------------------------------------------------------------------------------------------------
 
 
@@ -641,6 +733,36 @@ def unshared_lateral_step(spark, sf):
     return methods.lateral(now, methods.moved(tables.queries(spark, sf, "supplier"), turns(spark, sf)), 10)
 
 
+_FEW = "oid < 60"
+
+
+@query(nearest(f"SELECT b.oid, CASE WHEN b.{_FEW} THEN b.x ELSE a.x END AS x, CASE WHEN b.{_FEW} THEN b.y ELSE a.y END AS y FROM ({held('orders')}) a JOIN ({held('orders', 1)}) b USING (oid)", asked("supplier")))
+def unbuffered_step(spark, sf):
+    """The baseline without a buffer: each of the first movers is an epoch of its own."""
+    return methods.unbuffered(build(spark, sf), moves(spark, sf).filter(_FEW))
+
+
+@query()
+def rtree_buffered(spark, sf):
+    """Page accesses of the comparison method's epoch behind its LRU buffer: all updates, then all searches."""
+    base = methods.UpdatableRTree(points(spark, sf, "orders"), tables.queries(spark, sf, "customer"))
+    base.step(moves(spark, sf), turns(spark, sf, "customer"))
+    return rtree.buffered(base.tree, base.searched)
+
+
+@query(nearest(held("orders"), asked("customer", step=1)))
+def updatable_rtree_static_objects(spark, sf):
+    """The comparison method where objects rest: only moved queries search."""
+    base = methods.UpdatableRTree(points(spark, sf, "orders"), tables.queries(spark, sf, "customer"))
+    base.step()
+    return base.step(None, turns(spark, sf, "customer"))
+
+
+@query(nearest(held("orders"), asked("supplier")))
+def snapshot_rtree_depth_first(spark, sf):
+    return rtree.knn(rtree.bulk_load(points(spark, sf, "orders")), tables.queries(spark, sf, "supplier"), depth_first=True)
+
+
 @query()
 def rtree_io(spark, sf):
     obj = points(spark, sf, "orders")
@@ -683,9 +805,41 @@ _analytic("analytic_memory", "CAST(10000 * (40 + side * 0.25 * 8) + 10000 * 16 +
 _analytic("analytic_max_queries", "CAST(floor((1048576 - 10000 * 16 - 1000 * 40) / (40 + side * 0.25 * 8)) AS DOUBLE)", lambda g, s: analytic.max_queries(1_048_576, 40, s * 0.25, 8, 10_000, 16, 1000))
 
 
-@query()
+def _interval_sql() -> str:
+    g, p, u = "1296.0", "ceil(ceil(100000 / 1296.0) / 256)", "(i * 10000 / 30.0)"
+    cells = f"({g} * (1 - pow(1 - 1 / {g}, {u})))"
+    crossing = "least(1.0, 0.000025 * i * 4 / pi() * 36)"
+    per = f"(2 * least({g} * {p}, {cells} * {p}) + 2 * {crossing} * {u} * {p} + least({g} * {p}, {g} * (1 - pow(1 - 9.0 / {g}, least(10000.0, {u}))) * {p}))"
+    return f"SELECT CAST(i AS BIGINT) AS interval, round({per}, 3) AS per_epoch, round({per} * floor(3600.0 / i), 3) AS in_all FROM (SELECT unnest([15, 30, 60, 120, 300]) AS i)"
+
+
+@query(_interval_sql())
 def interval_sweep(spark, sf):
-    return analytic.interval_sweep(spark)
+    return analytic.interval_sweep(spark).select("interval", F.round("per_epoch", 3).alias("per_epoch"), F.round("in_all", 3).alias("in_all"))
+
+
+INTERVALS = (3600, 6 * 3600, 24 * 3600, 72 * 3600)
+
+
+@query(
+    " UNION ALL ".join(
+        f"SELECT CAST({i} AS BIGINT) AS seconds, count(DISTINCT e) AS epochs, CAST(sum(n) AS BIGINT) AS updates, count(*) AS collapsed, round(count(*) / count(DISTINCT e), 6) AS mean_buffer FROM (SELECT CAST(floor(epoch(ts) / {i}) AS BIGINT) AS e, oid, count(*) AS n FROM ({tables.stream_sql('events')}) GROUP BY 1, 2)" for i in INTERVALS
+    )
+)
+def interval_on_events(spark, sf):
+    """What the evaluation interval trades: epochs to run against updates that collapse in the buffer."""
+    return buffer.trade_off(tables.updates(spark, sf, "events"), INTERVALS)
+
+
+BUDGETS = (1 << 18, 1 << 19, 1 << 20, 1 << 22)
+
+
+@query("SELECT CAST(b AS BIGINT) AS budget, CAST(i AS BIGINT) AS interval, CAST(floor(greatest(b - i * 333 * 16 - i * 33 * 40, 0) / (40 + 9.0 * 8)) AS DOUBLE) AS queries FROM (SELECT unnest([262144, 524288, 1048576, 4194304]) AS b), (SELECT unnest([5, 15, 30, 60]) AS i)")
+def memory_sweep(spark, sf):
+    """How many queries a memory budget holds beside the buffers that fill in an interval."""
+    both = spark.createDataFrame([(b, i) for b in BUDGETS for i in (5, 15, 30, 60)], "budget long, interval long")
+    room = analytic.max_queries(F.col("budget"), 40, 9.0, 8, F.col("interval") * 333, 16, F.col("interval") * 33)
+    return both.select("budget", "interval", room.cast("double").alias("queries"))
 
 
 _COUNTS = f"SELECT {CELL} AS cell, ceil(count(*) / 256.0) AS p FROM ({held('orders')}) GROUP BY 1"
@@ -733,6 +887,18 @@ def work_counters(spark, sf):
     return counters.work(e, m.queries)
 
 
+@query(
+    f"WITH p AS (SELECT oid, {cell_of('x0', 'y0')} AS c0, {cell_of('x1', 'y1')} AS c1 FROM ({pairs_sql()})), r AS ({_REGION}), o AS (SELECT {CELL} AS cell, count(*) AS n FROM ({held('orders', 1)}) GROUP BY 1) "
+    f"SELECT (SELECT count(*) FROM p JOIN r ON cell = c0) + (SELECT count(*) FROM p JOIN r ON cell = c1 WHERE c0 <> c1) AS flush_pairs, (SELECT CAST(sum(n) AS BIGINT) FROM ({_UNDER}) JOIN o USING (cell)) AS probed_pairs, "
+    f"(SELECT count(*) FROM ({held('orders', 1)}), ({reach_sql()}) WHERE affected = 1 AND {KEYS['l2']} <= {_BOUND}) AS candidates"
+)
+def pair_counters(spark, sf):
+    """Object-query pairs that an epoch looks at: in the flush, under the reaches' cells, and within the reaches."""
+    before = build(spark, sf)
+    m, e = _epoch(spark, sf)
+    return counters.pairs(e, before.region, m.objects, GRID)
+
+
 @query("SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")
 def exactness_zero(spark, sf):
     now = OBJ.at(points(spark, sf, "orders"), 1).drop("moved")
@@ -754,6 +920,24 @@ for _how in ("rollup", "cube"):
     )
 
 
+query(f"SELECT tile, band, CAST(grouping(tile) * 2 + grouping(band) AS BIGINT) AS level, count(*) AS n, CAST(sum(io) AS BIGINT) AS io FROM ({_LOAD}) GROUP BY GROUPING SETS ((tile), (band), ())", "io_grouping_sets")(
+    lambda spark, sf: counters.report(_loads(spark, sf), ("tile", "band"), "sets")
+)
+
+
+@query(f"SELECT epoch, count(DISTINCT oid) AS n_objects, count(DISTINCT {CELL}) AS n_cells FROM ({tables.stream_sql('lineitem')}) GROUP BY epoch")
+def distinct_counts(spark, sf):
+    return buffer.distinct(tables.updates(spark, sf, "lineitem"), GRID)
+
+
+@query(
+    f"SELECT oid, seq, count(*) OVER (PARTITION BY oid ORDER BY ts, seq ROWS BETWEEN 4 PRECEDING AND CURRENT ROW) AS last_5, count(*) OVER (PARTITION BY oid ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS last_day FROM ({tables.stream_sql('events')})"
+)
+def sliding_activity(spark, sf):
+    """Each update beside its object's activity: by rows and by time."""
+    return buffer.activity(tables.updates(spark, sf, "events"), 5, 86400)
+
+
 # surrounding operators --------------------------------------------------------------------------------------
 
 
@@ -785,11 +969,18 @@ def idle_sessions(spark, sf):
     return buffer.sessions(tables.updates(spark, sf, "events"), "12 hours")
 
 
-@query()
+@query(
+    f"""WITH RECURSIVE e AS (SELECT epoch_us(ts) AS t, row_number() OVER (ORDER BY ts, seq) AS rn FROM ({tables.stream_sql('events')}) WHERE ts IS NOT NULL),
+f(start, stop) AS (SELECT (SELECT min(t) - 1 FROM e), least((SELECT min(t) - 1 FROM e) + 21600000000, coalesce((SELECT t FROM e WHERE rn = 50), 9223372036854775807))
+UNION ALL SELECT f.stop, least(f.stop + 21600000000, coalesce(n.t, 9223372036854775807)) FROM f JOIN (SELECT max(t) AS last FROM e) m ON f.stop < m.last
+LEFT JOIN LATERAL (SELECT count(*) AS c FROM e WHERE e.t <= f.stop) k ON TRUE LEFT JOIN e n ON n.rn = k.c + 50)
+SELECT start, stop FROM f"""
+)
 def capacity_epochs(spark, sf):
+    """Epochs (start, stop] in microseconds: every 6 hours, or when 50 updates are in the buffer."""
     ups = tables.updates(spark, sf, "events")
     found = buffer.by_capacity(ups, None, 6 * 3600, 50)
-    return spark.createDataFrame(found, "start timestamp, stop timestamp")
+    return spark.createDataFrame(found, "start timestamp, stop timestamp").select(F.unix_micros("start").alias("start"), F.unix_micros("stop").alias("stop"))
 
 
 @query(f"SELECT CAST(sum(CASE WHEN epoch < 151 THEN 1 ELSE 0 END) AS BIGINT) AS late, CAST(sum(CASE WHEN epoch >= 151 THEN 1 ELSE 0 END) AS BIGINT) AS used FROM ({tables.stream_sql('lineitem')}) u JOIN (SELECT oid, max(epoch) AS last FROM ({tables.stream_sql('lineitem')}) WHERE epoch < 151 GROUP BY oid) v USING (oid)")

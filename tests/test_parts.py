@@ -24,12 +24,17 @@ def test_rtree_search_and_updates():
     moved = rng.choice(700, 200, replace=False)
     nx, ny = rng.integers(0, 1000, 200), rng.integers(0, 1000, 200)
     ways = tree.update(moved, nx, ny, slack=20)
-    assert ways["inside"] + ways["enlarged"] + ways["sibling"] + ways["reinserted"] == 200
+    assert ways["inside"] + ways["enlarged"] + ways["sibling"] + ways["reinserted"] == 200 and ways["io"] >= 400
     x[moved], y[moved] = nx, ny
+    more = rng.integers(0, 1000, (90, 2))
+    assert tree.update(np.arange(700, 790), more[:, 0].copy(), more[:, 1].copy())["inserted"] == 90
+    x, y = np.concatenate([x, more[:, 0]]), np.concatenate([y, more[:, 1]])
+    sizes = np.bincount(tree.leaf)
+    assert sizes.max() <= 16 and sizes.sum() == 790
     for qx, qy in rng.integers(0, 1000, (20, 2)):
         found, trace = tree.search(int(qx), int(qy), 7)
         assert found == sorted(((int(a) - int(qx)) ** 2 + (int(b) - int(qy)) ** 2, i) for i, (a, b) in enumerate(zip(x, y)))[:7]
-        assert trace
+        assert trace and tree.depth_first(int(qx), int(qy), 7)[0] == found
 
 
 def test_baselines_agree(spark, sf_dir):
