@@ -11,7 +11,7 @@ from ..world import EVERYWHERE, Grid
 
 def query_cells(active: DataFrame, grid: Grid, metric: Metric = L2, radius: str = "reach") -> DataFrame:
     """active exploded to the cells within its radius."""
-    return active.withColumn("cell", F.explode(grid.cover(F.col("qx"), F.col("qy"), F.col(radius), metric)))
+    return grid.spread(active, "qx", "qy", F.col(radius), metric)
 
 
 def candidates(objects: DataFrame, active: DataFrame, grid: Grid, metric: Metric = L2) -> DataFrame:
@@ -51,7 +51,7 @@ def window_query(points: DataFrame, windows: DataFrame, grid: Grid) -> DataFrame
 def region_grid(queries: DataFrame, grid: Grid, metric: Metric = L2) -> DataFrame:
     """(cell, qid) of the cells under each query's answer disc; underfull queries stand in the wildcard cell."""
     radius = F.when(F.col("ar2").isNotNull(), metric.length(F.col("ar2")))
-    return queries.select(F.explode(grid.cover(F.col("qx"), F.col("qy"), radius, metric, F.col("ar2"))).alias("cell"), "qid")
+    return grid.spread(queries.select("qid", "qx", "qy", "ar2"), "qx", "qy", radius, metric, F.col("ar2")).select("cell", "qid")
 
 
 def grid_lists(region: DataFrame) -> DataFrame:

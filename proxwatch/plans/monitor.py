@@ -197,10 +197,11 @@ class SharedMonitor:
         cells = keep(shared_join.query_cells(near.select("qid", "qx", "qy", "k", "reach"), self.grid, self.metric))
         tiles, some = None, True
         if self.durable:
-            # one small row: the tiles under any reach (as many as the store has, at most) and whether any query starts anew
+            # the tiles under any reach (as many rows as the store has tiles, at most), and -1 if any query starts anew
             tile = self.grid.tile(F.col("cell"), self._store.tiles, self._store.how)
-            tiles = sorted(r[0] for r in cells.select(tile.alias("t")).distinct().collect())
-            some = bool(anew.limit(1).count())
+            tiles = sorted(r[0] for r in cells.select(tile.alias("t")).union(anew.select(F.lit(-1))).distinct().collect())
+            some = -1 in tiles
+            tiles = [t for t in tiles if t >= 0]
             held = self._store.read(manifest, tiles)
         else:
             held = held.withColumn("cell", self.grid.cell(F.col("x"), F.col("y")))
