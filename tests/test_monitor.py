@@ -103,3 +103,70 @@ def test_empty_tables(spark):
     o, q = spark.createDataFrame([], OBJECTS), spark.createDataFrame([(1, 5, 5, 2)], QUERIES)
     assert snapshot.knn_grid(o, q, Grid(4, 400), 2).count() == 0
     assert snapshot.knn_grid(spark.createDataFrame([(1, 1, 1)], OBJECTS), q.limit(0), Grid(4, 400), 2).count() == 0
+
+
+def test_failed_epoch_leaves_no_trace(spark, monkeypatch):
+    """An epoch that fails before its commit changes nothing, and the same updates tried again give the right answers."""
+    rng = random.Random(4)
+    o = {i: (rng.randrange(1000), rng.randrange(1000)) for i in range(60)}
+    q = [(i, rng.randrange(1000), rng.randrange(1000), 3) for i in range(8)]
+    m = SharedMonitor(spark.createDataFrame([(i, *p) for i, p in o.items()], OBJECTS), spark.createDataFrame(q, QUERIES), Grid(5, 1000))
+    moved = {i: (rng.randrange(1000), rng.randrange(1000)) for i in range(0, 60, 3)}
+    updates = spark.createDataFrame([(i, *p) for i, p in moved.items()], OBJECTS)
+    old = answers(m.answers)
+    real = m._folder.commit
+    monkeypatch.setattr(m._folder, "commit", lambda manifest: (_ for _ in ()).throw(OSError("the disk is gone")))
+    with pytest.raises(OSError):
+        m.step(updates, epoch=0)
+    assert m.epoch == -1 and answers(m.answers) == old
+    monkeypatch.setattr(m._folder, "commit", real)
+    assert m.step(updates, epoch=0) and m.step(updates, epoch=0) is None
+    want = brute([(i, *p) for i, p in (o | moved).items()], q)
+    assert answers(m.answers) == want
+    again = SharedMonitor.restore(spark, m.path)
+    assert again.epoch == 0 and answers(again.answers) == want
+    for epoch in range(1, 4):
+        again.step(spark.createDataFrame([(epoch, 5, 5)], OBJECTS), epoch=epoch)
+    assert len(again._folder.versions()) == 2 and len([p for p in again._folder.names("parts") if "queries" in p]) == 2
+    again.close()
+    assert not again._folder.names()
+
+
+def test_updates_without_a_single_position(spark):
+    """Two updates of an id count as one, and rows without an id or a coordinate as none."""
+    m = SharedMonitor(spark.createDataFrame([(1, 10, 10), (2, 50, 50)], OBJECTS), spark.createDataFrame([(1, 0, 0, 2)], QUERIES), Grid(4, 400))
+    m.step(spark.createDataFrame([(1, 20, 20), (1, 90, 90), (2, None, 5), (None, 1, 1)], OBJECTS))
+    assert answers(m.answers) == {1: [2, 1]} and m.objects.count() == 2
+    late = spark.createDataFrame([(1, 7, 7, 2, 1), (1, 60, 60, 1, 9)], "oid long, x long, y long, ts long, seq long")
+    m.step(late)
+    assert answers(m.answers) == {1: [1, 2]}
+
+
+def test_only_tiles_under_reaches_are_read(spark):
+    """A local epoch opens the files of few tiles, rewrites fewer, and holds no nested-loop join."""
+    from proxwatch.plans import checks
+
+    objects = [(i * 40 + j, i * 25, j * 25) for i in range(40) for j in range(40)]
+    m = SharedMonitor(spark.createDataFrame(objects, OBJECTS), spark.createDataFrame([(1, 60, 60, 4), (2, 900, 900, 4)], QUERIES), Grid(20, 1000), tiles=25)
+    before = dict(m._manifest["tiles"])
+    e = m.step(spark.createDataFrame([(0, 61, 61)], OBJECTS))
+    assert [r["qid"] for r in e.active.collect()] == [1] and len(e.tiles) <= 4 < len(before)
+    changed = [t for t in before if m._manifest["tiles"][t] != before[t]]
+    assert 1 <= len(changed) <= 2
+    files = m._store.read(m._manifest, e.tiles).inputFiles()
+    assert files and len({f.split("tile=")[1].split("/")[0] for f in files}) == len(e.tiles)
+    checks.assert_lacks(e.answers, "NestedLoopJoin", "CartesianProduct")
+    found = shared_join.within(m._store.read(m._manifest, e.tiles), shared_join.query_cells(e.active, m.grid))
+    checks.assert_lacks(found, "NestedLoopJoin", "CartesianProduct")
+    assert answers(m.answers) == brute([(o, *((61, 61) if o == 0 else (x, y))) for o, x, y in objects], [(1, 60, 60, 4), (2, 900, 900, 4)])
+
+
+def test_trends(spark, sf_dir):
+    """Shared pages hardly grow with k and the queries; where objects rest both methods evaluate the moved queries only; all answers are exact."""
+    from proxwatch import workloads
+
+    at = lambda **over: {r[1]: r for r in workloads.point(spark, "t", 0, ("shared", "rtree"), check=True, sf_dir=sf_dir.replace("0.001", "0.01"), **over)}
+    small, large, still = at(k=1, queries=0.2), at(k=10), at(obj_pct=0, qry_pct=10)
+    assert all(r[7] == 0 for rows in (small, large, still) for r in rows.values())
+    assert large["shared"][5] < 1.5 * small["shared"][5]
+    assert still["shared"][6] == still["rtree"][6] < large["rtree"][6]

@@ -13,7 +13,7 @@ from proxwatch.plans import checks
 from proxwatch.plans.monitor import SharedMonitor
 from proxwatch.sources import tables
 from proxwatch.state import ObjectStore
-from proxwatch.streaming import engine
+from proxwatch.streaming import engine, sinks
 from proxwatch.world import Grid
 
 
@@ -102,3 +102,43 @@ def test_capacity_epochs_do_not_stop(spark):
     at = [r["ts"] for r in ups.orderBy("seq").collect()]
     assert all(sum(s < t <= e for t in at[4 * i : 4 * i + 4]) == 4 for i, (s, e) in enumerate(found))
     assert len(buffer.by_capacity(ups, ups.filter("id % 2 = 0"), 14, 3)) == len(buffer.by_capacity(ups, None, 14, 3))
+
+
+def test_stream_restart_and_both_sides(spark, tmp_path):
+    """A monitor that is opened again after some batches goes on where it was; query updates stream too; a failed sink repeats its epoch."""
+    rng = random.Random(2)
+    q = [(i, rng.randrange(1000), rng.randrange(1000), 3) for i in range(6)]
+    schema = "side string, oid long, x long, y long, ts timestamp, seq long"
+    stamp = pd.Timestamp("2024-01-01")
+    batches, objects, queries = [], {}, {i: (x, y) for i, x, y, _ in q}
+    for b in range(4):
+        rows = [("o", i, rng.randrange(1000), rng.randrange(1000), stamp + pd.Timedelta(hours=b, seconds=i), i) for i in rng.sample(range(40), 15)]
+        rows += [("q", i, rng.randrange(1000), rng.randrange(1000), stamp + pd.Timedelta(hours=b), i) for i in rng.sample(range(6), 2)]
+        for side, i, x, y, _, _ in rows:
+            (objects if side == "o" else queries)[i] = (x, y)
+        late = [("o", rows[0][1], 1, 1, stamp - pd.Timedelta(hours=1), 0)] if b else []
+        batches.append(spark.createDataFrame([*rows, *late, ("o", 99, None, 3, stamp, 1)], schema))
+    m = SharedMonitor(spark.createDataFrame([], "oid long, x long, y long"), spark.createDataFrame(q, "qid long, qx long, qy long, k int"), Grid(5, 1000), path=str(tmp_path / "state"))
+    failed = []
+
+    def sink(answers, epoch):
+        if epoch == 2 and not failed:
+            failed.append(epoch)
+            raise OSError("no room")
+        sinks.each(sinks.parquet(str(tmp_path / "out")), sinks.nested_json(str(tmp_path / "json")))(answers, epoch)
+
+    for b, rows in enumerate(batches):
+        run = engine.Engine(SharedMonitor.restore(spark, m.path), sink)
+        try:
+            run.batch(rows, b)
+        except OSError:
+            run = engine.Engine(SharedMonitor.restore(spark, m.path), sink)
+            assert run.done == b - 1
+            run.batch(rows, b)
+        run.batch(rows, b)  # delivered twice
+    assert failed and run.unusable == 4 and run.done == 3
+    now = spark.createDataFrame([(i, *p) for i, p in objects.items()], "oid long, x long, y long")
+    asked = spark.createDataFrame([(i, *p, 3) for i, p in queries.items()], "qid long, qx long, qy long, k int")
+    rows = lambda df: sorted(map(tuple, df.select("qid", "rk", "oid", "d2").collect()))
+    assert rows(run.monitor.answers) == rows(snapshot.knn_brute(now, asked, 3))
+    assert sorted(r["epoch"] for r in spark.read.parquet(str(tmp_path / "out")).select("epoch").distinct().collect()) == [0, 1, 2, 3]
