@@ -36,6 +36,21 @@ NOTICES = {
     "rights-reserved": "All rights reserved.",
 }
 
+_MIT_GRANT = "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:"
+_MIT_WARRANTY = "THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."
+_BSD_GRANT = "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution."
+_BSD_NAMES = "3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission."
+_BSD_WARRANTY = "THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."
+#: Whole license texts by identifier, without the lines that name a holder.
+TEXTS = {
+    "MIT-text": f"{_MIT_GRANT} The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. {_MIT_WARRANTY}",
+    "BSD-2-Clause-text": f"{_BSD_GRANT} {_BSD_WARRANTY}",
+    "BSD-3-Clause-text": f"{_BSD_GRANT} {_BSD_NAMES} {_BSD_WARRANTY}",
+    "ISC-text": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. THE SOFTWARE IS PROVIDED \"AS IS\" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE.",
+    "Zlib-text": "This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions: 1. The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required. 2. Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software. 3. This notice may not be removed or altered from any source distribution.",
+    "Unlicense-text": f"This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means. In jurisdictions that recognize copyright laws, the author or authors of this software dedicate any and all copyright interest in the software to the public domain. We make this dedication for the benefit of the public at large and to the detriment of our heirs and successors. We intend this dedication to be an overt act of relinquishment in perpetuity of all present and future rights to this software under copyright law. {_MIT_WARRANTY}",
+}
+
 
 @dataclass
 class Template:
@@ -59,11 +74,12 @@ class Template:
 
 
 def words(text: str) -> list[str]:
-    return WORD.findall(text.lower())
+    """The lower-cased words, one for each match in the text itself."""
+    return [w.lower() for w in WORD.findall(text)]
 
 
 def templates(notices: dict[str, str] | None = None) -> list[Template]:
-    return [Template(name, words(text)) for name, text in (notices or NOTICES).items()]
+    return [Template(name, words(text)) for name, text in (notices or NOTICES | TEXTS).items()]
 
 
 def align(a: list[str], b: list[str]) -> list[tuple[int, int]]:
@@ -125,8 +141,8 @@ def scan(text: str, wanted: list[Template], coverage: int = COVERAGE) -> list[tu
     near = [t for t in wanted if any(m in low for m in t.marks)]
     if not near:
         return []
-    spots = list(WORD.finditer(low))
-    ws = [m.group() for m in spots]
+    spots = list(WORD.finditer(text))
+    ws = [m.group().lower() for m in spots]
     where: dict[str, list[int]] = {}
     vocabulary = frozenset().union(*(t.distinct for t in near))
     for i, w in enumerate(ws):
@@ -160,10 +176,11 @@ def scan(text: str, wanted: list[Template], coverage: int = COVERAGE) -> list[tu
 
 
 def find(docs: DataFrame, notices: dict[str, str] | None = None, coverage: int = COVERAGE) -> DataFrame:
-    """doc_id, n_notices, license (of the best coverage, then the longest) and every notice with its span.
+    """doc_id, n_notices, license (of the best coverage, then of the most words, then the last by name) and every notice with its span.
 
-    One row a document; null and empty texts have no notices. Offsets count characters of the lower-cased text.
-    Repeated rows are scanned alike.
+    One row a document; null and empty texts have no notices, and a text of any length is scanned whole. Offsets count
+    characters of the text itself. Repeated rows are scanned alike; an empty table gives an empty result; other
+    columns are not read, whatever their names.
     """
     kind = docs.schema["doc_id"].dataType.simpleString()
     wanted = templates(notices)
