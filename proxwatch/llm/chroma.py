@@ -256,7 +256,12 @@ def search(prints: DataFrame, is_query, max_error: float = MAX_ERROR, least: int
 
 
 def search_vectors(rows: DataFrame, id_col: str = "vec_id", media_col: str = "embedding", decode: Callable = melody) -> DataFrame:
-    """The query's result: every recording with its class, the number of other query classes that it aligns with and the best of them."""
+    """The query's result: every recording with its class, the number of other query classes that it aligns with and the best of them.
+
+    Best is the least bit error, then the least query and offset. Null, empty or short media have an empty print and align with
+    nothing; recordings of any length are taken whole; repeated rows are one class; an empty table gives an empty
+    result; other columns are not read, whatever their names.
+    """
     prints = fingerprints(rows, id_col, media_col, decode)
     pairs, member = search(prints, lambda c: F.coalesce(c % 100 == 0, F.lit(False)))
     other = pairs.filter("query_class <> class_id")

@@ -147,7 +147,12 @@ def place(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 
 
 def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Pieces of every document with their places; an empty table gives an empty result."""
+    """Pieces of every document with their places.
+
+    Texts of any length are cut into as many pieces as they need; pieces of equal length take their slots in the order of a
+    hash, so ties change no sequence's fill; repeated rows are packed each; an empty table gives an empty
+    result; other columns are not read, whatever their names.
+    """
     return place(settle(pieces(docs, tokenizer, capacity, id_col, text_col)), capacity)
 
 
