@@ -66,11 +66,16 @@ def mine(pages: DataFrame, labels: DataFrame, min_confidence: float = 0.6, min_p
     host, path = parts(F.col("url"))
     judged = labels.groupBy("doc_id").agg(F.max(((F.col("quality") == 0) | (F.col("toxic") == 1)).cast("int")).alias("bad"))
     joined = pages.select(F.col("page_id").alias("doc_id"), tokens(F.col("url"), host, path).alias("tokens")).join(judged, "doc_id").filter("size(tokens) > 0 and bad is not null")
-    joined = settle(joined)
+    joined = settle(joined.withColumn("page", F.monotonically_increasing_id()))
     total = joined.count()
     often = joined.filter("bad = 1").select(F.explode("tokens").alias("token")).groupBy("token").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_pages)
-    spread = joined.select(F.monotonically_increasing_id().alias("page"), "bad", F.explode("tokens").alias("token")).join(often, "token", "left_semi")
-    joined = spread.groupBy("page", "bad").agg(F.sort_array(F.collect_list("token")).alias("tokens"))
+    spread = settle(joined.select("page", "bad", F.explode("tokens").alias("token")).join(often.select("token"), "token", "left_semi"))
+    # tokens of exactly the same pages say the same: one of them is mined for all, or n of them would make 2^n item sets
+    same = ["n", "h1", "h2"]
+    alike = spread.groupBy("token").agg(F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("page")).alias("h1"), F.bit_xor(F.xxhash64("page", F.lit(1))).alias("h2"))
+    named = alike.groupBy(*same).agg(F.min("token").alias("named"))
+    alike = settle(alike.join(named, same).select("named", "token"))
+    joined = spread.join(alike.filter("token = named"), "token", "left_semi").groupBy("page", "bad").agg(F.sort_array(F.collect_list("token")).alias("tokens"))
     items = settle(joined.select(F.when(F.col("bad") == 1, F.concat("tokens", F.array(F.lit(BAD)))).otherwise(F.col("tokens")).alias("items")))
     schema = "rule_id long, antecedent array<string>, confidence double, support double"
     if not items.limit(1).count():
@@ -84,7 +89,13 @@ def mine(pages: DataFrame, labels: DataFrame, min_confidence: float = 0.6, min_p
     subsets = found.filter("size(antecedent) > 1").select("rule_id", "confidence", F.explode(short).alias("subset"))
     other = found.select(F.col("antecedent").alias("subset"), F.col("confidence").alias("least"))
     idle = subsets.join(other, "subset").filter("least >= confidence").select("rule_id").distinct()
-    return settle(found.join(idle, "rule_id", "left_anti").select("rule_id", "antecedent", "confidence", "support"))
+    kept = found.join(idle, "rule_id", "left_anti")
+    # each mined token stands for all that are alike: a rule for every choice of them
+    choice = kept.select("rule_id", F.explode("antecedent").alias("named")).join(alike, "named").groupBy("rule_id", "named").agg(F.sort_array(F.collect_list("token")).alias("t"))
+    choices = choice.groupBy("rule_id").agg(F.collect_list("t").alias("lists"))
+    every = F.aggregate("lists", F.array(F.array().cast("array<string>")), lambda made, t: F.flatten(F.transform(made, lambda m: F.transform(t, lambda x: F.concat(m, F.array(x))))))
+    whole = kept.join(choices, "rule_id").select(F.explode(every).alias("antecedent"), "confidence", "support")
+    return settle(whole.select(F.monotonically_increasing_id().alias("rule_id"), F.sort_array("antecedent").alias("antecedent"), "confidence", "support"))
 
 
 def match(urls: DataFrame, rules: DataFrame) -> DataFrame:
@@ -100,8 +111,10 @@ def match(urls: DataFrame, rules: DataFrame) -> DataFrame:
 def judge(pages: DataFrame, labels: DataFrame, explicit: tuple[Rule, ...] = RULES, **mining) -> DataFrame:
     """page_id, host, path, rule, verdict and the mined confidence of every page.
 
-    The longest explicit rule that fits decides; else a mined rule blocks, and what neither touches is allowed. Repeated
-    rows are judged alike; a null url has empty parts and no tokens.
+    The longest explicit rule that fits decides (of equally long ones the last by text); else a mined rule blocks, and what neither
+    touches is allowed; of several mined rules the most confident is reported. Repeated rows are judged alike; a null
+    url has empty parts and no tokens; urls of any length are taken whole; empty tables give an empty result or no
+    mined rule; other columns, whatever their names, are not read.
     """
     host, path = parts(F.col("url"))
     rules = mine(pages, labels, **mining)
