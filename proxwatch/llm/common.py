@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import sys
 import tempfile
 import uuid
@@ -19,6 +18,7 @@ cloudpickle.register_pickle_by_value(sys.modules["proxwatch"])
 SPACES = r"[\x20\x09-\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _written: list[tuple[SparkSession, str]] = []
 
 
@@ -26,17 +26,34 @@ def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: the cluster's checkpoint dir, or a local one where none is set."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not (sc.master == "local" or sc.master.startswith("local[")):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoint-"))
     return sc.getCheckpointDir()
 
 
-def settle(df: DataFrame) -> DataFrame:
-    """Write df as a table in the shared folder and read it back: cuts lineage, survives lost executors."""
+def free_name(df: DataFrame, wanted: str) -> str:
+    """A column name that no column of df has, whatever its case: wanted, or wanted with underscores before it."""
+    taken = {c.lower() for c in df.columns}
+    while wanted.lower() in taken:
+        wanted = f"_{wanted}"
+    return wanted
+
+
+def settle(df: DataFrame, codec: str = "zstd") -> DataFrame:
+    """Write df as a table in the shared folder and read it back: cuts lineage, survives lost executors.
+
+    The shuffle files of the writing job go as soon as it ends: nothing reads them again.
+    """
     spark = df.sparkSession
-    gc.collect()
-    spark._jvm.System.gc()  # lets the context cleaner drop the shuffle files of plans that are done
     path = f"{shared_dir(spark)}/table-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
+    before = spark.conf.get(CLEANUP)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.option("compression", codec).parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
     if not _written:
         atexit.register(_clean)
     _written.append((spark, path))
@@ -63,6 +80,20 @@ def _clean() -> None:
             return
 
 
+def identified(docs: DataFrame) -> tuple[DataFrame, str]:
+    """docs with a column (long) that is distinct for every row, in the order of doc_id (null first), and that column's name.
+
+    Where the doc_ids are longs, distinct and not null they serve. Else a copy of docs is written in order, and the
+    rows are numbered as they are written; rows of equal doc_id and text may take each other's places.
+    """
+    row = free_name(docs, "row")
+    odd = docs.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1 or doc_id is null")
+    if docs.schema["doc_id"].dataType.simpleString() in ("bigint", "int", "smallint", "tinyint") and not odd.limit(1).count():
+        return docs.withColumn(row, F.col("doc_id").cast("long")), row
+    order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text")]
+    return settle(docs.repartitionByRange(*order).sortWithinPartitions(*order).withColumn(row, F.monotonically_increasing_id())), row
+
+
 def salts(spark: SparkSession) -> int:
     """Ways in which a hot group is split: as many as shuffle partitions, 32 at least."""
     return max(32, int(spark.conf.get("spark.sql.shuffle.partitions")))
@@ -76,17 +107,18 @@ def salted_rank(df: DataFrame, keys: list[str], order: list[str], name: str = "r
     the rank is a deterministic numbering, not the global order. Keys may be null.
     """
     n = split or salts(df.sparkSession)
-    salted = df.withColumn("_salt", F.pmod(F.xxhash64(*order), F.lit(n)).cast("int"))
-    group = [*keys, "_salt"]
-    counts = salted.groupBy(*group).agg(F.count(F.lit(1)).alias("_n"))
-    before = Window.partitionBy(*keys).orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
-    shifts = counts.select(*[F.col(k).alias(f"_{k}") for k in group], F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_shift"))
-    local = salted.withColumn("_local", F.row_number().over(Window.partitionBy(*group).orderBy(*order)))
-    same = [local[k].eqNullSafe(shifts[f"_{k}"]) for k in keys] + [local["_salt"] == shifts["__salt"]]
-    on = same[0]
-    for c in same[1:]:
-        on = on & c
-    return local.join(shifts, on).withColumn(name, F.col("_shift") + F.col("_local") - 1).select(*df.columns, name)
+    at = {c: f"c{i}" for i, c in enumerate(df.columns)}  # plain names: no column of df can clash with ours
+    plain, keys, order = df.toDF(*at.values()), [at[k] for k in keys], [at[o] for o in order]
+    salted = plain.withColumn("salt", F.pmod(F.xxhash64(*order), F.lit(n)).cast("int"))
+    group = [*keys, "salt"]
+    counts = salted.groupBy(*group).agg(F.count(F.lit(1)).alias("n"))
+    before = Window.partitionBy(*keys).orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
+    shifts = counts.select(*[F.col(k).alias(f"of_{k}") for k in group], F.coalesce(F.sum("n").over(before), F.lit(0)).alias("shift"))
+    local = salted.withColumn("local", F.row_number().over(Window.partitionBy(*group).orderBy(*order)))
+    on = local["salt"] == shifts["of_salt"]
+    for k in keys:
+        on = on & local[k].eqNullSafe(shifts[f"of_{k}"])
+    return local.join(shifts, on).select(*at.values(), (F.col("shift") + F.col("local") - 1).alias("rank")).toDF(*df.columns, name)
 
 
 def words(text: Column) -> Column:
@@ -119,4 +151,5 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         discard(label)
         label = jumped.select("node", "component")
         if not moved:
+            discard(both)
             return label

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import salted_rank
+from .common import free_name, salted_rank
 
 BLOCK = 32
 
@@ -91,7 +91,9 @@ def mix(docs: DataFrame, weights: dict | None = None, by: str = "source", order:
     """docs + mix_slot (long, one block each) and mix_place (long, place in the block): the order of the mixture.
 
     weights: source -> target weight; sources that it lacks, and all where it is None, weigh
-    (documents ** tempering). A null source is a source of its own. Repeated rows keep places of their own. The
+    (documents ** tempering). A null source is a source of its own. Repeated rows, and rows of equal order columns, keep
+    places of their own; texts are not read, whatever their length; an empty table stays empty. The two columns are the
+    last; a column of docs that has such a name, in any case, stays, and ours gets underscores before it. The
     counts per source go to the driver: one row a source. The schedule of all blocks is made there and sent with the
     tasks: 8 bytes a block. period has no effect, as nothing repeats; calls may still name it.
     """
@@ -100,22 +102,24 @@ def mix(docs: DataFrame, weights: dict | None = None, by: str = "source", order:
     if any(w <= 0 for w in aims.values()):
         raise ValueError("target weights must be positive")
     slots = places({s: -(-n // block) for s, n in counts.items()}, aims)
-    ranked = salted_rank(docs, [by], [*order], "_rank")
-    schema = ranked.drop("_rank").withColumns({"mix_slot": F.lit(0).cast("long"), "mix_place": F.lit(0).cast("long")}).schema
+    ranked = salted_rank(docs, [by], [*order], free_name(docs, "rank"))
+    own = [free_name(docs, c) for c in ("mix_slot", "mix_place")]
+    names, at = [*docs.columns, *own], docs.columns.index(by)
+    schema = docs.withColumns({c: F.lit(0).cast("long") for c in own}).schema
 
     def put(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            source, rank = np.array(batch.column(by).to_pylist(), object), batch.column("_rank").to_numpy()
+            source, rank = np.array(batch.column(at).to_pylist(), object), batch.column(len(names) - 2).to_numpy()
             slot = np.zeros(len(rank), np.int64)
             for s in set(source.tolist()):
                 mine = np.flatnonzero(source == s) if s is not None else np.array([i for i, x in enumerate(source) if x is None])
                 slot[mine] = slots[s][rank[mine] // block]
-            keep = [i for i, n in enumerate(batch.schema.names) if n != "_rank"]
-            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in keep), pa.array(slot), pa.array(rank % block)], [*(batch.schema.names[i] for i in keep), "mix_slot", "mix_place"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(len(names) - 2)), pa.array(slot), pa.array(rank % block)], names)
 
     return ranked.mapInArrow(put, schema)
 
 
 def in_order(mixed: DataFrame) -> DataFrame:
-    """The mixture laid out: range-partitioned and sorted by slot, without the schedule's columns."""
-    return mixed.repartitionByRange("mix_slot").sortWithinPartitions("mix_slot", "mix_place").drop("mix_slot", "mix_place")
+    """The mixture laid out: range-partitioned and sorted by slot, without the schedule's two columns, which are the last."""
+    slot, place = mixed.columns[-2:]
+    return mixed.repartitionByRange(slot).sortWithinPartitions(slot, place).drop(slot, place)
