@@ -17,17 +17,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, settle
+from .common import discard, free_name, identified, settle
 from .shingles import U, mix, word_hashes
 
 PERCENT = 80
 MIN_WORDS = 5  # shorter lines are no passages and stay
 BUCKETS = 1 << 22  # of the rarity sketch: one byte each for the executors, whatever the corpus
-HOT = 64  # lines with a word from which it is keyed in pairs
+HOT = 512  # lines with a word from which it is keyed in pairs
 LONG = 64  # distinct words from which hot words are keyed alone
-GROUP = 1 << 21  # rows of a key that one task may hold; larger keys are dealt in pairs of blocks
-TOKEN = (1 << 44) - 1  # bits of a word's hash for ordering and keys; verification reads the words
-FEW = 8  # survivors a line reports per key in the first round
+GROUP = 1 << 16  # rows of a key that one task may hold; larger keys are dealt in pairs of blocks
+BIG = 160  # distinct words from which a line carries a parity bitmap of 512 bits beside that of 128
+PART = 200_000  # survivors that leave a task at once in the second round
+FEW = 64  # survivors a line reports per key in the first round; it then leaves the key's comparisons
 
 
 def _code(count):
@@ -49,17 +50,8 @@ def _buffers(texts: pa.Array, size: int = 2_000_000) -> Iterator[tuple[bytes, in
         yield b"\n".join([*parts, b""]), first, np.cumsum([0, *(len(p) + 1 for p in parts)])[:-1]
 
 
-def rarity(docs: DataFrame) -> np.ndarray:
-    """One code a bucket from the occurrences of its words in all texts: an upper bound of the lines that hold a word."""
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(BUCKETS, np.int64)
-        for batch in batches:
-            for data, _, _ in _buffers(batch.column(0)):
-                token, _, _ = word_hashes(data)
-                total += np.bincount((token & U(BUCKETS - 1)).astype(np.int64), minlength=BUCKETS)
-        used = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(total[used])], ["bucket", "n"])
+def _table(buckets: DataFrame) -> np.ndarray:
+    """One rarity code a bucket from rows (bucket, n): a table of one size, whatever the number of rows."""
 
     def block(rows: pa.Table) -> pa.Table:
         own = rows.column("bucket").to_numpy()
@@ -67,7 +59,7 @@ def rarity(docs: DataFrame) -> np.ndarray:
         codes[own & 0xFFFF] = _code(rows.column("n").to_numpy())
         return pa.table({"block": pa.array([int(own[0]) >> 16], pa.int32()), "codes": pa.array([codes.tobytes()], pa.binary())})
 
-    sums = docs.select("text").mapInArrow(count, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n"))
+    sums = buckets.groupBy("bucket").agg(F.sum("n").alias("n"))
     blocks = sums.withColumn("part", F.shiftright("bucket", 16)).groupBy("part").applyInArrow(block, "block int, codes binary")
     table = np.zeros(BUCKETS, np.uint8)
     for r in blocks.collect():  # 64 rows of 64 KB
@@ -75,6 +67,26 @@ def rarity(docs: DataFrame) -> np.ndarray:
     return table
 
 
+def rarity(docs: DataFrame) -> np.ndarray:
+    """One code a bucket from the occurrences of its words in all texts: an upper bound of the lines that hold a word."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total, held, n = np.zeros(BUCKETS, np.int64), [], 0
+        for batch in batches:
+            for data, _, _ in _buffers(batch.column(0)):
+                held.append((word_hashes(data)[0] & U(BUCKETS - 1)).astype(np.int32))
+                n += len(held[-1])
+                if n > BUCKETS:
+                    total += np.bincount(np.concatenate(held), minlength=BUCKETS)
+                    held, n = [], 0
+        if held:
+            total += np.bincount(np.concatenate(held), minlength=BUCKETS)
+        used = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(total[used])], ["bucket", "n"])
+
+    return _table(docs.select("text").mapInArrow(count, "bucket int, n long"))
+
+
 def _keys(tokens: np.ndarray, code: np.ndarray, pos: np.ndarray, size: np.ndarray, line: np.ndarray, percent: int, hot: int) -> tuple[np.ndarray, ...]:
     """(line, key, position, blocks) of all lines' prefixes; tokens stand by line, then rarest first."""
     need = (size * percent + 99) // 100
@@ -94,20 +106,45 @@ def _keys(tokens: np.ndarray, code: np.ndarray, pos: np.ndarray, size: np.ndarra
     return tuple(np.concatenate(x) for x in zip(*out))
 
 
+def _dealt(line: np.ndarray, key: np.ndarray, place: np.ndarray, code: np.ndarray, home: np.ndarray, group: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(line, key, meta) of prefix entries: those of a key with more rows than a group stand once for each pair of blocks that their own block is in.
+
+    meta: place, side (2 meets all rows of its key, 0 and 1 each other) and a bit for open rows. home: a hash of each line, for its block.
+    """
+    blocks = np.ceil(2.0 ** ((code.astype(np.int64) + 1) / 8) / group).astype(np.int64)
+    many = blocks > 1
+    if not many.any():
+        return line, key, place << 3 | 2 << 1
+    one = ~many
+    n = blocks[many]
+    times = lambda x: np.repeat(x[many], n)
+    own = np.repeat((home[line[many]] % n.astype(U)).astype(np.int64), n)
+    other = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+    low, high = np.minimum(own, other), np.maximum(own, other)
+    side = np.where(own == other, 2, np.where(own < other, 0, 1))
+    split = mix(mix(times(key) + U(1)) + (low << 32 | high).astype(U))
+    join = lambda x, y: np.concatenate([x[one], y])
+    return join(line, times(line)), join(key, split), join(place << 3 | 2 << 1, times(place) << 3 | side << 1)
+
+
 def lines(docs: DataFrame, codes: np.ndarray, percent: int = PERCENT, min_words: int = MIN_WORDS, hot: int = HOT, group: int = GROUP) -> DataFrame:
-    """doc_id, line_no, set key, size, parity bitmap, prefix keys and their positions and block counts of every line of min_words words."""
+    """doc_id, line_no, set key, size, parity bitmap, prefix keys and their meta of every line of min_words words."""
     limit = int(_code(np.array(hot)))
 
     def arrays(ids: pa.Array, row: np.ndarray, no: np.ndarray, line: np.ndarray, token: np.ndarray) -> pa.RecordBatch:
         n = len(row)
         code = codes[(token & U(BUCKETS - 1)).astype(np.int64)]
         # one sort orders by line, rarity and token, and brings repeats together
-        key = np.sort(line << 52 | code.astype(np.int64) << 44 | (token >> U(20)).astype(np.int64))
-        key = key[np.append(True, key[1:] != key[:-1])]
-        line, code, token = key >> 52, (key >> 44 & 255).astype(np.uint8), (key & TOKEN).view(U)
+        key = line << 52 | code.astype(np.int64) << 44 | (token >> U(20)).astype(np.int64)
+        order = np.argsort(key)
+        line, code, token = line[order], code[order], token[order]
+        own = np.append(True, (token[1:] != token[:-1]) | (line[1:] != line[:-1]))
+        line, code, token = line[own], code[own], token[own]
         start = np.searchsorted(line, np.arange(n))
         size = np.diff(np.append(start, len(line)))
         k_line, keys, k_pos, k_code = _keys(token, code, np.arange(len(line)) - start[line], size[line], line, percent, limit)
+        home = mix(mix(ids.take(pa.array(row)).to_numpy(zero_copy_only=False).astype(np.int64).view(U)) + no.astype(U))
+        k_line, keys, meta = _dealt(k_line, keys, k_pos.astype(np.int64), k_code, home, group)
         order = np.argsort(k_line, kind="stable")
         offsets = pa.array(np.searchsorted(k_line[order], np.arange(n + 1)).astype(np.int32))
         mixed = mix(token)
@@ -115,11 +152,13 @@ def lines(docs: DataFrame, codes: np.ndarray, percent: int = PERCENT, min_words:
         side = (mixed >> U(6) & U(1)).astype(bool)
         parity = [np.bitwise_xor.reduceat(np.where(side == x, bit, U(0)), start) for x in (False, True)]
         sums = [np.add.reduceat(x, start) for x in (mix(token + U(3)), mix(token ^ U(0x9E3779B97F4A7C15)))]
-        # key and, packed, its position and blocks
-        extra = k_pos.astype(np.int64) << 32 | np.ceil(2 ** ((k_code + 1) / 8) / group).astype(np.int64)
-        lists = [pa.ListArray.from_arrays(offsets, pa.array(x[order])) for x in (keys.view(np.int64), extra)]
-        cols = [ids.take(pa.array(row)), pa.array(no.astype(np.int32)), *(pa.array(v.view(np.int64)) for v in sums), pa.array(size.astype(np.int32)), *(pa.array(v.view(np.int64)) for v in parity), *lists]
-        return pa.RecordBatch.from_arrays(cols, ["doc_id", "line_no", "k1", "k2", "size", "f1", "f2", "keys", "extras"])
+        big = np.zeros((n, 8), U)
+        far = np.flatnonzero(size[line] >= BIG)
+        np.bitwise_xor.at(big, (line[far], (mixed[far] >> U(7) & U(7)).astype(np.int64)), bit[far])
+        big = pa.array([row.tobytes() if many else None for row, many in zip(big, size >= BIG)] if len(far) else [None] * n, pa.binary())
+        lists = [pa.ListArray.from_arrays(offsets, pa.array(x[order])) for x in (keys.view(np.int64), meta)]
+        cols = [ids.take(pa.array(row)), pa.array(no.astype(np.int32)), *(pa.array(v.view(np.int64)) for v in sums), pa.array(size.astype(np.int32)), *(pa.array(v.view(np.int64)) for v in parity), big, *lists]
+        return pa.RecordBatch.from_arrays(cols, ["doc_id", "line_no", "k1", "k2", "size", "f1", "f2", "big", "keys", "metas"])
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -137,58 +176,78 @@ def lines(docs: DataFrame, codes: np.ndarray, percent: int = PERCENT, min_words:
                     own = np.repeat(np.arange(len(part)), n_words[part])
                     yield arrays(batch.column("doc_id"), row[at : at + 2000] + first, no[at : at + 2000], own, token[words])
 
-    return docs.select("doc_id", "text").mapInArrow(work, "doc_id long, line_no int, k1 long, k2 long, size int, f1 long, f2 long, keys array<long>, extras array<long>")
+    return docs.select("doc_id", "text").mapInArrow(work, "doc_id long, line_no int, k1 long, k2 long, size int, f1 long, f2 long, big binary, keys array<long>, metas array<long>")
 
 
 def _meet(percent: int, few: int | None):
-    """Candidate pairs of each key's rows, which come sorted by key, doc_id and line_no.
+    """Candidate pairs of each key's rows, which come sorted by key. The high half of ``line`` is the line's number, the low one its size.
 
-    Side 2 rows meet all rows of their key, sides 0 and 1 each other. Only open rows look for earlier
-    ones. few: earliest survivors reported per row and key (the row is marked if there are more); None: all.
+    Side 2 rows meet all rows of their key, sides 0 and 1 each other. Only open rows look for earlier ones. few: survivors after which a row leaves its key's
+    comparisons (full names the key then, as it may hold more); None: all.
     """
-    fields = ("key", "doc_id", "line_no", "size", "place", "f1", "f2", "side", "open")
-
-    def pairs(g: dict, start: np.ndarray, stop: np.ndarray) -> list[tuple]:
-        """Survivors (later, earlier) for rows start..stop of runs of equal keys, all distances at once."""
-        run = stop - start
-        out = []
-        index = np.arange(len(run))
-        back = index - start  # earlier rows of the key
-        for d in range(1, int(back.max()) + 1 if len(back) else 0):
-            later = index[back >= d]
-            later = later[g["open"][later]]
-            if not len(later):
-                continue
-            earlier = later - d
-            n, m = g["size"][later], g["size"][earlier]
-            ok = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) & ((g["side"][later] == 2) | (g["side"][later] != g["side"][earlier]))
+    fields = ("key", "doc_id", "line", "meta", "f1", "f2", "big")
+
+    def close(big: np.ndarray, later: np.ndarray, earlier: np.ndarray, most: np.ndarray) -> np.ndarray:
+        """False where both lines have large bitmaps and these differ in too many bits."""
+        both = np.flatnonzero(np.array([big[i] is not None and big[j] is not None for i, j in zip(later.tolist(), earlier.tolist())], bool))
+        ok = np.ones(len(later), bool)
+        if len(both):
+            a, b = (np.frombuffer(b"".join(big[x[both]]), U).reshape(-1, 8) for x in (later, earlier))
+            ok[both] = np.bitwise_count(a ^ b).sum(1, dtype=np.int64) <= most[both]
+        return ok
+
+    def pairs(g: dict, start: np.ndarray, found: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """(later, earlier) survivors of runs of equal keys, all runs at once, in parts of bounded size; found counts each row's."""
+        size, place, side = g["line"] & 0xFFFFFFFF, g["meta"] >> 3, g["meta"] >> 1 & 3
+        out: list[tuple[np.ndarray, np.ndarray]] = []
+        held = 0
+        back = np.arange(len(start)) - start  # earlier rows of the key
+        active = np.flatnonzero(g["meta"] & 1)
+        d = 0
+        while True:
+            d += 1
+            active = active[back[active] >= d]
+            if few is not None:
+                active = active[found[active] < few]
+            if out and (not len(active) or (few is None and held > PART)):
+                yield tuple(np.concatenate(x) for x in zip(*out))
+                out, held = [], 0
+            if not len(active):
+                return
+            later, earlier = active, active - d
+            n, m = size[later], size[earlier]
+            ok = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) & ((side[later] == 2) | (side[later] != side[earlier]))
             later, earlier, n, m = later[ok], earlier[ok], n[ok], m[ok]
             need = -(-percent * (n + m) // (100 + percent))
-            ok = np.minimum(n - g["place"][later], m - g["place"][earlier]) >= need
+            ok = np.minimum(n - place[later], m - place[earlier]) >= need
             apart = sum(np.bitwise_count((g[f][later] ^ g[f][earlier]).view(U)).astype(np.int64) for f in ("f1", "f2"))
             ok &= apart <= n + m - 2 * need
             if ok.any():
-                out.append((later[ok], earlier[ok]))
-        return out
-
-    def flush(g: dict) -> pa.RecordBatch | None:
+                later, earlier, most = later[ok], earlier[ok], (n + m - 2 * need)[ok]
+                if (most >= 2 * (BIG * (100 - percent)) // (100 + percent)).any():
+                    ok = close(g["big"], later, earlier, most)
+                    later, earlier = later[ok], earlier[ok]
+                out.append((later, earlier))
+                held += len(later)
+                found[later] += 1
+
+    def flush(g: dict) -> Iterator[pa.RecordBatch]:
+        key = g["key"]
+        same = key[1:] == key[:-1]
+        shared = np.append(same, False) | np.append(False, same)
+        if not shared.any():
+            return
+        g = {c: v[shared] for c, v in g.items()}
+        order = np.lexsort((g["line"], g["doc_id"], g["key"]))
+        g = {c: v[order] for c, v in g.items()}
         key = g["key"]
         cuts = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
         lengths = np.diff(np.append(cuts, len(key)))
-        found = pairs(g, np.repeat(cuts, lengths), np.repeat(cuts + lengths, lengths))
-        if not found:
-            return None
-        later, earlier = (np.concatenate(x) for x in zip(*found))
-        more = np.zeros(len(later), bool)
-        if few is not None:
-            order = np.lexsort((earlier, later))
-            later, earlier = later[order], earlier[order]
-            first = np.searchsorted(later, later)
-            nth = np.arange(len(later)) - first
-            keep = nth <= few
-            later, earlier, more = later[keep], earlier[keep], nth[keep] == few
-        cols = [pa.array(g[c][i]) for i in (later, earlier) for c in ("doc_id", "line_no")]
-        return pa.RecordBatch.from_arrays([*cols, pa.array(more)], ["a_doc", "a_line", "b_doc", "b_line", "more"])
+        found = np.zeros(len(key), np.int64)
+        for later, earlier in pairs(g, np.repeat(cuts, lengths), found):  # with few, all in one part: its bound bounds it
+            full = found[later] == few if few is not None else np.zeros(len(later), bool)
+            cols = [c for i in (later, earlier) for c in (pa.array(g["doc_id"][i]), pa.array((g["line"][i] >> 32).astype(np.int32)))]
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(key[later], mask=~full)], ["a_doc", "a_line", "b_doc", "b_line", "full"])
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[dict] = []
@@ -203,19 +262,35 @@ def _meet(percent: int, few: int | None):
             new = {c: batch.column(c).to_numpy(zero_copy_only=False) for c in fields}
             held.append(new)
             rows += batch.num_rows
-            if rows >= 100_000 and new["key"][0] != new["key"][-1]:
+            if rows >= 100_000 and held[0]["key"][0] != new["key"][-1]:
                 g = joined()
                 last = np.searchsorted(g["key"], g["key"][-1])  # the open key waits
-                out = flush({c: v[:last] for c, v in g.items()})
+                yield from flush({c: v[:last] for c, v in g.items()})
                 held, rows = [{c: v[last:] for c, v in g.items()}], len(g["key"]) - last
-                if out:
-                    yield out
-        if held and (out := flush(joined())):
-            yield out
+        if held:
+            yield from flush(joined())
 
     return work
 
 
+def _with_keys(rows: DataFrame, keys: DataFrame) -> DataFrame:
+    """The entries of all rows whose key may be among the wanted ones: a table of buckets leaves out most others before they are dealt."""
+    bucket = F.col("key").bitwiseAND(F.lit(BUCKETS - 1)).cast("int").alias("bucket")
+    wanted = _table(keys.select(bucket, F.lit(2).cast("long").alias("n"))) > 0
+    names = ("doc_id", "line_no", "line", "f1", "f2", "big")
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists, metas = batch.column("keys"), batch.column("metas")
+            flat, meta = lists.flatten().to_numpy(), metas.flatten().to_numpy()
+            row = np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy()))
+            use = np.flatnonzero(wanted[flat & (BUCKETS - 1)])
+            own = pa.array(row[use])
+            yield pa.RecordBatch.from_arrays([pa.array(flat[use]), pa.array(meta[use]), *(batch.column(c).take(own) for c in names)], ["key", "meta", *names])
+
+    return rows.mapInArrow(work, "key long, meta long, doc_id long, line_no int, line long, f1 long, f2 long, big binary")
+
+
 def _texts(docs: DataFrame, need: DataFrame) -> DataFrame:
     """(doc_id, line_no, line) of the needed lines only."""
     wanted = need.groupBy("doc_id").agg(F.collect_list("line_no").alias("wanted"))
@@ -256,98 +331,98 @@ def _verify(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     return both.mapInArrow(work, "doc_id long, line_no int").distinct()
 
 
-def identified(docs: DataFrame) -> DataFrame:
-    """docs + _row (long): distinct for every row, in the order of doc_id (null first).
-
-    Where the doc_ids are longs, distinct and not null they serve. Else a copy of docs is written in order, and the
-    rows are numbered as they are written; rows of equal doc_id and text may take each other's places.
-    """
-    odd = docs.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1 or doc_id is null")
-    if docs.schema["doc_id"].dataType.simpleString() in ("bigint", "int", "smallint", "tinyint") and not odd.limit(1).count():
-        return docs.withColumn("_row", F.col("doc_id").cast("long"))
-    order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text")]
-    return settle(docs.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_row", F.monotonically_increasing_id()))
-
-
 def decide(docs: DataFrame, percent: int = PERCENT, min_words: int = MIN_WORDS, hot: int = HOT, group: int = GROUP, few: int = FEW) -> DataFrame:
     """doc_id, line_no and near (False: its word set stood before; True: a similar one did) of every line that goes.
 
-    Null and empty texts have no lines to remove. Every row is a document of its own, whatever its doc_id.
+    Null and empty texts have no lines to remove; a line of any length is one set of words. Every row is a document of
+    its own, whatever its doc_id; columns other than doc_id and text are not read.
     """
-    rows = identified(docs.select("doc_id", "text"))
-    gone = _decide(rows, percent, min_words, hot, group, few)
-    return gone.join(rows.select("_row", "doc_id"), "_row").select("doc_id", "line_no", "near")
+    rows, row = identified(docs.select("doc_id", "text"))
+    gone = _decide(rows.withColumnRenamed(row, "row"), percent, min_words, hot, group, few)
+    flat = gone.select("row", F.explode("removed").alias("line_no"), F.array_contains("copies", F.col("line_no")).alias("copy"))
+    return flat.join(rows.withColumnRenamed(row, "row").select("row", "doc_id"), "row").select("doc_id", "line_no", (~F.col("copy")).alias("near"))
 
 
 def _decide(rows: DataFrame, percent: int = PERCENT, min_words: int = MIN_WORDS, hot: int = HOT, group: int = GROUP, few: int = FEW) -> DataFrame:
-    """_row, line_no and near of every line of identified rows that goes; below, doc_id is the row's."""
-    docs = rows.select(F.col("_row").alias("doc_id"), "text")
-    codes = rarity(docs)
-    wide = settle(lines(docs, codes, percent, min_words, hot, group))
-    every = settle(wide.select("doc_id", "line_no", "k1", "k2"))
+    """row, removed (all its line numbers that go, in order) and copies (those whose word set stood before), settled; below, doc_id is the row's."""
+    docs = rows.select(F.col("row").alias("doc_id"), "text")
+    wide = settle(lines(docs, rarity(docs), percent, min_words, hot, group), "snappy")
     place = F.struct("doc_id", "line_no")
-    first = settle(every.groupBy("k1", "k2").agg(F.min(place).alias("p")).select("k1", "k2", F.col("p.doc_id").alias("first_doc"), F.col("p.line_no").alias("first_line")))
-    heads = first.select(F.col("first_doc").alias("doc_id"), F.col("first_line").alias("line_no"), "k1")
-    flat = settle(wide.drop("k2").join(heads, ["doc_id", "line_no", "k1"], "left_semi").drop("k1"))
+    first = settle(wide.groupBy("k1", "k2").agg(F.min(place).alias("p")).select("k1", "k2", F.col("p.doc_id").alias("first_doc"), F.col("p.line_no").alias("first_line")))
+    heads = first.select(F.col("first_doc").alias("doc_id"), F.col("first_line").alias("line_no"))
+    line = F.shiftleft(F.col("line_no").cast("long"), 32).bitwiseOR(F.col("size").cast("long")).alias("line")
+    columns = ("key", "doc_id", "line", "meta", "f1", "f2", "big")
+    flat = settle(wide.drop("k1", "k2").join(heads, ["doc_id", "line_no"], "left_semi").select("doc_id", "line_no", line, "f1", "f2", "big", "keys", "metas"), "snappy")
+    every = settle(wide.select("doc_id", "line_no", "k1", "k2"))
     discard(wide)
-    flat = flat.select("doc_id", "line_no", "size", "f1", "f2", F.explode(F.arrays_zip("keys", "extras")).alias("z"))
-    flat = flat.select("doc_id", "line_no", "size", "f1", "f2", F.col("z.keys").alias("key"), F.shiftright("z.extras", 32).cast("int").alias("place"), F.col("z.extras").bitwiseAND(F.lit(0xFFFFFFFF)).cast("int").alias("blocks"))
-    own = F.pmod(F.xxhash64("doc_id", "line_no"), F.col("blocks")).cast("int")
-    split = flat.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    side = F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1)
-    entries = split.select(F.when(F.col("blocks") == 1, F.col("key")).otherwise(F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other"))).alias("key"), "doc_id", "line_no", "size", "place", "f1", "f2", side.cast("byte").alias("side"))
-    schema = "a_doc long, a_line int, b_doc long, b_line int, more boolean"
+    entries = flat.select("doc_id", "line", "f1", "f2", "big", F.inline(F.arrays_zip("keys", "metas")).alias("key", "meta")).select(*columns)
+    schema = "a_doc long, a_line int, b_doc long, b_line int, full long"
 
     def candidates(rows: DataFrame, limit: int | None) -> DataFrame:
-        dealt = rows.repartition("key").sortWithinPartitions("key", "doc_id", "line_no")
-        met = dealt.mapInArrow(_meet(percent, limit), schema)
-        return settle(met.groupBy("a_doc", "a_line", "b_doc", "b_line").agg(F.max("more").alias("more")))
+        dealt = rows.repartition("key").sortWithinPartitions("key")
+        return settle(dealt.mapInArrow(_meet(percent, limit), schema).distinct())
 
     def verified(found: DataFrame) -> DataFrame:
+        found = found.select("a_doc", "a_line", "b_doc", "b_line").distinct()
         need = found.select(F.col("a_doc").alias("doc_id"), F.col("a_line").alias("line_no")).union(found.select("b_doc", "b_line")).distinct()
-        return settle(_verify(found, _texts(docs, need), percent))
+        texts = _texts(docs, need)
+        near = settle(_verify(found, texts, percent))
+        discard(texts)
+        return near
 
-    met = candidates(entries.withColumn("open", F.lit(True)), few)
+    met = candidates(entries.withColumn("meta", F.col("meta").bitwiseOR(F.lit(1))), few)
     near = verified(met)
-    left = met.filter("more").select(F.col("a_doc").alias("doc_id"), F.col("a_line").alias("line_no")).distinct().join(near, ["doc_id", "line_no"], "left_anti")
-    left = settle(left.withColumn("open", F.lit(True)))
-    if left.limit(1).count():  # lines whose reported survivors all failed and that have more
-        keys = entries.join(left.select("doc_id", "line_no"), ["doc_id", "line_no"], "left_semi").select("key").distinct()
-        rest = entries.join(keys, "key", "left_semi").join(left, ["doc_id", "line_no"], "left").withColumn("open", F.coalesce("open", F.lit(False)))
-        near = near.union(verified(candidates(rest, None))).distinct()
-    discard(met)
+    # (line, key) where a line left the comparisons early, of lines whose reported survivors all failed
+    left = met.filter("full is not null").select(F.col("a_doc").alias("doc_id"), F.col("a_line").alias("line_no"), F.col("full").alias("key")).distinct().join(near, ["doc_id", "line_no"], "left_anti")
+    left = settle(left.select("doc_id", "line_no", "key", F.lit(1).cast("long").alias("open")))
+    if left.limit(1).count():
+        keys = left.select("key").distinct()
+        placed = _with_keys(flat, keys).join(keys, "key", "left_semi")
+        rest = placed.join(left, ["doc_id", "line_no", "key"], "left").withColumn("meta", F.col("meta").bitwiseOR(F.coalesce("open", F.lit(0))))
+        again = candidates(rest.select(*columns), None)
+        late = verified(again)
+        near = settle(near.union(late).distinct())
+        discard(again)
+        discard(late)
+    for done in (met, left, flat):
+        discard(done)
     named = first.join(near.select(F.col("doc_id").alias("first_doc"), F.col("line_no").alias("first_line"), F.lit(True).alias("near")), ["first_doc", "first_line"], "left")
-    judged = every.select("doc_id", "line_no", "k1", "k2").join(named, ["k1", "k2"])
+    judged = every.join(named, ["k1", "k2"])
     again = (F.col("doc_id") != F.col("first_doc")) | (F.col("line_no") != F.col("first_line"))
-    return judged.filter(again | F.col("near").isNotNull()).select(F.col("doc_id").alias("_row"), "line_no", (~again).alias("near"))
+    gone = judged.filter(again | F.col("near").isNotNull()).groupBy(F.col("doc_id").alias("row"))
+    gone = settle(gone.agg(F.sort_array(F.collect_list("line_no")).alias("removed"), F.collect_list(F.when(again, F.col("line_no"))).alias("copies")))
+    for done in (every, first, near):
+        discard(done)
+    return gone
 
 
 def digest(docs: DataFrame, percent: int = PERCENT, **how) -> DataFrame:
     """doc_id, n_lines (with min_words words or not), n_copies and n_near removed, and the removed line numbers, per document."""
-    rows = identified(docs)
-    gone = _decide(rows, percent, **how).groupBy("_row").agg(F.sum(F.when(F.col("near"), 0).otherwise(1)).alias("n_copies"), F.sum(F.col("near").cast("long")).alias("n_near"), F.sort_array(F.collect_list("line_no")).alias("removed"))
-    base = rows.select("_row", F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.size(F.split("text", "\n")), F.lit(0)).cast("long").alias("n_lines"))
+    rows, row = identified(docs.select("doc_id", "text"))
+    rows = rows.withColumnRenamed(row, "row")
+    gone = _decide(rows, percent, **how).select("row", F.size("copies").cast("long").alias("n_copies"), (F.size("removed") - F.size("copies")).cast("long").alias("n_near"), "removed")
+    base = rows.select("row", F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.size(F.split("text", "\n")), F.lit(0)).cast("long").alias("n_lines"))
     zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
-    return base.join(gone, "_row", "left").select("doc_id", "n_lines", zero("n_copies"), zero("n_near"), F.coalesce("removed", F.array().cast("array<int>")).alias("removed"))
+    return base.join(gone, "row", "left").select("doc_id", "n_lines", zero("n_copies"), zero("n_near"), F.coalesce("removed", F.array().cast("array<int>")).alias("removed"))
 
 
 def drop_lines(docs: DataFrame, percent: int = PERCENT, **how) -> DataFrame:
-    """docs without their later matching lines; every document and all its other columns stay."""
-    rows = identified(docs)
-    gone = _decide(rows, percent, **how).groupBy("_row").agg(F.collect_list("line_no").alias("_gone"))
-    both = rows.join(gone, "_row", "left").drop("_row")
+    """docs without their later matching lines; every document and all its other columns, of whatever names, stay."""
+    rows, row = identified(docs)
+    gone = _decide(rows.select(F.col(row).alias("row"), "text"), percent, **how).select(F.col("row").alias(row), F.col("removed").alias(free_name(rows, "removed")))
+    both = rows.join(gone, row, "left").drop(row)
     at = both.columns.index("text")
     kept = both.columns[:-1]
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = []
-            for text, gone_lines in zip(batch.column("text").to_pylist(), batch.column("_gone").to_pylist()):
+            for text, gone_lines in zip(batch.column(at).to_pylist(), batch.column(len(kept)).to_pylist()):
                 if text is not None and gone_lines:
                     out = set(gone_lines)
                     text = "\n".join(x for i, x in enumerate(text.split("\n")) if i not in out)
                 texts.append(text)
-            cols = [batch.column(c) for c in kept]
+            cols = [batch.column(i) for i in range(len(kept))]
             cols[at] = pa.array(texts, pa.string())
             yield pa.RecordBatch.from_arrays(cols, kept)
 
