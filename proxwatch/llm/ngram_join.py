@@ -9,12 +9,11 @@ that its larger partners can be in.
 Copies collapse first (one class per distinct set). In a signature's group every class is held
 against the group's first only, the links so found are closed to components, and then just
 pairs that share a signature and lie in different components are left: blocks of them are compared by
-their partition vectors, which bound the difference from below, and the survivors by their texts.
+parity bitmaps of their features, which bound the difference from below, and the survivors by their texts.
 """
 
 from __future__ import annotations
 
-import functools
 import itertools
 import math
 from collections.abc import Iterator
@@ -25,11 +24,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, discard, settle, words
+from .common import components, discard, identified, settle
 from .shingles import U, Words, mix, shingle_set
 
 GROWTH = 1.5  # of band sizes
-BLOCK = 1000  # classes of a group that are compared at once
+BLOCK = 500  # classes of a group that are compared at once
+COSTLY = 12  # weight of strangers' chance meetings against signatures
 
 
 @dataclass(frozen=True)
@@ -53,6 +53,11 @@ class Band:
     def parts(self) -> int:
         return self.n1 * self.n2
 
+    @property
+    def bits(self) -> int:
+        """Of a parity bitmap: about one a feature."""
+        return 64 * max(2, -(-self.hi // 64))
+
     @property
     def subsets(self) -> np.ndarray:
         return np.array(list(itertools.combinations(range(self.n2), self.n2 - self.k2)), np.int64)
@@ -62,9 +67,13 @@ class Band:
 SHAPES = ((0, 1), (1, 3), (1, 4), (2, 4), (2, 5), (3, 5))
 
 
-@functools.lru_cache
+_bands: dict[int, tuple[Band, ...]] = {}  # a plain table, so that functions that read it travel by value
+
+
 def bands(percent: int) -> tuple[Band, ...]:
     """The bands of all sizes; each takes the shape with the fewest signatures, weighed by how often strangers would share one."""
+    if percent in _bands:
+        return _bands[percent]
     out, lo = [], 1
     while lo < 1 << 31:
         hi = max(lo, math.ceil(lo * GROWTH) - 1)
@@ -75,10 +84,11 @@ def bands(percent: int) -> tuple[Band, ...]:
             features = size / n1 * (n2 - k2) / n2
             poor = n1 * ways * math.exp(-features)
             spare = math.ceil(poor + 2 * math.sqrt(poor)) if n1 >= 8 and features > 2.5 else 0
-            options.append((n1 * ways * (1 + 30 * math.exp(-features / 1.5)), n1 + 2 * spare, n2, k2, spare))
+            options.append((n1 * ways * (1 + COSTLY * math.exp(-features / 1.5)), n1 + 2 * spare, n2, k2, spare))
         out.append(Band(lo, hi, k, *min(options)[1:]))
         lo = hi + 1
-    return tuple(out)
+    _bands[percent] = tuple(out)
+    return _bands[percent]
 
 
 def partition_vector(shingles: np.ndarray, b: int, band: Band) -> tuple[np.ndarray, np.ndarray]:
@@ -95,48 +105,88 @@ def partition_vector(shingles: np.ndarray, b: int, band: Band) -> tuple[np.ndarr
 
 def signatures(sums: np.ndarray, count: np.ndarray, b: int, band: Band) -> np.ndarray:
     """The band's number is the lowest six bits of each signature."""
-    subsets = band.subsets
-    own = sums.reshape(band.n1, band.n2)[:, subsets].sum(2, dtype=U)
-    poorest = count.reshape(band.n1, band.n2)[:, subsets].sum(2).min(1)
-    chosen = np.sort(np.argsort(poorest, kind="stable")[band.spare :])
-    at = (chosen[:, None] * len(subsets) + np.arange(len(subsets))).astype(U).ravel()
-    own = own[chosen].ravel()
-    return (mix(own + mix(at + U(b << 32))) & ~U(63) | U(b)).view(np.int64)
+    if band.n2 == 1:  # each partition is its own and only subset
+        own, poorest, n = sums[:, None], count, 1
+    else:
+        subsets = band.subsets
+        own = sums.reshape(band.n1, band.n2)[:, subsets].sum(2, dtype=U)
+        poorest, n = count.reshape(band.n1, band.n2)[:, subsets].sum(2).min(1), len(subsets)
+    chosen = np.argsort(poorest, kind="stable")[band.spare :] if band.spare else np.arange(band.n1)
+    at = (chosen[:, None] * n + np.arange(n)).astype(U).ravel()
+    return (mix(own[chosen].ravel() + mix(at + U(b << 32))) & ~U(63) | U(b)).view(np.int64)
+
+
+def parity(shingles: np.ndarray, b: int, band: Band) -> bytes:
+    """A bit is set where an odd number of features fall on it: two sets differ in at least as many features as bits."""
+    at = (mix(shingles ^ U(0x2545F4914F6CDD1D * (b + 1) & 0xFFFFFFFFFFFFFFFF)) >> U(32)) * U(band.bits) >> U(32)
+    return np.packbits(np.bincount(at.astype(np.int64), minlength=band.bits).astype(np.uint8) & 1).tobytes()
+
+
+_own: dict[tuple[int, int], list[int]] = {}
 
 
 def _own_bands(size: int, percent: int) -> list[int]:
-    all_bands = bands(percent)
-    at = next(i for i, x in enumerate(all_bands) if size <= x.hi)
-    return [i for i in range(at, len(all_bands)) if all_bands[i].lo <= size * 100 // percent and all_bands[i].k]
+    if (size, percent) not in _own:
+        all_bands = bands(percent)
+        at = next(i for i, x in enumerate(all_bands) if size <= x.hi)
+        _own[size, percent] = [i for i in range(at, len(all_bands)) if all_bands[i].lo <= size * 100 // percent and all_bands[i].k]
+    return _own[size, percent]
 
 
-def sign(docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """doc_id, text_hash, n_shingles, set key (k1, k2), signatures and partition vectors of every document."""
-    kind = docs.schema["doc_id"].dataType.simpleString()
+def set_keys(rows: DataFrame, width: int) -> DataFrame:
+    """row, n_shingles and set key (k1, k2) of every text."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Words()
         for batch in batches:
-            n, k1, k2, signs, vectors = [], [], [], [], []
+            n, k1, k2 = [], [], []
             for text in batch.column("text"):
                 s = shingle_set(text.as_py(), width, known)
                 n.append(len(s))
                 k1.append(int(mix(s + U(11)).sum(dtype=U).view(np.int64)))
                 k2.append(int(mix(s ^ U(0x2545F4914F6CDD1D)).sum(dtype=U).view(np.int64)))
-                sg, vs = [], []
-                for b in _own_bands(len(s), percent) if len(s) else ():
-                    sums, count = partition_vector(s, b, bands(percent)[b])
-                    sg.append(signatures(sums, count, b, bands(percent)[b]))
-                    vs.append({"band": b, "vec": sums.astype(np.uint16).tobytes() + np.minimum(count, 255).astype(np.uint8).tobytes()})
-                signs.append(np.concatenate(sg) if sg else np.empty(0, np.int64))
-                vectors.append(vs)
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("text_hash"), pa.array(n, pa.int64()), pa.array(k1, pa.int64()), pa.array(k2, pa.int64()), pa.array(signs, pa.list_(pa.int64())), pa.array(vectors, pa.list_(pa.struct([("band", pa.int32()), ("vec", pa.binary())])))],
-                ["doc_id", "text_hash", "n_shingles", "k1", "k2", "signs", "vectors"],
-            )
-
-    texts = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text")
-    return texts.mapInArrow(work, f"doc_id {kind}, text_hash long, n_shingles long, k1 long, k2 long, signs array<long>, vectors array<struct<band:int,vec:binary>>")
+            yield pa.RecordBatch.from_arrays([batch.column("row"), *(pa.array(x, pa.int64()) for x in (n, k1, k2))], ["row", "n_shingles", "k1", "k2"])
+
+    return rows.select("row", "text").mapInArrow(work, "row long, n_shingles long, k1 long, k2 long")
+
+
+def sign(texts: DataFrame, width: int, percent: int) -> DataFrame:
+    """(sign, node): every signature of every class's text, a row each."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = Words()
+        for batch in batches:
+            signs, nodes, held = [], [], 0
+            for node, text in zip(batch.column("node").to_pylist(), batch.column("text")):
+                s = shingle_set(text.as_py(), width, known)
+                for b in _own_bands(len(s), percent):
+                    own = signatures(*partition_vector(s, b, bands(percent)[b]), b, bands(percent)[b])
+                    signs.append(own)
+                    nodes.append(np.full(len(own), node, np.int64))
+                    held += len(own)
+                if held > 200_000:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (signs, nodes)], ["sign", "node"])
+                    signs, nodes, held = [], [], 0
+            if held:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (signs, nodes)], ["sign", "node"])
+
+    return texts.select("node", "text").mapInArrow(work, "sign long, node long")
+
+
+def vectors(texts: DataFrame, width: int, percent: int) -> DataFrame:
+    """(node, n_shingles, band, vec): the parity bitmap of a class's text in each band that it signs in."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = Words()
+        for batch in batches:
+            rows = []
+            for node, text in zip(batch.column("node").to_pylist(), batch.column("text")):
+                s = shingle_set(text.as_py(), width, known)
+                rows += [(node, len(s), b, parity(s, b, bands(percent)[b])) for b in _own_bands(len(s), percent)]
+            cols = list(zip(*rows)) or [[], [], [], []]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int32(), pa.binary()))], ["node", "n_shingles", "band", "vec"])
+
+    return texts.select("node", "text").mapInArrow(work, "node long, n_shingles long, band int, vec binary")
 
 
 def _verified(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
@@ -160,7 +210,7 @@ def _verified(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> D
 
 
 def _near(percent: int):
-    """Pairs of a block (or of two) in different components whose vectors leave the similarity possible.
+    """Pairs of a block (or of two) in different components whose bitmaps leave the similarity possible.
 
     Rows come sorted by sign, lower and upper block; a group has two blocks of rows at most, and groups are cut from
     the stream as they end.
@@ -168,16 +218,13 @@ def _near(percent: int):
     key = ("sign", "lower", "upper")
 
     def group(sign: int, lower: int, upper: int, node: np.ndarray, comp: np.ndarray, size: np.ndarray, block: np.ndarray, vec: list[bytes]) -> tuple[list, list]:
-        n = bands(percent)[sign & 63].parts
-        raw = np.frombuffer(b"".join(vec), np.uint8).reshape(len(vec), 3 * n)
-        sums, count = np.ascontiguousarray(raw[:, : 2 * n]).view(np.uint16), raw[:, 2 * n :].astype(np.int16)
+        raw = np.frombuffer(b"".join(vec), U).reshape(len(vec), bands(percent)[sign & 63].bits // 64)
         a, b = [], []
         for i in np.flatnonzero(block == lower):
             other = (comp != comp[i]) & (node > node[i]) if lower == upper else (comp != comp[i]) & (block == upper)
             js = np.flatnonzero(other)
             if len(js):
-                step = np.abs(count[js] - count[i])
-                apart = np.where(sums[js] != sums[i], np.where(step, step, 2), 0).sum(1)
+                apart = np.bitwise_count(raw[js] ^ raw[i]).sum(1, dtype=np.int64)
                 js = js[apart * (100 + percent) <= (size[js] + size[i]) * (100 - percent)]
                 a += np.minimum(node[js], node[i]).tolist()
                 b += np.maximum(node[js], node[i]).tolist()
@@ -219,68 +266,61 @@ def _near(percent: int):
 
 
 def join(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """doc_id, n_shingles, component_id and n_links of every document.
+    """doc_id, n_shingles and component_id of every document.
 
     Documents link when 100 * |intersection| >= percent * |union| of their shingle sets; component_id is the
-    least doc_id that links reach. n_links counts the verified links of the document's class
-    that were needed to close its component. Null or wordless texts: no shingles, their own
-    component. Repeated rows are copies of one another; a null doc_id joins a component but never names it.
+    least doc_id that links reach. Null or wordless texts: no shingles, their own component. Texts of any length are
+    taken whole. Repeated rows are copies of one another; a null doc_id joins a component but never names it. Other
+    columns are not read, whatever their names.
     """
-    return _joined(docs, width, percent).select("doc_id", "n_shingles", "component_id", "n_links")
-
-
-def _joined(docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """The join's columns with each row's row_uid and text_hash, and root, the same for all rows of a component."""
-    docs = docs.select("doc_id", "text")
-    signed = settle(sign(docs, width, percent).withColumn("row_uid", F.monotonically_increasing_id()))
-    some = signed.filter("n_shingles > 0")
-    classes = some.groupBy("k1", "k2").agg(F.min("row_uid").alias("node"), F.min("doc_id").alias("least"))
-    classes = settle(classes)
-    heads = signed.join(classes.select(F.col("node").alias("row_uid")), "row_uid", "left_semi").withColumnRenamed("row_uid", "node")
-    signs = heads.select("node", F.explode("signs").alias("sign"))
-    groups = signs.groupBy("sign").agg(F.min("node").alias("hub"), F.count(F.lit(1)).alias("n")).filter("n > 1")
+    return _joined(identified(docs.select("doc_id", "text")), width, percent).select("doc_id", "n_shingles", "component_id")
+
+
+def _joined(numbered: tuple[DataFrame, str], width: int, percent: int) -> DataFrame:
+    """row, doc_id, n_shingles, component_id of every identified row, and root, the same for all rows of a component; settled."""
+    docs, name = numbered
+    rows = docs.select(F.col(name).alias("row"), "doc_id", "text")
+    keyed = settle(set_keys(rows, width))
+    some = keyed.filter("n_shingles > 0")
+    classes = settle(some.groupBy("k1", "k2").agg(F.min("row").alias("node")))
+    heads = settle(rows.select(F.col("row").alias("node"), "text").join(classes.select("node"), "node", "left_semi"))
+    signs = settle(sign(heads, width, percent), "snappy")
+    groups = settle(signs.groupBy("sign").agg(F.min("node").alias("hub"), F.count(F.lit(1)).alias("n")).filter("n > 1"))
     shared = settle(signs.join(groups, "sign"))
+    discard(signs)
+    discard(groups)
     pairs = shared.filter("node <> hub").groupBy("node", "hub").agg(F.count(F.lit(1)).alias("n"))
     first = settle(pairs.groupBy("node").agg(F.max_by("hub", F.struct("n", -F.col("hub"))).alias("hub")).select(F.col("node").alias("a"), F.col("hub").alias("b")))
-    met = shared.select("node").distinct()
-    known = heads.select("node", "doc_id", "text_hash").join(met, "node")
-    same = docs["doc_id"].eqNullSafe(known["doc_id"]) & (F.xxhash64(docs["text"]) == known["text_hash"])
-    texts = settle(docs.join(known, same).select("node", "text"))
-    links = settle(_verified(first, texts, width, percent))
+    links = settle(_verified(first, heads, width, percent))
     label = components(links)
 
     labelled = shared.join(label, "node", "left").withColumn("comp", F.coalesce("component", "node"))
     mixed = labelled.groupBy("sign").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x <> y").select("sign")
-    open_rows = labelled.join(mixed, "sign").select("sign", "node", "comp", "n")
-    vectors = heads.select("node", "n_shingles", F.explode("vectors").alias("v")).select("node", "n_shingles", F.col("v.band").alias("band"), F.col("v.vec").alias("vec"))
-    rows = open_rows.withColumn("band", F.col("sign").bitwiseAND(F.lit(63)).cast("int")).join(vectors, ["node", "band"])
-    rows = rows.withColumn("blocks", F.ceil(F.col("n") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"lower": F.least("block", "other"), "upper": F.greatest("block", "other")})
-    dealt = rows.select("sign", "lower", "upper", "node", "comp", "n_shingles", "block", "vec").repartition("sign", "lower", "upper").sortWithinPartitions("sign", "lower", "upper")
+    unsettled = settle(labelled.join(mixed, "sign").select("sign", "node", "comp", "n"))
+    met = settle(vectors(heads.join(unsettled.select("node").distinct(), "node", "left_semi"), width, percent))
+    opened = unsettled.withColumn("band", F.col("sign").bitwiseAND(F.lit(63)).cast("int")).join(met, ["node", "band"])
+    opened = opened.withColumn("blocks", F.ceil(F.col("n") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    opened = opened.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"lower": F.least("block", "other"), "upper": F.greatest("block", "other")})
+    dealt = opened.select("sign", "lower", "upper", "node", "comp", "n_shingles", "block", "vec").repartition("sign", "lower", "upper").sortWithinPartitions("sign", "lower", "upper")
     close = dealt.mapInArrow(_near(percent), "a long, b long").distinct()
     tried = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    late = settle(_verified(close.join(tried, ["a", "b"], "left_anti"), texts, width, percent))
-    links = links.union(late)
-    label = components(links) if late.limit(1).count() else label
-    for done in (shared, first, texts):
+    untried = settle(close.join(tried, ["a", "b"], "left_anti"))
+    late = settle(_verified(untried, heads, width, percent))
+    if late.limit(1).count():
+        old, label = label, components(links.union(late))
+        discard(old)
+    named = keyed.join(rows.select("row", "doc_id"), "row").join(classes, ["k1", "k2"], "left").join(label, "node", "left")
+    named = named.withColumn("root", F.when(F.col("n_shingles") > 0, F.coalesce("component", "node")).otherwise(F.col("row")))
+    least = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    out = settle(named.join(least, "root").select("row", "doc_id", "n_shingles", "component_id", "root"))
+    for done in (keyed, classes, heads, shared, first, links, unsettled, met, untried, late, label):
         discard(done)
-
-    degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
-    of = classes.join(label, "node", "left").withColumn("root", F.coalesce("component", "node"))
-    least = of.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = of.join(least, "root").join(degree, "node", "left").select("k1", "k2", "root", "component_id", F.coalesce("n_links", F.lit(0)).alias("n_links"))
-    columns = ("row_uid", "text_hash", "root", "doc_id", "n_shingles", "component_id", "n_links")
-    whole = some.select("row_uid", "text_hash", "doc_id", "n_shingles", "k1", "k2").join(named, ["k1", "k2"]).select(*columns)
-    none = signed.filter("n_shingles = 0").select("row_uid", "text_hash", F.col("row_uid").alias("root"), "doc_id", "n_shingles", F.col("doc_id").alias("component_id"), F.lit(0).cast("long").alias("n_links")).select(*columns)
-    return whole.union(none)
+    return out
 
 
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """One row of each component stays: that of the least doc_id (null last), by the row and not by its doc_id. Wordless rows all stay."""
-    found = _joined(docs, width, percent).filter("n_shingles > 0")
-    kept = found.groupBy("root").agg(F.min_by(F.struct("row_uid", "doc_id", "text_hash"), F.struct(F.col("doc_id").isNull(), "doc_id", "row_uid")).alias("k")).select("k.*")
-    kept = kept.select(F.col("row_uid").alias("_uid"), F.col("doc_id").alias("_doc"), F.col("text_hash").alias("_hash"))
-    wordless = F.size(words(F.col("text"))) == 0
-    same = F.col("doc_id").eqNullSafe(F.col("_doc")) & (F.xxhash64("text") == F.col("_hash"))
-    named = docs.filter(~wordless).join(kept, same).dropDuplicates(["_uid"])  # rows of equal doc_id and text are one another's
-    return named.select(*docs.columns).union(docs.filter(wordless))
+    rows, name = identified(docs)
+    order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
+    kept = _joined((rows, name), width, percent).groupBy("root").agg(F.min_by("row", order).alias(name)).select(name)
+    return rows.join(kept, name, "left_semi").select(*docs.columns)
