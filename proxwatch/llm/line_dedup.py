@@ -28,7 +28,7 @@ LONG = 64  # distinct words from which hot words are keyed alone
 GROUP = 1 << 16  # rows of a key that one task may hold; larger keys are dealt in pairs of blocks
 BIG = 160  # distinct words from which a line carries a parity bitmap of 512 bits beside that of 128
 PART = 200_000  # survivors that leave a task at once in the second round
-FEW = 64  # survivors a line reports per key in the first round; it then leaves the key's comparisons
+FEW = 8  # survivors a line reports per key in the first round; it then leaves the key's comparisons
 
 
 def _code(count):
