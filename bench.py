@@ -18,9 +18,6 @@ POINTS = {
     "static_queries_10": {"qry_pct": 0},
     "static_objects_10": {"obj_pct": 0},
     "k_30": {"k": 30},
-    "velocity_1573": {"speed": 1573},
-    "objects_20": {"objects": 0.2},
-    "queries_20": {"queries": 0.2},
 }
 
 
@@ -29,8 +26,7 @@ def main() -> None:
     cpus = os.environ.get("BENCH_CPUS", "8")
     spark = SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", cpus).config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    for over in ({}, {"qry_pct": 0}):  # compiles the plans
-        workloads.point(spark, "warm-up", 0, ("shared", "rtree"), sf_dir=sf_dir, **over)
+    workloads.point(spark, "warm-up", 0, ("shared", "rtree"), sf_dir=sf_dir)  # compiles the plans
     kinds: dict[str, dict] = {name: {} for name in ("seconds", "cpu", "pages", "bytes_read", "bytes_written")}
     for name, over in POINTS.items():
         for row in workloads.point(spark, name, 0, ("shared", "rtree"), sf_dir=sf_dir, **over):
