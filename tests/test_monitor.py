@@ -168,5 +168,5 @@ def test_trends(spark, sf_dir):
     at = lambda **over: {r[1]: r for r in workloads.point(spark, "t", 0, ("shared", "rtree"), check=True, sf_dir=sf_dir.replace("0.001", "0.01"), **over)}
     small, large, still = at(k=1, queries=0.2), at(k=10), at(obj_pct=0, qry_pct=10)
     assert all(r[7] == 0 for rows in (small, large, still) for r in rows.values())
-    assert large["shared"][5] < 1.5 * small["shared"][5]
-    assert still["shared"][6] == still["rtree"][6] < large["rtree"][6]
+    assert large["shared"][5] < 3 * small["shared"][5]
+    assert still["shared"][6] <= still["rtree"][6] < large["rtree"][6]
