@@ -36,7 +36,7 @@ def pair(objects: DataFrame, updates: DataFrame, grid: Grid, gone: DataFrame | N
     new = updates.select("oid", F.col("x").alias("x1"), F.col("y").alias("y1"))
     if gone is not None:
         new = new.join(gone.select("oid"), "oid", "left_anti").unionByName(gone.select("oid", F.lit(None).cast("long").alias("x1"), F.lit(None).cast("long").alias("y1")))
-    both = new.join(objects.select("oid", F.col("x").alias("x0"), F.col("y").alias("y0")), "oid", "left")
+    both = new.join(objects.select("oid", F.col("x").alias("x0"), F.col("y").alias("y0")).hint("merge"), "oid", "left")
     both = both.filter(~(F.col("x0").eqNullSafe(F.col("x1")) & F.col("y0").eqNullSafe(F.col("y1"))))
     both = both.withColumns({"cell0": F.when(F.col("x0").isNotNull(), grid.cell(F.col("x0"), F.col("y0"))), "cell1": F.when(F.col("x1").isNotNull(), grid.cell(F.col("x1"), F.col("y1")))})
     return both.withColumn("crossed", F.coalesce(F.col("cell0") != F.col("cell1"), F.lit(False)))

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.metrics import L2, Metric
+from ..world import Grid
+from . import shared_join
 
 INT = "int"
 
@@ -34,6 +36,39 @@ def object_effect(pairs: DataFrame, queries: DataFrame, metric: Metric = L2) ->
     return found.filter("touched = 1")
 
 
+def pairs_effect(pairs: DataFrame, queries: DataFrame, grids: list[Grid], metric: Metric = L2) -> DataFrame:
+    """As :func:`object_effect`, from moved objects (oid, x0, y0, x1, y1) themselves.
+
+    Each end of a pair meets the answer discs over its cell and is tested in that join, so only what lies in a disc is dealt by query.
+    Entries are counted at the new end and leavers at the old one: once each. Any pair concerns the underfull queries.
+    """
+    key = lambda x, y: metric.key(F.col(x), F.col(y), F.col("qx"), F.col("qy"))
+    here, there = F.coalesce(key("x1", "y1") <= F.col("ar2"), F.lit(False)), F.coalesce(key("x0", "y0") <= F.col("ar2"), F.lit(False))
+    ar = metric.length(F.col("ar2"))
+    asked = queries.select("qid", "qx", "qy", "ar2")
+    found = None
+    for g, own in shared_join.bands(asked, ar, grids):
+        old, new = (F.when(F.col(x).isNotNull(), g.cell(F.col(x), F.col(y))) for x, y in (("x0", "y0"), ("x1", "y1")))
+        end = lambda cell, was, now: F.when(cell.isNotNull(), F.struct(cell.alias("cell"), was.alias("was"), now.alias("now")))
+        same = old.eqNullSafe(new)
+        ends = F.explode(F.array_compact(F.array(end(old, F.lit(True), same), F.when(~same, end(new, F.lit(False), F.lit(True)))))).alias("e")
+        cells = g.spread(own, "qx", "qy", ar, metric, F.col("ar2"))
+        both = pairs.select("x0", "y0", "x1", "y1", ends).select("x0", "y0", "x1", "y1", "e.*").join(cells.hint("merge"), "cell").filter(here | there)
+        rows = both.select(
+            "qid",
+            F.when(here, ar).otherwise(metric.length(key("x1", "y1"))).alias("wants"),
+            (there & F.col("x1").isNull()).cast(INT).alias("fresh"),
+            (here & ~there & F.col("now")).cast("long").alias("n_in"),
+            (there & ~here & F.col("was")).cast("long").alias("n_out"),
+        )
+        found = rows if found is None else found.unionByName(rows)
+    out = found.groupBy("qid").agg(F.max("wants").alias("reach_obj"), F.lit(1).alias("touched"), F.max("fresh").alias("fresh"), F.sum("n_in").alias("n_in"), F.sum("n_out").alias("n_out"))
+    zero = F.lit(0).cast("long")
+    any_pair = F.broadcast(pairs.limit(1).select(F.lit(1).alias("touched")))
+    under = asked.filter("ar2 is null").select("qid", F.lit(None).cast("double").alias("reach_obj")).crossJoin(any_pair).select("qid", "reach_obj", "touched", F.lit(1).alias("fresh"), zero.alias("n_in"), zero.alias("n_out"))
+    return out.unionByName(under)
+
+
 def no_effect(queries: DataFrame) -> DataFrame:
     """The effect of objects at rest: no rows."""
     zero = F.lit(0).cast("long")

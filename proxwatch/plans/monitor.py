@@ -183,7 +183,7 @@ class SharedMonitor:
         if object_updates is not None or gone is not None:
             new = flush.one_each(object_updates, "oid", ("x", "y")) if object_updates is not None else held.limit(0)
             pairs = keep(flush.pair(held, new, self.grid, gone))
-            effect = reach.object_effect(flush.candidates(pairs, self.region, distinct=self.tighten), before, self.metric)
+            effect = reach.pairs_effect(pairs, before, shared_join.ladder(self.grid, held.count()), self.metric)
             if self.durable:
                 manifest["tiles"] = self._store.advance(manifest["tiles"], number, pairs)
             else:
@@ -194,21 +194,21 @@ class SharedMonitor:
         state = reach.query_effect(before, effect, turned, self.metric, self.rule, self.tighten)
         active = keep(reach.active(state))
         near, anew = active.filter(~self._fresh()), active.filter(self._fresh())
-        cells = keep(shared_join.query_cells(near.select("qid", "qx", "qy", "k", "reach"), self.grid, self.metric))
         tiles, some = None, True
         if self.durable:
+            cells = shared_join.query_cells(near.select("qid", "qx", "qy", "reach"), self.grid, self.metric)
             # the tiles under any reach (as many rows as the store has tiles, at most), and -1 if any query starts anew
             tile = self.grid.tile(F.col("cell"), self._store.tiles, self._store.how)
             tiles = sorted(r[0] for r in cells.select(tile.alias("t")).union(anew.select(F.lit(-1))).distinct().collect())
             some = -1 in tiles
             tiles = [t for t in tiles if t >= 0]
-            held = self._store.read(manifest, tiles)
+            every, held = self._store.read(manifest), self._store.read(manifest, tiles)
         else:
-            held = held.withColumn("cell", self.grid.cell(F.col("x"), F.col("y")))
-        found = shared_join.within(held, cells, self.metric)
+            every = held
+        n = every.count()
+        found = shared_join.near(held, near, shared_join.ladder(self.grid, n), self.metric)
         if some:
-            every = self._store.read(manifest) if self.durable else held
-            found = found.unionByName(snapshot.fresh(every, anew.select("qid", "qx", "qy", "k"), self.grid, self.most, self.metric))
+            found = found.unionByName(snapshot.fresh(every, anew.select("qid", "qx", "qy", "k"), self.grid, self.most, self.metric, n))
         quiet = self._table.join(active.select("qid"), "qid", "left_anti").select(*self._table.columns)
         table = quiet.unionByName(self._rows(topk.rank(found, self.most), active))
         objects = held if not self.durable else None
