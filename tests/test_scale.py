@@ -4,6 +4,7 @@ import random
 
 import pytest
 
+from proxwatch import queries as queries_module
 from proxwatch.operators import shared_join, snapshot
 from proxwatch.plans.monitor import SharedMonitor
 from proxwatch.world import Grid
@@ -40,3 +41,9 @@ def test_epochs_on_finer_grids(spark, tighten):
     now = {i: p for i, p in (objects | moved).items() if i not in gone}
     asked = [(i, *turned.get(i, (x, y)), k) for i, (x, y, k) in queries.items()]
     assert set(map(tuple, m.answers.collect())) == nearest([(i, *p) for i, p in now.items()], asked)
+
+
+def test_cost_model_reads_tables(spark, sf_dir):
+    for name, q in queries_module.QUERIES.items():
+        if name.startswith("analytic_") or name in ("interval_sweep", "memory_sweep"):
+            assert {f.rsplit("/", 1)[1] for f in q(spark, sf_dir).inputFiles()} == {"orders.parquet", "customer.parquet"}, name
