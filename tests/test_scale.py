@@ -5,6 +5,7 @@ import random
 import pytest
 
 from proxwatch import queries as queries_module
+from proxwatch.functions import metrics
 from proxwatch.operators import shared_join, snapshot
 from proxwatch.plans.monitor import SharedMonitor
 from proxwatch.world import Grid
@@ -47,3 +48,21 @@ def test_cost_model_reads_tables(spark, sf_dir):
     for name, q in queries_module.QUERIES.items():
         if name.startswith("analytic_") or name in ("interval_sweep", "memory_sweep"):
             assert {f.rsplit("/", 1)[1] for f in q(spark, sf_dir).inputFiles()} == {"orders.parquet", "customer.parquet"}, name
+
+
+@pytest.mark.parametrize("metric", ["l2", "l1", "linf"])
+def test_brute_force_by_blocks(spark, monkeypatch, metric):
+    """Several blocks, ties on few points and more neighbours than objects; no plan pairs all rows."""
+    monkeypatch.setattr(snapshot, "BLOCK", 100)
+    rng = random.Random(5)
+    objects = [(i, rng.randrange(12), rng.randrange(12)) for i in range(300)]
+    queries = [(i, rng.randrange(12), rng.randrange(12), k) for i, k in enumerate((1, 7, 250, 400))]
+    key = {"l2": lambda a, b: a * a + b * b, "l1": lambda a, b: a + b, "linf": max}[metric]
+    far = lambda q, o: key(abs(q[1] - o[1]), abs(q[2] - o[2]))
+    o, q = spark.createDataFrame(objects, OBJECTS), spark.createDataFrame(queries, QUERIES)
+    found = snapshot.knn_brute(o, q, 300, metrics.get(metric))
+    assert "CartesianProduct" not in (plan := found._jdf.queryExecution().toString()) and "NestedLoop" not in plan
+    assert set(map(tuple, found.collect())) == {(r[0], n, i, d) for r in queries for n, (d, i) in enumerate(sorted((far(r, x), x[0]) for x in objects)[: r[3]], 1)}
+    if metric == "l2":
+        counts = {r[0]: [far(r, x) for x in objects] for r in queries}
+        assert set(map(tuple, snapshot.ties(o, q).collect())) == {(i, sum(d.count(v) > 1 for v in d)) for i, d in counts.items()}
