@@ -5,6 +5,7 @@ import random
 import pytest
 
 from proxwatch import queries as queries_module
+from proxwatch.baselines import methods
 from proxwatch.functions import metrics
 from proxwatch.operators import shared_join, snapshot
 from proxwatch.plans.monitor import SharedMonitor
@@ -66,3 +67,16 @@ def test_brute_force_by_blocks(spark, monkeypatch, metric):
     if metric == "l2":
         counts = {r[0]: [far(r, x) for x in objects] for r in queries}
         assert set(map(tuple, snapshot.ties(o, q).collect())) == {(i, sum(d.count(v) > 1 for v in d)) for i, d in counts.items()}
+
+
+def test_unshared_increments_read_their_own_cells(spark):
+    rng = random.Random(6)
+    objects, queries = [(i, rng.randrange(1000), rng.randrange(1000)) for i in range(200)], [(i, rng.randrange(1000), rng.randrange(1000), 3) for i in range(10)]
+    moved = [(i, rng.randrange(1000), rng.randrange(1000)) for i in range(0, 200, 4)]
+    m = SharedMonitor(spark.createDataFrame(objects, OBJECTS), spark.createDataFrame(queries, QUERIES), Grid(2, 1000), most=3)
+    found = methods.incremental_unshared(m, spark.createDataFrame(moved, OBJECTS), None)
+    plan = found._jdf.queryExecution().toString()  # the one row that stands for any pair is a cross join, and the only one
+    assert not any(how in plan for how in ("BuildLeft, Inner", "BuildRight, Inner, (", "CartesianProduct"))
+    now = dict((i, (x, y)) for i, x, y in objects) | {i: (x, y) for i, x, y in moved}
+    got = set(map(tuple, found.collect()))
+    assert got and got <= nearest([(i, *p) for i, p in now.items()], queries)
