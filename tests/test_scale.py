@@ -3,6 +3,7 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from proxwatch import queries as queries_module
 from proxwatch.baselines import methods
@@ -51,6 +52,16 @@ def test_cost_model_reads_tables(spark, sf_dir):
             assert {f.rsplit("/", 1)[1] for f in q(spark, sf_dir).inputFiles()} == {"orders.parquet", "customer.parquet"}, name
 
 
+def test_modelled_pages_read_positions(spark, sf_dir, tmp_path):
+    """Rows without a position fill no page, so the columns are read and not only the number of rows."""
+    for name, c in (("orders", "o_totalprice"), ("customer", "c_acctbal")):
+        rows = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+        bare = rows.withColumn(c, F.lit(None).cast(rows.schema[c].dataType)).crossJoin(spark.range(20)).drop("id")
+        rows.unionByName(bare).write.parquet(f"{tmp_path}/{name}.parquet")
+    pages = queries_module.QUERIES["analytic_pages"]
+    assert sorted(map(tuple, pages(spark, str(tmp_path)).collect())) == sorted(map(tuple, pages(spark, sf_dir).collect()))
+
+
 @pytest.mark.parametrize("metric", ["l2", "l1", "linf"])
 def test_brute_force_by_blocks(spark, monkeypatch, metric):
     """Several blocks, ties on few points and more neighbours than objects; no plan pairs all rows."""
