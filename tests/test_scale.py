@@ -91,3 +91,17 @@ def test_unshared_increments_read_their_own_cells(spark):
     now = dict((i, (x, y)) for i, x, y in objects) | {i: (x, y) for i, x, y in moved}
     got = set(map(tuple, found.collect()))
     assert got and got <= nearest([(i, *p) for i, p in now.items()], queries)
+
+
+@pytest.mark.parametrize("metric", ["l2", "l1", "linf"])
+def test_theta_join_by_bands(spark, monkeypatch, metric):
+    """Many points on one x, discs of unequal radius and over the world's edge; no plan pairs all rows."""
+    monkeypatch.setattr(shared_join, "BAND", 50)
+    rng = random.Random(7)
+    points = [(i, rng.choice((500, rng.randrange(1000))), rng.randrange(1000)) for i in range(400)] + [(400, None, 3)]
+    discs = [(i, rng.randrange(1000), rng.randrange(1000), rng.choice((0, 7, 90, 300))) for i in range(30)] + [(30, 1, None, 5)]
+    key = {"l2": lambda a, b: a * a + b * b, "l1": lambda a, b: a + b, "linf": max}[metric]
+    found = shared_join.range_join(spark.createDataFrame(points, OBJECTS), spark.createDataFrame(discs, "qid long, qx long, qy long, radius long"), Grid(2, 1000), metrics.get(metric), rewrite=False)
+    assert "CartesianProduct" not in (plan := found._jdf.queryExecution().toString()) and "NestedLoop" not in plan
+    near = [(q, o, key(abs(x - qx), abs(y - qy)), key(r, 0)) for q, qx, qy, r in discs[:-1] for o, x, y in points[:-1]]
+    assert sorted(map(tuple, found.collect())) == sorted((q, o, d) for q, o, d, most in near if d <= most)
