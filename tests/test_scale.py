@@ -105,3 +105,13 @@ def test_theta_join_by_bands(spark, monkeypatch, metric):
     assert "CartesianProduct" not in (plan := found._jdf.queryExecution().toString()) and "NestedLoop" not in plan
     near = [(q, o, key(abs(x - qx), abs(y - qy)), key(r, 0)) for q, qx, qy, r in discs[:-1] for o, x, y in points[:-1]]
     assert sorted(map(tuple, found.collect())) == sorted((q, o, d) for q, o, d, most in near if d <= most)
+
+
+def test_lateral_reads_own_cells(spark):
+    rng = random.Random(8)
+    objects, queries = [(i, rng.randrange(1000), rng.randrange(1000)) for i in range(400)], [(i, rng.randrange(1000), rng.randrange(1000), 3) for i in range(30)]
+    o, q = spark.createDataFrame(objects, OBJECTS), spark.createDataFrame(queries, QUERIES)
+    found = methods.lateral(o, q, 3, Grid(2, 1000))
+    assert "CartesianProduct" not in (plan := found._jdf.queryExecution().toString()) and "NestedLoop" not in plan
+    assert set(map(tuple, found.collect())) == nearest(objects, queries)
+    assert set(map(tuple, methods.lateral(o.filter("oid < 2"), q, 3, Grid(2, 1000)).collect())) == nearest(objects[:2], queries)
