@@ -23,6 +23,7 @@ from .tokens import Encoder
 
 CAPACITY = 2048
 BYTES = 4  # of an id
+ORDER = ("at_part", "at_row")  # a row's part of a table and its number there
 
 
 @dataclass(frozen=True)
@@ -89,15 +90,15 @@ def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[Run]:
 _PIECES = "doc_id {kind}, piece int, start long, length long, ids_crc32 long"
 
 
-def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", ids: bool = False) -> DataFrame:
+def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", ids: bool = False, carry: tuple[str, ...] = ()) -> DataFrame:
     """Token pieces of every document: its ids and the closing id 0, cut only where longer than capacity.
 
     A null text is an empty one (a piece of the closing id alone); a null id stays null; repeated rows
-    give repeated pieces. ids=True adds the piece's ids.
+    give repeated pieces. ids=True adds the piece's ids; columns to carry go to each of a document's pieces.
     """
-    docs = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
+    docs = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text"), *carry)
     kind = docs.schema["doc_id"].dataType
-    schema = _PIECES.format(kind=kind.simpleString()) + (", ids array<long>" if ids else "")
+    schema = _PIECES.format(kind=kind.simpleString()) + (", ids array<long>" if ids else "") + "".join(f", {c} {docs.schema[c].dataType.simpleString()}" for c in carry)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = Encoder(tokenizer)
@@ -119,20 +120,20 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: st
             names = ["doc_id", "piece", "start", "length", "ids_crc32"]
             if ids:
                 columns, names = [*columns, pa.array(held, pa.list_(pa.int64()))], [*names, "ids"]
+            columns, names = [*columns, *(batch.column(2 + i).take(pa.array(source, pa.int64())) for i in range(len(carry)))], [*names, *carry]
             yield pa.RecordBatch.from_arrays(columns, names)
 
     return docs.mapInArrow(cut, schema)
 
 
-def place(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
-    """Give every piece its sequence_id and offset. cut must be a settled table: it is read twice."""
+def place(cut: DataFrame, capacity: int = CAPACITY, in_order: bool = False) -> DataFrame:
+    """Give every piece its sequence_id and offset. cut must be a settled table: it is read twice. in_order: by the columns of ORDER, which go."""
     counts = {r["length"]: r["n"] for r in cut.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # capacity rows at most
     runs = sorted(plan(counts, capacity), key=lambda r: (r.length, r.first))
     table = np.array([[r.length, r.first, r.last, r.sequence, r.per, r.offset] for r in runs], np.int64).reshape(-1, 6)
-    ranked = salted_rank(cut, ["length"], ["doc_id", "piece", "ids_crc32"])
-    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in cut.schema) + ", sequence_id long, offset long"
-
-    names = cut.columns
+    ranked = salted_rank(cut, ["length"], [ORDER[1], "piece"], salt=ORDER[0]).drop(*ORDER) if in_order else salted_rank(cut, ["length"], ["doc_id", "piece", "ids_crc32"])
+    names = [c for c in cut.columns if not (in_order and c in ORDER)]
+    schema = ", ".join(f"{n} {cut.schema[n].dataType.simpleString()}" for n in names) + ", sequence_id long, offset long"
 
     def look_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys = table[:, 0] << 50 | table[:, 1]
@@ -146,14 +147,21 @@ def place(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     return ranked.mapInArrow(look_up, schema)
 
 
-def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", in_order: bool = False) -> DataFrame:
     """Pieces of every document with their places.
 
     Texts of any length are cut into as many pieces as they need; pieces of equal length take their slots in the order of a
     hash, so ties change no sequence's fill; repeated rows are packed each; an empty table gives an empty
-    result; other columns are not read, whatever their names.
+    result; other columns are not read, whatever their names. in_order: the order is that of the rows of docs, a table as Spark wrote
+    it (file by file, by the number in the file's name) or one made on the driver, so earlier rows stand in earlier sequences among equals.
     """
-    return place(settle(pieces(docs, tokenizer, capacity, id_col, text_col)), capacity)
+    if not in_order:
+        return place(settle(pieces(docs, tokenizer, capacity, id_col, text_col)), capacity)
+    row = F.monotonically_increasing_id()  # a file that is cut has its parts in consecutive order
+    part = F.coalesce(F.expr("try_cast(regexp_extract(input_file_name(), 'part-([0-9]+)[^/]*$', 1) AS long)"), F.lit(-1))
+    at = part * F.lit(1 << 31) + F.shiftright(row, 33)  # neither has more than 31 bits
+    docs = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text"), at.alias(ORDER[0]), row.alias(ORDER[1]))
+    return place(settle(pieces(docs, tokenizer, capacity, carry=ORDER)), capacity, True)
 
 
 def sequences(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> DataFrame:

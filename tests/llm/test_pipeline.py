@@ -3,6 +3,7 @@
 import collections
 
 import corpus_pipeline
+from proxwatch.llm.common import settle
 
 
 def test_stages(spark, sf_dir):
@@ -24,3 +25,22 @@ def test_stages(spark, sf_dir):
 
 def test_run(spark, sf_dir):
     assert corpus_pipeline.run(spark, sf_dir).count() > 0
+
+
+def test_packing_follows_the_mixture(spark, sf_dir):
+    """Pieces of equal length stand in sequences in the order of the rows that the mixture lays out, read from its files."""
+    docs = spark.createDataFrame([(i, "one two three" if i % 4 else "some more words than that one", ("a", "b")[i % 9 == 0]) for i in range(3000)], "doc_id long, text string, source string")
+    together = "spark.sql.adaptive.coalescePartitions.enabled"
+    spark.conf.set(together, "false")
+    try:
+        mixed = settle(corpus_pipeline.mix_sources(spark, docs, sf_dir))
+    finally:
+        spark.conf.unset(together)
+    laid = []
+    for f in sorted(mixed.inputFiles()):
+        laid += [r["doc_id"] for r in spark.read.parquet(f).coalesce(1).collect()]
+    assert len(mixed.inputFiles()) > 1 and sorted(laid) == list(range(3000)) != laid
+    placed = {r["doc_id"]: r for r in corpus_pipeline.pack_sequences(spark, mixed, sf_dir).collect()}
+    for length in {r["length"] for r in placed.values()}:
+        at = [(placed[i]["sequence_id"], placed[i]["offset"]) for i in laid if placed[i]["length"] == length]
+        assert len(at) > 100 and at == sorted(at)
