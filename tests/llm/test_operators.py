@@ -491,3 +491,16 @@ def test_chroma_of_two_sample_rates():
     assert abs(len(a) - len(b)) <= 1 and 200 < len(a) < 260  # frames of 1/31 s
     (_, offset, _, error), = chroma.align([a], b)
     assert offset == 0 and error < 0.05 and not chroma.align([a], recorded(44100, seed=4))
+
+
+def test_line_entries_are_packed(spark):
+    """Entries travel in arrays, not a row each; a pair that shares many keys is reported once, and equal sets stand for one line."""
+    base = [f"word{i}" for i in range(40)]
+    texts = [" ".join(base), " ".join([*base[:39], "other"]), " ".join(base), " ".join(f"lone{i}" for i in range(12))]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    wide = line_dedup.lines(df, line_dedup.rarity(df)).cache()
+    dealt = line_dedup._deal(wide)
+    assert wide.count() == 4 and wide.agg({"entries": "sum"}).first()[0] > 10 >= dealt.count() >= 1
+    met = dealt.mapInArrow(line_dedup._meet(80, 8)[1], "a_doc long, a_line int, b_doc long, b_line int, full long").collect()
+    assert [(r["a_doc"], r["b_doc"]) for r in met] == [(1, 0)]
+    wide.unpersist()
