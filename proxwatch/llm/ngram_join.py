@@ -173,6 +173,35 @@ def sign(texts: DataFrame, width: int, percent: int) -> DataFrame:
     return texts.select("node", "text").mapInArrow(work, "sign long, node long")
 
 
+def _shared(signs: DataFrame) -> DataFrame:
+    """(sign, node, hub): the signatures that several classes have, each class with the least of them. One shuffle; a task holds no group, just the row before."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, hub, told = None, None, False  # of the row before: its signature, the first class of that, and whether that class's row is out
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            sign, node = (batch.column(c).to_numpy() for c in ("sign", "node"))
+            new = np.append(sign[0] != last if last is not None else True, sign[1:] != sign[:-1])
+            starts = np.flatnonzero(new)
+            of = np.cumsum(new) - 1  # -1: the group of the batch before goes on
+            hubs = np.where(of >= 0, node[starts[of]] if len(starts) else 0, hub if hub is not None else 0)
+            own = ~new | np.append(~new[1:], False)  # not the first, or followed by another
+            out = [sign[own], node[own], hubs[own]]
+            if not new[0] and not told:
+                out = [np.append(x, y) for x, y in zip(([last], [hub], [hub]), out)]
+            told = bool(own[-1])
+            last, hub = sign[-1], hubs[-1]
+            yield pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in out], ["sign", "node", "hub"])
+
+    return signs.repartition("sign").sortWithinPartitions("sign", "node").mapInArrow(work, "sign long, node long, hub long")
+
+
+def _texts(heads: DataFrame, nodes: DataFrame) -> DataFrame:
+    """node and text of the nodes needed only, settled: fewer texts are dealt than by a join with all."""
+    return settle(heads.join(nodes.distinct(), "node", "left_semi"))
+
+
 def vectors(texts: DataFrame, width: int, percent: int) -> DataFrame:
     """(node, n_shingles, band, vec): the parity bitmap of a class's text in each band that it signs in."""
 
@@ -284,18 +313,16 @@ def _joined(numbered: tuple[DataFrame, str], width: int, percent: int) -> DataFr
     some = keyed.filter("n_shingles > 0")
     classes = settle(some.groupBy("k1", "k2").agg(F.min("row").alias("node")))
     heads = settle(rows.select(F.col("row").alias("node"), "text").join(classes.select("node"), "node", "left_semi"))
-    signs = settle(sign(heads, width, percent), "snappy")
-    groups = settle(signs.groupBy("sign").agg(F.min("node").alias("hub"), F.count(F.lit(1)).alias("n")).filter("n > 1"))
-    shared = settle(signs.join(groups, "sign"))
-    discard(signs)
-    discard(groups)
+    shared = settle(_shared(sign(heads, width, percent)))
     pairs = shared.filter("node <> hub").groupBy("node", "hub").agg(F.count(F.lit(1)).alias("n"))
     first = settle(pairs.groupBy("node").agg(F.max_by("hub", F.struct("n", -F.col("hub"))).alias("hub")).select(F.col("node").alias("a"), F.col("hub").alias("b")))
-    links = settle(_verified(first, heads, width, percent))
+    needed = _texts(heads, first.select(F.col("a").alias("node")).union(first.select("b")))
+    links = settle(_verified(first, needed, width, percent))
+    discard(needed)
     label = components(links)
 
     labelled = shared.join(label, "node", "left").withColumn("comp", F.coalesce("component", "node"))
-    mixed = labelled.groupBy("sign").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x <> y").select("sign")
+    mixed = labelled.groupBy("sign").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count(F.lit(1)).alias("n")).filter("x <> y").select("sign", "n")
     unsettled = settle(labelled.join(mixed, "sign").select("sign", "node", "comp", "n"))
     met = settle(vectors(heads.join(unsettled.select("node").distinct(), "node", "left_semi"), width, percent))
     opened = unsettled.withColumn("band", F.col("sign").bitwiseAND(F.lit(63)).cast("int")).join(met, ["node", "band"])
@@ -305,7 +332,9 @@ def _joined(numbered: tuple[DataFrame, str], width: int, percent: int) -> DataFr
     close = dealt.mapInArrow(_near(percent), "a long, b long").distinct()
     tried = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     untried = settle(close.join(tried, ["a", "b"], "left_anti"))
-    late = settle(_verified(untried, heads, width, percent))
+    needed = _texts(heads, untried.select(F.col("a").alias("node")).union(untried.select("b")))
+    late = settle(_verified(untried, needed, width, percent))
+    discard(needed)
     if late.limit(1).count():
         old, label = label, components(links.union(late))
         discard(old)

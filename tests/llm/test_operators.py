@@ -504,3 +504,21 @@ def test_line_entries_are_packed(spark):
     met = dealt.mapInArrow(line_dedup._meet(80, 8)[1], "a_doc long, a_line int, b_doc long, b_line int, full long").collect()
     assert [(r["a_doc"], r["b_doc"]) for r in met] == [(1, 0)]
     wide.unpersist()
+
+
+def test_shared_signatures(spark):
+    """Only signatures of several classes stay, each row with the least class, also where a group spans Arrow batches."""
+    rng = random.Random(5)
+    rows = [(rng.randrange(40), i) for i in range(60)] + [(1000 + i, i) for i in range(50)]
+    groups = collections.defaultdict(list)
+    for s, n in rows:
+        groups[s].append(n)
+    df = spark.createDataFrame(rows, "sign long, node long")
+    key, before = "spark.sql.execution.arrow.maxRecordsPerBatch", spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    try:
+        for size in ("1", "2", "3", "10000"):
+            spark.conf.set(key, size)
+            got = sorted(tuple(r) for r in ngram_join._shared(df).collect())
+            assert got == sorted((s, n, min(g)) for s, g in groups.items() if len(g) > 1 for n in g)
+    finally:
+        spark.conf.set(key, before)
