@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import math
 import uuid
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass
@@ -42,7 +43,8 @@ class SharedMonitor:
     an epoch is either there or not, and one that failed can be tried again. Only the tiles that updates touch are
     rewritten and only those under a reach are read. path: where the state lives; :meth:`restore` opens it again.
     most bounds k. cap: a reach whose bounding square has more cells than that is replaced by a fresh safe radius
-    (a far leaver or a jump would make one query read the world); None: never. durable=False leaves state as plans:
+    (a far leaver or a jump would make one query read the world); None: never. Those cells hold most objects on average, and
+    are the grid's own at most: cells of a fixed grid hold ever more objects as tables grow. durable=False leaves state as plans:
     an epoch then recomputes what it reads, and plans grow.
     """
 
@@ -193,7 +195,8 @@ class SharedMonitor:
             effect = reach.no_effect(before)
         state = reach.query_effect(before, effect, turned, self.metric, self.rule, self.tighten)
         active = keep(reach.active(state))
-        near, anew = active.filter(~self._fresh()), active.filter(self._fresh())
+        n = self._store.read(manifest).count() if self.durable else held.count()
+        near, anew = active.filter(~self._fresh(n)), active.filter(self._fresh(n))
         tiles, some = None, True
         if self.durable:
             cells = shared_join.query_cells(near.select("qid", "qx", "qy", "reach"), self.grid, self.metric)
@@ -205,10 +208,10 @@ class SharedMonitor:
             every, held = self._store.read(manifest), self._store.read(manifest, tiles)
         else:
             every = held
-        n = every.count()
-        found = shared_join.near(held, near, shared_join.ladder(self.grid, n), self.metric)
         if some:
-            found = found.unionByName(snapshot.fresh(every, anew.select("qid", "qx", "qy", "k"), self.grid, self.most, self.metric, n))
+            found = snapshot.fresh(every, anew.select("qid", "qx", "qy", "k"), self.grid, self.most, self.metric, n, near)
+        else:
+            found = shared_join.near(held, near, shared_join.ladder(self.grid, n), self.metric)
         quiet = self._table.join(active.select("qid"), "qid", "left_anti").select(*self._table.columns)
         table = quiet.unionByName(self._rows(topk.rank(found, self.most), active))
         objects = held if not self.durable else None
@@ -216,11 +219,12 @@ class SharedMonitor:
             objects = held.select("oid", "x", "y")
         return Epoch(None, active, pairs, effect, before, tiles), manifest, objects, table
 
-    def _fresh(self) -> Column:
+    def _fresh(self, n: int) -> Column:
         fresh = F.col("fresh") == 1
         if self.cap is None:
             return fresh
-        return fresh | (F.pow(2 * F.col("reach") / self.grid.width + 2, F.lit(2)) > self.cap)
+        width = min(self.grid.width, math.ceil(self.grid.size * math.sqrt(max(self.most, shared_join.FILL) / max(n, 1))))
+        return fresh | (F.pow(2 * F.col("reach") / width + 2, F.lit(2)) > self.cap)
 
     def run(self, epochs: Iterable[tuple[DataFrame | None, DataFrame | None]]) -> DataFrame:
         """All (object updates, query updates) in turn; the answers at the end."""

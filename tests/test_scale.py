@@ -115,3 +115,21 @@ def test_lateral_reads_own_cells(spark):
     assert "CartesianProduct" not in (plan := found._jdf.queryExecution().toString()) and "NestedLoop" not in plan
     assert set(map(tuple, found.collect())) == nearest(objects, queries)
     assert set(map(tuple, methods.lateral(o.filter("oid < 2"), q, 3, Grid(2, 1000)).collect())) == nearest(objects[:2], queries)
+
+
+def test_jumps_over_dense_objects_start_anew(spark, monkeypatch):
+    """A jump of a few cells of the grid, which hold many objects each, takes a safe radius instead of a reach over them all."""
+    rng = random.Random(10)
+    objects, queries = [(i, rng.randrange(1000), rng.randrange(1000)) for i in range(3000)], [(i, rng.randrange(1000), 400, 3) for i in range(20)]
+    m = SharedMonitor(spark.createDataFrame(objects, OBJECTS), spark.createDataFrame(queries, QUERIES), Grid(4, 1000), most=3)
+    seen, search = [], shared_join.near
+
+    def near(objects, active, grids, metric):
+        seen.append(active.agg(F.max("reach")).first()[0])
+        return search(objects, active, grids, metric)
+
+    monkeypatch.setattr(shared_join, "near", near)
+    turned = [(i, qx, qy + (300 if i % 2 else 5)) for i, qx, qy, _ in queries]
+    m.step(None, spark.createDataFrame(turned, "qid long, qx long, qy long"))
+    assert 0 < max(seen) < 250
+    assert set(map(tuple, m.answers.collect())) == nearest(objects, [(*t, 3) for t in turned])
