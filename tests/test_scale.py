@@ -117,6 +117,27 @@ def test_lateral_reads_own_cells(spark):
     assert set(map(tuple, methods.lateral(o.filter("oid < 2"), q, 3, Grid(2, 1000)).collect())) == nearest(objects[:2], queries)
 
 
+@pytest.mark.parametrize("metric", ["l2", "l1", "linf"])
+def test_search_by_blocks(spark, monkeypatch, metric):
+    """Blocks in parts, small chunks, ties and rows without an id or a position: k rows a query and part at most, and the nearest among them."""
+    monkeypatch.setattr(shared_join, "PART", 100)
+    monkeypatch.setattr(shared_join, "CHUNK", 64)
+    rng = random.Random(9)
+    objects = [(i, rng.choice((500, rng.randrange(1000))), rng.randrange(1000) // 40 * 40) for i in range(400)] + [(None, 500, 480), (400, None, 3)]
+    queries = [(i, rng.randrange(1000), rng.randrange(1000), k, r) for i, (k, r) in enumerate((k, r) for k in (1, 7, 300) for r in (0.0, 90.5, 2000.0, None))]
+    key = {"l2": lambda a, b: a * a + b * b, "l1": lambda a, b: a + b, "linf": max}[metric]
+    o, q = spark.createDataFrame(objects, OBJECTS), spark.createDataFrame(queries, "qid long, qx long, qy long, k int, reach double")
+    found = shared_join.near(o, q, shared_join.ladder(Grid(2, 1000), 400), metrics.get(metric))
+    first = {}
+    for qid, k, oid, d in map(tuple, found.collect()):
+        first.setdefault((qid, k), []).append((d, -1 if oid is None else oid))
+    parts = -(-401 // 100)
+    assert all(len(rows) <= k * parts for (_, k), rows in first.items())
+    for qid, qx, qy, k, r in queries:
+        near = sorted((d, -1 if o is None else o) for o, x, y in objects if x is not None and r is not None and (d := key(abs(x - qx), abs(y - qy))) <= key(r, 0))
+        assert sorted(first.get((qid, k), []))[:k] == near[:k]
+
+
 def test_jumps_over_dense_objects_start_anew(spark, monkeypatch):
     """A jump of a few cells of the grid, which hold many objects each, takes a safe radius instead of a reach over them all."""
     rng = random.Random(10)
